@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from namefold.llm import warc
 from namefold.llm.mixing import op5_mixing
 
 QUERIES = {
     "op5_mixing": op5_mixing,
+    "op9_warc": warc.op9_warc,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op9_warc": warc.ORACLE,
+}
