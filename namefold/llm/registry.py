@@ -3,9 +3,13 @@
 from __future__ import annotations
 
 from namefold.llm import warc
+from namefold.llm.langid import op3_language
 from namefold.llm.mixing import op5_mixing
+from namefold.llm.wordpiece import op2_token_counts
 
 QUERIES = {
+    "op2_token_counts": op2_token_counts,
+    "op3_language": op3_language,
     "op5_mixing": op5_mixing,
     "op9_warc": warc.op9_warc,
 }
