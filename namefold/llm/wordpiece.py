@@ -2,7 +2,8 @@
 
 The vocabulary is a byte trie. Where a walk can't go on, a failure link leads to the node of what is left after the
 tokens that greedy matching would emit by then, and only their number is kept. Words may have pieces of two kinds: at
-the word's start and after it (``continuation`` prefix), or pieces that only end words (``word_end`` suffix).
+the word's start and after it (``##``), or pieces that only end words; the bare word end, left over where the longest
+last piece isn't bound to it, is free of charge.
 """
 
 from __future__ import annotations
@@ -68,7 +69,7 @@ class LongestMatch:
             if up[u] == _NONE:
                 continue
             if token[u]:
-                self.fail[u], self.popped[u] = self.rest, 1
+                self.fail[u], self.popped[u] = self.rest, int(symbol[u] != WORD_END or up[u] != 0)
                 continue
             z, n_out = self.fail[up[u]], self.popped[up[u]]
             while z != _NONE and z << 9 | symbol[u] not in self.edges:
@@ -119,7 +120,7 @@ def load_vocabulary(path: str) -> tuple[list[tuple[int, ...]], list[tuple[int, .
             body = piece[: -len(end)] if last else piece
             if body and all(c in of for c in body):
                 pieces.append(tuple(of[c] for c in body) + (WORD_END,) * last)
-        return pieces, None
+        return pieces + [(WORD_END,)] * bool(end), None
     with open(path, "rb") as f:
         lines = f.read().splitlines()
     if path.endswith(".tiktoken"):
