@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from namefold.llm import warc
+from namefold.llm.decontaminate import op7_decontamination
 from namefold.llm.langid import op3_language
 from namefold.llm.mixing import op5_mixing
 from namefold.llm.wordpiece import op2_token_counts
@@ -11,6 +12,7 @@ QUERIES = {
     "op2_token_counts": op2_token_counts,
     "op3_language": op3_language,
     "op5_mixing": op5_mixing,
+    "op7_decontamination": op7_decontamination,
     "op9_warc": warc.op9_warc,
 }
 
