@@ -5,6 +5,7 @@ from __future__ import annotations
 from namefold.llm import warc
 from namefold.llm.decontaminate import op7_decontamination
 from namefold.llm.langid import op3_language
+from namefold.llm.linealign import op10_line_dedup
 from namefold.llm.mixing import op5_mixing
 from namefold.llm.wordpiece import op2_token_counts
 
@@ -14,6 +15,7 @@ QUERIES = {
     "op5_mixing": op5_mixing,
     "op7_decontamination": op7_decontamination,
     "op9_warc": warc.op9_warc,
+    "op10_line_dedup": op10_line_dedup,
 }
 
 ORACLES: dict[str, str] = {
