@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from namefold.llm import warc
+from namefold.llm import neardup, warc
 from namefold.llm.decontaminate import op7_decontamination
 from namefold.llm.langid import op3_language
 from namefold.llm.linealign import op10_line_dedup
@@ -10,6 +10,7 @@ from namefold.llm.mixing import op5_mixing
 from namefold.llm.wordpiece import op2_token_counts
 
 QUERIES = {
+    "op1_near_duplicates": neardup.op1_near_duplicates,
     "op2_token_counts": op2_token_counts,
     "op3_language": op3_language,
     "op5_mixing": op5_mixing,
@@ -19,5 +20,6 @@ QUERIES = {
 }
 
 ORACLES: dict[str, str] = {
+    "op1_near_duplicates": neardup.ORACLE,
     "op9_warc": warc.ORACLE,
 }

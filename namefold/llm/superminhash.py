@@ -25,7 +25,7 @@ def signatures(sets: np.ndarray, offsets: np.ndarray, m: int) -> np.ndarray:
     live = size > 0
     order = None
     for rank in range(m):
-        draw = mix64(seed + np.uint64(rank + 1) * _STEP)
+        draw = mix64(seed + np.uint64((rank + 1) * int(_STEP) % 2**64))
         pick = rank + (((draw >> np.uint64(32)) * np.uint64(m - rank)) >> np.uint64(32)).astype(np.int64)
         if rank == 0:
             place = pick
