@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from namefold.llm import neardup, warc
 from namefold.llm.decontaminate import op7_decontamination
+from namefold.llm.ivfpq import op8_neighbours
 from namefold.llm.langid import op3_language
 from namefold.llm.linealign import op10_line_dedup
 from namefold.llm.mixing import op5_mixing
@@ -15,6 +16,7 @@ QUERIES = {
     "op3_language": op3_language,
     "op5_mixing": op5_mixing,
     "op7_decontamination": op7_decontamination,
+    "op8_neighbours": op8_neighbours,
     "op9_warc": warc.op9_warc,
     "op10_line_dedup": op10_line_dedup,
 }
