@@ -7,6 +7,7 @@ from namefold.llm.decontaminate import op7_decontamination
 from namefold.llm.ivfpq import op8_neighbours
 from namefold.llm.langid import op3_language
 from namefold.llm.linealign import op10_line_dedup
+from namefold.llm.lmscore import op4_lm_scores
 from namefold.llm.mixing import op5_mixing
 from namefold.llm.wordpiece import op2_token_counts
 
@@ -14,6 +15,7 @@ QUERIES = {
     "op1_near_duplicates": neardup.op1_near_duplicates,
     "op2_token_counts": op2_token_counts,
     "op3_language": op3_language,
+    "op4_lm_scores": op4_lm_scores,
     "op5_mixing": op5_mixing,
     "op7_decontamination": op7_decontamination,
     "op8_neighbours": op8_neighbours,
