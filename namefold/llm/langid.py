@@ -15,6 +15,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructType
 
 from namefold.llm.shared import cut
 
@@ -129,8 +130,8 @@ def fit(labelled: DataFrame, *, max_order: int = 4, max_items: int = 150_000, sa
     return LanguageModel(langs, tables, values)
 
 
-def predict(docs: DataFrame, model: LanguageModel, keep: list[str]) -> DataFrame:
-    """``keep`` columns of docs (not the text), lang_pred and score of every whole text."""
+def predict(docs: DataFrame, model: LanguageModel, keep: list[str], names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """``keep`` columns of docs, then language and score of every whole text under ``names``."""
     spark = docs.sparkSession
     sent = spark.sparkContext.broadcast(model)
 
@@ -138,11 +139,11 @@ def predict(docs: DataFrame, model: LanguageModel, keep: list[str]) -> DataFrame
         memo: dict[str, np.ndarray] = {}
         for batch in batches:
             got = [sent.value.score(t.as_py(), memo) for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[*keep, "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[*keep, *names])
 
-    given = docs.select("text", *keep)
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in given.schema.fields[1:])
-    return given.mapInArrow(run, f"{schema}, lang_pred string, score double")
+    given = docs.select(F.col("text").alias("_text"), *keep)
+    schema = StructType(given.schema.fields[1:]).add(names[0], StringType()).add(names[1], DoubleType())
+    return given.mapInArrow(run, schema)
 
 
 def held_out(doc_id: str = "doc_id", folds: int = 5, fold: int = 0):
