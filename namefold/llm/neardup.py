@@ -3,9 +3,9 @@
 1. Each text becomes its set of word shingles, a signature and band keys. Equal sets collapse to one class.
 2. In every bucket of a band all classes are compared with the bucket's smallest one: as many pairs as entries.
 3. Buckets whose classes are now one group are done. What is left are buckets with several groups. There, classes whose
-   shingles nobody else left over has can't reach the threshold and go; the others are compared across groups, a block
-   of the bucket against a block of the bucket at a time, as products of sparse 0/1 matrices. No pair is emitted unless
-   it is a link, and no bucket is cut off.
+   shingles nobody else left over has can't reach the threshold and go; of buckets with the same classes one stays. The
+   others are compared across groups, a block of the bucket against a block of the bucket at a time, as products of
+   sparse 0/1 matrices. No pair is emitted unless it is a link, and no bucket is cut off.
 """
 
 from __future__ import annotations
@@ -154,8 +154,14 @@ def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, per
     alone = sets.mapInArrow(tokens, "token long, doc_id long").groupBy("token").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("n")).where("n = 1").groupBy("doc_id").agg(F.count("*").alias("alone"))
     size = (F.octet_length("shingles") / 8).cast("long")
     reach = sets.select("doc_id", size.alias("size")).join(alone, "doc_id", "left").select("doc_id", "size", (F.col("size") - F.coalesce("alone", F.lit(0))).alias("reach"))
-    reach = reach.where(100 * F.col("reach") >= percent * F.col("size")).groupBy("doc_id").agg(F.max("reach").alias("reach"))
-    entries = cut(undecided(entries.join(reach, "doc_id")))
+    reach = reach.where(100 * F.col("reach") >= percent * F.col("size")).groupBy("doc_id").agg(F.max("reach").alias("reach"), F.min("size").alias("size"))
+    entries = entries.join(reach, "doc_id")
+    most = entries.groupBy("band").agg(F.max("reach").alias("most"))
+    entries = entries.join(most, "band").where(100 * F.least("reach", "most") >= percent * F.col("size")).drop("most", "size")
+    entries = cut(undecided(entries))
+    members = [F.bit_xor(F.xxhash64("doc_id")).alias("x"), F.bit_xor(F.xxhash64("doc_id", F.lit(1))).alias("y"), F.count("*").alias("n"), F.min("doc_id").alias("first")]
+    once = entries.groupBy("band").agg(*members).groupBy("x", "y", "n", "first").agg(F.min("band").alias("band")).select("band")
+    entries = cut(entries.join(once, "band", "left_semi"))
     per = entries.groupBy("band").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
     entries = entries.join(per, "band").withColumn("part", F.pmod(F.xxhash64("doc_id"), F.col("parts")).cast("int"))
     cells = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda p: F.struct(F.least(p, "part").alias("lo"), F.greatest(p, "part").alias("hi"), F.when(p == F.col("part"), 2).when(p > F.col("part"), 0).otherwise(1).alias("side")))

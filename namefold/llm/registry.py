@@ -9,6 +9,7 @@ from namefold.llm.langid import op3_language
 from namefold.llm.linealign import op10_line_dedup
 from namefold.llm.lmscore import op4_lm_scores
 from namefold.llm.mixing import op5_mixing
+from namefold.llm.repeats import op6_repeats
 from namefold.llm.wordpiece import op2_token_counts
 
 QUERIES = {
@@ -17,6 +18,7 @@ QUERIES = {
     "op3_language": op3_language,
     "op4_lm_scores": op4_lm_scores,
     "op5_mixing": op5_mixing,
+    "op6_repeats": op6_repeats,
     "op7_decontamination": op7_decontamination,
     "op8_neighbours": op8_neighbours,
     "op9_warc": warc.op9_warc,
