@@ -2,7 +2,7 @@
 
 Centroids and codebooks are fitted on a bounded sample. Every vector is indexed: its list, and a code of its residual.
 A query visits the lists of its nearest centroids; codes are ranked there by a table of partial distances of the query's
-residual, the best of each list and then of the query are kept, and those are ranked again by exact distances.
+residual, the best ``per_list`` of each list and then ``shortlist`` of the query are kept, and those are ranked again by exact distances.
 """
 
 from __future__ import annotations
@@ -89,7 +89,7 @@ def _matrix(column: pa.Array, dim: int) -> np.ndarray:
 
 
 def search(
-    vectors: DataFrame, queries: DataFrame, *, top: int = 10, lists: int = 128, slices: int = 32, probes: int = 80, shortlist: int = 300, sample_rows: int = 20_000, block: int = 4_096, query_block: int = 256
+    vectors: DataFrame, queries: DataFrame, *, top: int = 10, lists: int = 128, slices: int = 32, probes: int = 80, shortlist: int = 300, per_list: int = 48, sample_rows: int = 20_000, block: int = 4_096, query_block: int = 256
 ) -> DataFrame:
     """query_id, rank, vec_id, score: the ``top`` nearest found of each query among all vectors but the query's own row.
 
@@ -148,7 +148,7 @@ def search(
             for qid, x in zip(left.column("query_id").to_pylist(), q, strict=True):
                 d = sent.value.tables(x, key[0].as_py()).ravel()[flat].sum(1)
                 ok = np.flatnonzero(ids != qid)
-                best = ok[np.argsort(d[ok], kind="stable")[:shortlist]]
+                best = ok[np.argsort(d[ok], kind="stable")[: max(per_list, top)]]
                 out.append((np.full(len(best), qid), ids[best], d[best]))
         cols = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)]
         return pa.table({"query_id": pa.array(cols[0], pa.int64()), "vec_id": pa.array(cols[1], pa.int64()), "about": pa.array(cols[2], pa.float64())})
