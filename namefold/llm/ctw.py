@@ -8,8 +8,12 @@ predicts mixes its estimate and its child's by the posterior of those halves. A
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
 
+from namefold.llm.textbytes import from_planes, planes
+
 START, END = 0xFE, 0xFF  # bytes that UTF-8 never has: before a text, after a text
 
 
@@ -98,6 +102,28 @@ class ContextTree:
             weight = np.exp(mine - np.log(2.0) - total)
         self.weight.insert(0, weight)
 
+    def grams(self) -> np.ndarray:
+        """Codes of all grams whose context is known at full depth, seen bytes and the other side of each last decision."""
+        keys = self.keys[self.depth]
+        last = keys[(keys & np.uint64(255)) >= np.uint64(128)]
+        context = last >> np.uint64(8) << np.uint64(8)
+        symbol = (last & np.uint64(127)) << np.uint64(1)
+        return np.sort(np.concatenate([context | symbol, context | symbol | np.uint64(1)]))
+
+    def pack(self) -> list[tuple[bytes, bytes, bytes]]:
+        """The tree in little space, for sending."""
+        squeeze = lambda x: zlib.compress(planes(x) if x.dtype.itemsize == 8 else x.tobytes(), 1)
+        return [(squeeze(np.diff(k, prepend=np.uint64(0))), squeeze(p.astype(np.float32)), squeeze(w.astype(np.float32))) for k, p, w in zip(self.keys, self.p1, self.weight, strict=True)]
+
+    @classmethod
+    def unpack(cls, packed: list[tuple[bytes, bytes, bytes]]) -> ContextTree:
+        """The tree that ``pack`` made, estimates in single precision."""
+        self = cls.__new__(cls)
+        self.depth = len(packed) - 1
+        self.keys = [np.cumsum(from_planes(zlib.decompress(k)), dtype=np.uint64) for k, _, _ in packed]
+        self.p1, self.weight = ([np.frombuffer(zlib.decompress(x[i]), np.float32) for x in packed] for i in (1, 2))
+        return self
+
     def score_codes(self, codes: np.ndarray) -> np.ndarray:
         """log10 probability of the byte of each gram after its context; a context unknown at some depth leaves the estimate so far."""
         prefix, one = _bits(codes)
@@ -106,8 +132,8 @@ class ContextTree:
             key = _node_keys(codes, prefix, d)
             at = np.minimum(np.searchsorted(self.keys[d], key), len(self.keys[d]) - 1)
             seen = self.keys[d][at] == key
-            p1.append(np.where(seen, self.p1[d][at], p1[-1] if p1 else 0.5))
-            weight.append(np.where(seen, self.weight[d][at], 1.0))
+            p1.append(np.where(seen, self.p1[d][at].astype(float), p1[-1] if p1 else 0.5))
+            weight.append(np.where(seen, self.weight[d][at].astype(float), 1.0))
         q = p1[-1]
         for d in range(self.depth - 1, -1, -1):
             q = weight[d] * p1[d] + (1 - weight[d]) * q

@@ -8,6 +8,8 @@ distinct words, and gets them back beside its texts.
 
 from __future__ import annotations
 
+import uuid
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -19,7 +21,7 @@ from pyspark.sql.window import Window
 from namefold.llm.ctw import ContextTree, GramTable, gram_codes
 from namefold.llm.langid import held_out
 from namefold.llm.shared import cut
-from namefold.llm.textbytes import LOWER, buffers, mix64, slices, word_hashes, word_spans
+from namefold.llm.textbytes import LOWER, buffers, from_planes, mix64, planes, slices, word_hashes, word_spans
 
 
 def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
@@ -33,8 +35,8 @@ def _gram_counter(depth: int, buckets: int, most: int = 3_000_000):
         bucket = (mix64(codes >> np.uint64(8)) % np.uint64(buckets)).astype(np.int64)
         order = np.argsort(bucket, kind="stable")
         codes, counts, at = codes[order], counts[order], np.searchsorted(bucket[order], np.arange(buckets + 1))
-        steps = [np.diff(codes[a:b], prepend=np.uint64(0)).tobytes() for a, b in zip(at, at[1:], strict=False)]
-        return pa.RecordBatch.from_arrays([pa.array(range(buckets), pa.int32()), pa.array(steps, pa.binary()), pa.array([counts[a:b].astype(np.uint32).tobytes() for a, b in zip(at, at[1:], strict=False)], pa.binary())], names=["bucket", "steps", "counts"])
+        steps = [planes(np.diff(codes[a:b], prepend=np.uint64(0))) for a, b in zip(at, at[1:], strict=False)]
+        return pa.RecordBatch.from_arrays([pa.array(range(buckets), pa.int32()), pa.array(steps, pa.binary()), pa.array([planes(counts[a:b]) for a, b in zip(at, at[1:], strict=False)], pa.binary())], names=["bucket", "steps", "counts"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, np.ndarray]] = []
@@ -57,7 +59,7 @@ def _gram_counter(depth: int, buckets: int, most: int = 3_000_000):
 
 
 def _merge_bucket(table: pa.Table) -> pa.Table:
-    parts = [(np.cumsum(np.frombuffer(s, np.uint64), dtype=np.uint64), np.frombuffer(c, np.uint32).astype(np.int64)) for s, c in zip(table.column("steps").to_pylist(), table.column("counts").to_pylist(), strict=True)]
+    parts = [(np.cumsum(from_planes(s), dtype=np.uint64), from_planes(c).astype(np.int64)) for s, c in zip(table.column("steps").to_pylist(), table.column("counts").to_pylist(), strict=True)]
     codes, counts = _merge(parts)
     return pa.table({"code": pa.array(codes.view(np.int64)), "n": pa.array(counts)})
 
@@ -123,11 +125,28 @@ def _ask(table: pa.Table) -> pa.Table:
 SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, logs double, score double, new_words long, all_words long, docs long"
 
 
+_models: dict[str, tuple[ContextTree, GramTable]] = {}
+
+
+def _model(name: str, sent) -> tuple[ContextTree, GramTable] | None:
+    """A worker's copy of the model, made once."""
+    packed, known = sent.value
+    if packed is None:
+        return None
+    if name not in _models:
+        _models.clear()
+        tree = ContextTree.unpack(packed)
+        _models[name] = tree, GramTable(tree.grams(), np.frombuffer(zlib.decompress(known), np.float32))
+    return _models[name]
+
+
 def _scorer(sent, depth: int):
+    name = uuid.uuid4().hex
+
     def run(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
             return pa.table({k.split()[0]: pa.array([], t) for k, t in zip(SCORED.split(", "), kinds, strict=True)})
-        tree, table = sent.value
+        model = _model(name, sent)
         names, index, first, _ = _chunk_words(left)
         word = right.column("word").to_numpy()
         order = np.argsort(word)
@@ -140,7 +159,11 @@ def _scorer(sent, depth: int):
         known = np.bincount(doc, c[index] > 0, left.num_rows).astype(np.int64)
         score = np.zeros(left.num_rows)
         data, at = buffers(left.column("text"))
-        for lo, hi in slices(at) if tree is not None else ():
+        for lo, hi in slices(at):
+            if model is None:
+                score[lo:hi] = (np.diff(at[lo : hi + 1]) + 1) * 8 * np.log10(0.5)
+                continue
+            tree, table = model
             codes, start = gram_codes(LOWER[data[at[lo] : at[hi]]], at[lo : hi + 1] - at[lo], depth)
             value, unknown = table.look_up(codes)
             value = value.astype(float)
@@ -163,7 +186,7 @@ def _scorer(sent, depth: int):
     return run
 
 
-def score_texts(docs: DataFrame, *, depth: int = 5, max_grams: int = 1_000_000, chunk_bytes: int = 16 << 20, folds: int = 7, fold: int = 2) -> DataFrame:
+def score_texts(docs: DataFrame, *, depth: int = 5, max_grams: int = 500_000, chunk_bytes: int = 16 << 20, folds: int = 7, fold: int = 2) -> DataFrame:
     """Per document doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     Texts are A-Z lower-cased. Tokens are words ``[^\\x20\\x09-\\x0D]+`` and one end; the base sums the log10 of their
@@ -177,14 +200,13 @@ def score_texts(docs: DataFrame, *, depth: int = 5, max_grams: int = 1_000_000,
     size = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     buckets = int(min(4096, max(16, size >> 26)))
     tree = fit_tree(docs.where("not held_out"), depth, max_grams, buckets)
-    if tree is None:
-        depth, table = 0, GramTable(np.arange(256, dtype=np.uint64), np.full(256, 8 * np.log10(0.5)))
-        tree = ContextTree([(np.zeros(1, np.uint64), np.zeros(1, np.int64))])
-    else:
+    packed, known = None, np.zeros(0, np.float32)
+    if tree is not None:
         depth = tree.depth
-        known = _symbols(tree)
-        table = GramTable(known, np.concatenate([tree.score_codes(known[i : i + 50_000]) for i in range(0, len(known), 50_000)]))
-    sent = spark.sparkContext.broadcast((tree, table))
+        packed, grams = tree.pack(), tree.grams()
+        known = np.concatenate([tree.score_codes(grams[i : i + 50_000]) for i in range(0, len(grams), 50_000)]).astype(np.float32)
+    del tree
+    sent = spark.sparkContext.broadcast((packed, zlib.compress(known.tobytes(), 1)))
     chunks = int(size // chunk_bytes + 1)
     dealt = docs.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)))
     words = dealt.groupBy("chunk").applyInArrow(_ask, "chunk long, word long, n long")
@@ -198,15 +220,6 @@ def score_texts(docs: DataFrame, *, depth: int = 5, max_grams: int = 1_000_000,
     return out.select("doc_id", "held_out", "n_tokens", (F.col("n_known") + int(trained > 0)).alias("n_known"), F.lit(int(n)).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
 
 
-def _symbols(tree: ContextTree) -> np.ndarray:
-    """Grams of the deepest level: the paths of eight decisions that its nodes allow."""
-    keys = tree.keys[tree.depth]
-    last = keys[(keys & np.uint64(255)) >= np.uint64(128)]
-    both = np.concatenate([last, last])
-    symbol = ((both & np.uint64(127)) << np.uint64(1)) | np.repeat(np.array([0, 1], np.uint64), len(last))
-    return np.sort((both >> np.uint64(8) << np.uint64(8)) | symbol)
-
-
 def op4_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Query: scores of all documents."""
     return score_texts(spark.read.parquet(f"{sf_dir}/documents.parquet"))

@@ -26,7 +26,7 @@ from pyspark.sql.window import Window
 
 from namefold.llm.runindex import RunIndex
 from namefold.llm.shared import cut
-from namefold.llm.textbytes import buffers, mix64, slices
+from namefold.llm.textbytes import buffers, from_planes, mix64, planes, slices
 
 GRAM = 24
 TABLE_BITS = 27  # a bit table of 16 MB
@@ -88,15 +88,6 @@ def _flank_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.nd
     return mix64((total[end] - total[start]) * np.multiply.accumulate(back)[start] + (end - start).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 
 
-def _planes(sorted_values: np.ndarray) -> bytes:
-    """Sorted distinct values as byte planes of their differences, which compress well."""
-    return np.diff(sorted_values, prepend=np.uint64(0)).view(np.uint8).reshape(-1, 8).T.tobytes()
-
-
-def _from_planes(raw: bytes) -> np.ndarray:
-    return np.cumsum(np.frombuffer(raw, np.uint8).reshape(8, -1).T.copy().view(np.uint64).ravel(), dtype=np.uint64)
-
-
 def _noting(length: int, bits: int, buckets: int, most: int = 6_000_000):
     """Anchor hashes of each part by bucket of their value, those of several documents twice."""
 
@@ -111,7 +102,7 @@ def _noting(length: int, bits: int, buckets: int, most: int = 6_000_000):
         a, b = np.searchsorted(one, edge), np.searchsorted(many, edge)
         a[-1], b[-1] = len(one), len(many)
         return pa.RecordBatch.from_arrays(
-            [pa.array(range(buckets), pa.int32()), *(pa.array([_planes(v[x:y]) for x, y in zip(at, at[1:], strict=False)], pa.binary()) for v, at in ((one, a), (many, b)))], names=["bucket", "one", "many"]
+            [pa.array(range(buckets), pa.int32()), *(pa.array([planes(np.diff(v[x:y], prepend=np.uint64(0))) for x, y in zip(at, at[1:], strict=False)], pa.binary()) for v, at in ((one, a), (many, b)))], names=["bucket", "one", "many"]
         )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -135,7 +126,7 @@ def _noting(length: int, bits: int, buckets: int, most: int = 6_000_000):
 
 def _bit_piece(bits: int, buckets: int):
     def run(key: tuple, table: pa.Table) -> pa.Table:
-        parts = [_from_planes(raw) for name in ("one", "many") for raw in table.column(name).to_pylist() if raw]
+        parts = [np.cumsum(from_planes(raw), dtype=np.uint64) for name in ("one", "many") for raw in table.column(name).to_pylist() if raw]
         value = np.sort(np.concatenate(parts)) if parts else np.zeros(0, np.uint64)
         value = value[1:][value[1:] == value[:-1]]
         per = (1 << TABLE_BITS) // buckets

@@ -28,6 +28,16 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
+def planes(values: np.ndarray) -> bytes:
+    """64-bit integers byte plane by byte plane, so that the zeros of small values compress."""
+    return np.ascontiguousarray(values).view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def from_planes(raw: bytes) -> np.ndarray:
+    """The integers of ``planes``, unsigned."""
+    return np.frombuffer(raw, np.uint8).reshape(8, -1).T.copy().view(np.uint64).ravel()
+
+
 def buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and offsets (length n + 1) of a string or binary column; null counts as empty."""
     if isinstance(column, pa.ChunkedArray):
