@@ -148,16 +148,16 @@ def token_gold(assertions: DataFrame) -> DataFrame:
 
 
 _FACTS = "SELECT o_custkey AS c, o_orderkey AS o, l_partkey AS p, o_orderpriority, l_returnflag FROM orders JOIN lineitem ON o_orderkey = l_orderkey"
-_TWICE = "SELECT *, (o + p + t) % (1 + c % 3) AS at, (o + p + t) % 3 AS rt FROM (SELECT *, unnest(CASE WHEN (3 * o + p) % 4 = 0 THEN [0, 1] ELSE [0] END) AS t FROM (SELECT DISTINCT {cols} FROM ({facts})))"
+_TWICE = "SELECT *, (o + p + t) % (1 + c % 3) AS ai, (o + p + t) % 3 AS rt FROM (SELECT *, unnest(CASE WHEN (3 * o + p) % 4 = 0 THEN [0, 1] ELSE [0] END) AS t FROM (SELECT DISTINCT {cols} FROM ({facts})))"
 _ALIAS = "CASE {i} WHEN 0 THEN printf('Customer#%09d', {c}) WHEN 1 THEN printf('Cust %d', {c}) ELSE printf('Customer No %d', {c}) END"
 _REL = "CASE rt WHEN 0 THEN 'bought' WHEN 1 THEN 'purchased' ELSE 'acquired' END"
-_STAR = f"SELECT {_REL} AS rel, {_ALIAS.format(i='at', c='c')} AS arg1, printf('part %d', p) AS arg2 FROM ({_TWICE.format(cols='c, o, p', facts=_FACTS)})"
+_STAR = f"SELECT {_REL} AS rel, {_ALIAS.format(i='ai', c='c')} AS arg1, printf('part %d', p) AS arg2 FROM ({_TWICE.format(cols='c, o, p', facts=_FACTS)})"
 _BLANK = r"[\x20\x09-\x0D]+"
 _TRIM = rf"^{_BLANK}|{_BLANK}$"
 _SENTENCES = r"unnest(list_filter(list_transform(string_split_regex(text, '[.!?\n]'), lambda s: regexp_replace(s, '" + _TRIM + r"', '', 'g')), lambda s: s <> ''))"
 SQL = {
     "alias_star": _STAR,
-    "alias_relations": f"SELECT {_REL} || ' ' || o_orderpriority || ' ' || l_returnflag AS rel, {_ALIAS.format(i='at', c='c')} AS arg1, printf('part %d', p) AS arg2 FROM ({_TWICE.format(cols='c, o, p, o_orderpriority, l_returnflag', facts=_FACTS)})",
+    "alias_relations": f"SELECT {_REL} || ' ' || o_orderpriority || ' ' || l_returnflag AS rel, {_ALIAS.format(i='ai', c='c')} AS arg1, printf('part %d', p) AS arg2 FROM ({_TWICE.format(cols='c, o, p, o_orderpriority, l_returnflag', facts=_FACTS)})",
     "plain": f"SELECT DISTINCT 'bought' AS rel, printf('Customer#%09d', c) AS arg1, printf('part %d', p) AS arg2 FROM ({_FACTS})",
     "geography": f"""SELECT 'is located in' AS rel, s_name AS arg1, n_name AS arg2 FROM supplier JOIN nation ON s_nationkey = n_nationkey
 UNION ALL SELECT 'is located in', {_ALIAS.format(i="i", c="c_custkey")}, n_name FROM (SELECT c_custkey, c_nationkey, unnest(range(0, c_custkey % 3 + 1)) AS i FROM customer) JOIN nation ON c_nationkey = n_nationkey
