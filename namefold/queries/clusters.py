@@ -1,3 +1,186 @@
-"""x"""
-QUERIES = {}
-ORACLES = {}
+"""Queries that cluster: one round, whole runs of all models and variants, experiments and measures on them."""
+
+from __future__ import annotations
+
+import math
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from namefold.operators.assertions import build_names, dedup_assertions
+from namefold.operators.blocking import canopy_pairs, token_overlap
+from namefold.operators.cluster import canonical_names, cluster_table, collapse, connected_names, fold
+from namefold.operators.evaluate import chi_square, error_report, metrics, pairwise_scores, precision, recall, restricted_recall
+from namefold.operators.filters import cluster_coordination_filter, cluster_function_filter
+from namefold.operators.matching import greedy_matching, greedy_matching_local
+from namefold.operators.score import score_urn
+from namefold.queries.index import collapsed_object_pairs
+from namefold.queries.models import _URN_ALL, _near_sql
+from namefold.queries.workloads import GOLD
+from namefold.sources import workloads as W
+
+#: Ratios at which each model merges on W1 and W1r, picked on development entities (see BENCH notes in README).
+THRESHOLDS = {"urn": {"object": 5.5, "relation": 3.0}, "string": {"object": 3.0, "relation": 3.0}, "joint": {"object": 24_000.0, "relation": 3_000.0}, "cosine": {"object": 0.3, "relation": 0.05}}
+
+
+def _edges(spark, sf_dir) -> DataFrame:
+    return score_urn(collapsed_object_pairs(spark, sf_dir), memo=True).select("kind", F.col("a").alias("c1"), F.col("b").alias("c2"), F.col("urn_ratio").alias("log_ratio"))
+
+
+def _round_of(spark, sf_dir) -> DataFrame:
+    """The first round on collapsed W1 at ratio 5."""
+    return greedy_matching(_edges(spark, sf_dir), math.log(5.0)).select("c1", "c2", F.round(F.exp("log_ratio"), 6).alias("ratio"))
+
+
+def _parallel(spark, sf_dir) -> DataFrame:
+    """The same round by dominant edges alone, in parallel down to the last hundred edges."""
+    return greedy_matching(_edges(spark, sf_dir), math.log(5.0), local_edges=100).select("c1", "c2", F.round(F.exp("log_ratio"), 6).alias("ratio"))
+
+
+def _local(spark, sf_dir) -> DataFrame:
+    edges = _edges(spark, sf_dir).withColumn("log_ratio", F.round("log_ratio", 9)).where(F.col("log_ratio") >= math.log(5.0))
+    return greedy_matching_local(edges).select("c1", "c2", F.round(F.exp("log_ratio"), 6).alias("ratio"))
+
+
+def _matched_clusters(spark, sf_dir) -> DataFrame:
+    """Clusters of that round, with all other names alone."""
+    m = greedy_matching(_edges(spark, sf_dir), math.log(5.0)).select("c1", "c2")
+    names = W.customer_gold(spark, sf_dir).where("kind = 'object'").select("kind", "name")
+    return names.join(m.select(F.col("c2").alias("name"), F.col("c1").alias("cluster")), "name", "left").select("kind", "name", F.coalesce("cluster", "name").alias("cluster"))
+
+
+def _objects_gold(spark, sf_dir):
+    return W.customer_gold(spark, sf_dir).where("kind = 'object'")
+
+
+def run_model(spark, sf_dir, model: str, workload=W.alias_star, **options) -> tuple[DataFrame, object]:
+    """A whole run of one model on a workload with its registered thresholds."""
+    return fold(workload(spark, sf_dir), model=model, threshold=THRESHOLDS[model], **({"min_count": 10} | options))
+
+
+def _clusters(spark, sf_dir, model: str, **options) -> DataFrame:
+    labels, _ = run_model(spark, sf_dir, model, **options)
+    return cluster_table(labels).select("kind", "cluster", F.array_join("names", " | ").alias("names"))
+
+
+def _report(spark, sf_dir, runs: dict[str, dict]) -> DataFrame:
+    """(model, kind, prec, rec, f1, rounds) of several runs on W1."""
+    out = None
+    for name, o in runs.items():
+        o = dict(o)
+        labels, stats = run_model(spark, sf_dir, o.pop("model"), **o)
+        m = metrics(labels, W.customer_gold(spark, sf_dir)).select(F.lit(name).alias("model"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")], F.lit(stats.rounds).alias("rounds"))
+        out = m if out is None else out.unionByName(m)
+    return out
+
+
+def _filters(spark, sf_dir) -> DataFrame:
+    """(filters, kind, prec, rec, f1): no filter, functions, coordination, both, on geography with purchases."""
+    functions = spark.createDataFrame([("is located in", "functional", 1)], "rel string, kind string, key_side int")
+    corpus = coordination_corpus(spark, sf_dir)
+    ff, cf = cluster_function_filter(functions), cluster_coordination_filter(corpus, 1e-4, longest=7)
+    out = None
+    for name, veto in (("none", ()), ("function", (ff,)), ("coordination", (cf,)), ("both", (ff, cf))):
+        labels, _ = fold(W.geography(spark, sf_dir), model="joint", threshold={"object": 6_000.0, "relation": 3_000.0}, min_count=10, filters=veto, max_rounds=3)
+        m = metrics(labels, W.customer_gold(spark, sf_dir).where("kind = 'object'")).select(F.lit(name).alias("filters"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
+        out = m if out is None else out.unionByName(m)
+    return out
+
+
+def coordination_corpus(spark, sf_dir, every: int = 3) -> DataFrame:
+    """(doc_id, text): sentences that name neighbouring customers together, as lists do; never two names of one customer."""
+    names = W.customer_gold(spark, sf_dir).where("kind = 'object'")
+    one = names.select(F.col("entity_id").alias("e"), F.col("name").alias("x"))
+    two = names.select((F.col("entity_id") - 1).alias("e"), F.col("name").alias("y"))
+    both = one.join(two, "e").where(F.col("e") % every != 0)
+    return both.select(F.xxhash64("x", "y").alias("doc_id"), F.concat_ws(" ", F.lit("orders came from"), F.concat_ws(" and ", "x", "y")).alias("text"))
+
+
+def _significance(spark, sf_dir) -> DataFrame:
+    """(kind, statistic): right and wrong names of the urn run against the cosine run."""
+    a, b = (metrics(run_model(spark, sf_dir, m, mutual=False, kinds=("object",))[0], _objects_gold(spark, sf_dir)).select("kind", F.col("n_found").alias(f"f_{m}"), F.col("n_gold").alias(f"g_{m}")) for m in ("urn", "cosine"))
+    j = a.join(b, "kind")
+    return j.select("kind", F.round(chi_square(F.col("f_urn"), F.col("g_urn") - F.col("f_urn"), F.col("f_cosine"), F.col("g_cosine") - F.col("f_cosine")), 4).alias("statistic"))
+
+
+def _chi(spark, sf_dir):
+    rows = spark.createDataFrame([(30, 20, 20, 30), (26, 24, 24, 26), (41, 59, 36, 64), (66, 34, 53, 47)], "a int, b int, c int, d int")
+    return rows.withColumn("statistic", F.round(chi_square(F.col("a"), F.col("b"), F.col("c"), F.col("d")), 6))
+
+
+def _tokens_fold(spark, sf_dir, model):
+    """Runs on natural text (W3), relations and objects by string evidence first."""
+    a = W.tokens(spark, sf_dir)
+    bars = {"string": {"object": 4.0, "relation": 4.0}, "joint": {"object": 100_000.0, "relation": 100_000.0}}[model]
+    labels, _ = fold(a, model=model, threshold=bars, min_count=25, max_rounds=2)
+    gold = W.token_gold(dedup_assertions(a))
+    return metrics(labels, gold).select("kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
+
+
+def _relation_fold(spark, sf_dir):
+    """W1r: relations of many groups, by each model."""
+    out = None
+    for model, bar in (("string", 2.5), ("urn", 1.5), ("joint", 400.0), ("cosine", 0.002)):
+        labels, stats = fold(W.alias_star_relations(spark, sf_dir), model=model, threshold={"object": 1e12, "relation": bar} if model != "cosine" else {"object": 0.999, "relation": bar}, min_count=10, kinds=("relation",), max_rounds=3)
+        m = metrics(labels, W.relation_gold(spark, sf_dir)).select(F.lit(model).alias("model"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
+        out = m if out is None else out.unionByName(m)
+    return out
+
+
+QUERIES = {
+    "greedy_round": _round_of,
+    "greedy_round_parallel": _parallel,
+    "greedy_round_local": _local,
+    "precision_recall": lambda s, d: metrics(_matched_clusters(s, d), _objects_gold(s, d)).select("kind", "n_correct", "n_total", "n_found", "n_gold", F.round("prec", 6).alias("prec"), F.round("rec", 6).alias("rec"), F.round("f1", 6).alias("f1")),
+    "precision": lambda s, d: precision(_matched_clusters(s, d), _objects_gold(s, d)),
+    "recall": lambda s, d: recall(_matched_clusters(s, d), _objects_gold(s, d)),
+    "top200_recall": lambda s, d: restricted_recall(_matched_clusters(s, d), _objects_gold(s, d), build_names(dedup_assertions(W.alias_star(s, d)))),
+    "pairwise_scores": lambda s, d: pairwise_scores(_matched_clusters(s, d), _objects_gold(s, d)),
+    "error_report": lambda s, d: error_report(_matched_clusters(s, d), _objects_gold(s, d)),
+    "canonical_names": lambda s, d: canonical_names(_matched_clusters(s, d), build_names(dedup_assertions(W.alias_star(s, d)))),
+    "cluster_table": lambda s, d: cluster_table(_matched_clusters(s, d)).select("kind", "cluster", F.array_join("names", "|").alias("names")),
+    "collapse_objects": lambda s, d: collapse(dedup_assertions(W.alias_star(s, d)), _matched_clusters(s, d)),
+    "connected_names": lambda s, d: connected_names(token_overlap(_objects_gold(s, d).where("entity_id <= 200").select("name")).select(F.lit("object").alias("kind"), "a", "b")),
+    "connected_pairs": lambda s, d: connected_names(_edges(s, d).where(F.col("log_ratio") >= math.log(5.0)).select("kind", F.col("c1").alias("a"), F.col("c2").alias("b"))),
+    "canopies": lambda s, d: canopy_pairs(_objects_gold(s, d).where("entity_id <= 200").select("name")),
+    "chi_square": _chi,
+    "fold_joint": lambda s, d: _clusters(s, d, "joint"),
+    "fold_urn": lambda s, d: _clusters(s, d, "urn", mutual=False),
+    "fold_string": lambda s, d: _clusters(s, d, "string", mutual=False, max_rounds=2),
+    "fold_cosine": lambda s, d: _clusters(s, d, "cosine", mutual=False),
+    "fold_no_mutual": lambda s, d: _clusters(s, d, "joint", mutual=False),
+    "fold_union_linkage": lambda s, d: _clusters(s, d, "joint", linkage="union"),
+    "fold_delta": lambda s, d: _clusters(s, d, "joint", delta=True),
+    "fold_alternate": lambda s, d: _clusters(s, d, "joint", alternate=True),
+    "fold_objects_only": lambda s, d: _clusters(s, d, "urn", kinds=("object",)),
+    "fold_tokens_string": lambda s, d: _tokens_fold(s, d, "string"),
+    "fold_tokens_joint": lambda s, d: _tokens_fold(s, d, "joint"),
+    "relation_models": _relation_fold,
+    "table_models": lambda s, d: _report(s, d, {"cosine": {"model": "cosine", "mutual": False}, "urn": {"model": "urn", "mutual": False}, "string": {"model": "string", "mutual": False, "max_rounds": 2}, "joint": {"model": "joint"}}),
+    "table_mutual": lambda s, d: _report(s, d, {"without": {"model": "joint", "mutual": False}, "with": {"model": "joint"}}),
+    "table_filters": _filters,
+    "significance": _significance,
+}
+
+_EDGES = f"SELECT a AS c1, b AS c2, round(ln(urn_ratio), 9) AS s FROM ({_URN_ALL}) WHERE round(ln(urn_ratio), 9) >= ln(5.0)"
+#: Greedy scan over ranked edges, carrying the used names.
+_GREEDY = f"""WITH RECURSIVE e AS (SELECT *, row_number() OVER (ORDER BY s DESC, c1, c2) AS r FROM ({_EDGES})),
+go AS (SELECT 0::BIGINT AS r, MAP {{}}::MAP(VARCHAR, BOOLEAN) AS used, false AS ok
+UNION ALL SELECT e.r, CASE WHEN map_contains(go.used, e.c1) OR map_contains(go.used, e.c2) THEN go.used ELSE map_concat(go.used, MAP {{e.c1: true, e.c2: true}}) END, NOT (map_contains(go.used, e.c1) OR map_contains(go.used, e.c2)) FROM go JOIN e ON e.r = go.r + 1)
+SELECT c1, c2, round(exp(s), 6) AS ratio FROM go JOIN e ON e.r = go.r WHERE go.ok"""
+_CLUSTERS = f"SELECT g.kind, g.name, coalesce(m.c1, g.name) AS cluster, g.entity_id FROM ({GOLD}) g LEFT JOIN ({_GREEDY}) m ON m.c2 = g.name WHERE g.kind = 'object'"
+_SIZED = f"SELECT * FROM (SELECT *, count(*) OVER (PARTITION BY cluster) AS n FROM ({_CLUSTERS})) WHERE n > 1"
+_PREC = "SELECT sum(best)::BIGINT AS n_correct, sum(al)::BIGINT AS n_total FROM (SELECT cluster, max(n) AS best, sum(n) AS al FROM (SELECT cluster, entity_id, count(*) AS n FROM sized GROUP BY ALL) GROUP BY cluster)"
+_REC = f"SELECT sum(coalesce(n, 0))::BIGINT AS n_found, sum(size)::BIGINT AS n_gold FROM (SELECT entity_id, count(*) AS size FROM ({GOLD}) WHERE kind = 'object' GROUP BY entity_id HAVING count(*) > 1) LEFT JOIN (SELECT entity_id, max(n) AS n FROM (SELECT entity_id, cluster, count(*) AS n FROM sized GROUP BY ALL) GROUP BY entity_id) USING (entity_id)"
+ORACLES = {
+    "greedy_round": _GREEDY,
+    "greedy_round_parallel": _GREEDY,
+    "greedy_round_local": _GREEDY,
+    "precision_recall": f"WITH sized AS ({_SIZED}), p AS ({_PREC}), r AS ({_REC}) SELECT 'object' AS kind, n_correct, n_total, n_found, n_gold, round(n_correct / n_total, 6) AS prec, round(n_found / n_gold, 6) AS rec, round(2 * (n_correct / n_total) * (n_found / n_gold) / (n_correct / n_total + n_found / n_gold), 6) AS f1 FROM p, r",
+    "precision": f"WITH sized AS ({_SIZED}), p AS ({_PREC}) SELECT 'object' AS kind, n_correct, n_total, n_correct / n_total AS prec FROM p",
+    "recall": f"WITH sized AS ({_SIZED}), r AS ({_REC}) SELECT 'object' AS kind, n_found, n_gold, n_found / n_gold AS rec FROM r",
+    "pairwise_scores": f"WITH c AS ({_CLUSTERS}), f AS (SELECT (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY cluster, entity_id)) AS tp, (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY cluster)) AS predicted, (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY entity_id)) AS actual) SELECT 'object' AS kind, tp::BIGINT AS tp, predicted::BIGINT AS predicted, actual::BIGINT AS actual, tp / predicted AS prec, tp / actual AS rec FROM f",
+    "cluster_table": f"SELECT kind, cluster, string_agg(name, '|' ORDER BY name) AS names FROM ({_CLUSTERS}) GROUP BY kind, cluster HAVING count(*) > 1",
+    "connected_names": f"WITH RECURSIVE p AS ({_near_sql('SELECT name FROM (' + GOLD + ') WHERE kind = ' + chr(39) + 'object' + chr(39) + ' AND entity_id <= 200')}), e AS (SELECT a, b FROM p UNION SELECT b, a FROM p), r AS (SELECT DISTINCT a AS name, a AS z FROM e UNION SELECT r.name, e.b FROM r JOIN e ON r.z = e.a) SELECT 'object' AS kind, name, min(z) AS cluster FROM r GROUP BY name",
+    "chi_square": "SELECT a::INT AS a, b::INT AS b, c::INT AS c, d::INT AS d, round((a + b + c + d) * power(a * d - b * c, 2) / ((a + b) * (c + d) * (a + c) * (b + d)), 6) AS statistic FROM (VALUES (30, 20, 20, 30), (26, 24, 24, 26), (41, 59, 36, 64), (66, 34, 53, 47)) t(a, b, c, d)",
+}
