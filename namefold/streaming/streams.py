@@ -13,6 +13,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+from pyspark.sql.types import IntegerType, StructType
 
 from namefold.plans.lineage import checkpoint_folder
 
@@ -46,7 +47,7 @@ def run_to_end(df: DataFrame, mode: str = "append") -> DataFrame:
 
     query = df.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{out}/log").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.read.schema(df.schema.add("_batch", "int")).parquet(f"{out}/data")
+    return spark.read.schema(StructType(df.schema.fields).add("_batch", IntegerType())).parquet(f"{out}/data")
 
 
 def stream_dedup(events: DataFrame, delay: str = "1 hour") -> DataFrame:
