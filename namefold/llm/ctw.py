@@ -72,8 +72,17 @@ class ContextTree:
     def __init__(self, levels: list[tuple[np.ndarray, np.ndarray]]):
         """``levels[d]``: distinct codes of ``d`` bytes of context and one more, and their counts.
 
-        A context of a level has its shorter one in the level before; levels may leave out rare contexts.
+        Levels may leave out rare contexts; a context whose shorter one was left out goes too.
         """
+        whole = [levels[0]]
+        for d in range(1, len(levels)):
+            codes, counts = levels[d]
+            shorter = (codes >> np.uint64(8)) & np.uint64((1 << 8 * (d - 1)) - 1)
+            held = np.isin(shorter, whole[-1][0] >> np.uint64(8))
+            whole.append((codes[held], counts[held]))
+        while not len(whole[-1][0]):
+            whole.pop()
+        levels = whole
         self.depth = len(levels) - 1
         self.keys: list[np.ndarray] = []
         self.p1: list[np.ndarray] = []

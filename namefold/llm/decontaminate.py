@@ -15,14 +15,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from namefold.llm.textbytes import LOWER_BYTES
-
 SCHEMA = "doc_id long, item_id long, distance int, allowed int, item_chars int, start long, end long"
 
 
 def normal(text: str | None) -> str:
-    """A-Z lower-cased, runs of blank characters as one space, none at the ends."""
-    return b" ".join((text or "").encode().translate(LOWER_BYTES).split()).decode()
+    """Lower-cased, runs of blank characters as one space, none at the ends."""
+    return b" ".join((text or "").lower().encode().split()).decode()
 
 
 def budget(length: int, rate: float) -> int:
