@@ -21,7 +21,7 @@ from namefold.llm.shared import cut
 
 LETTERS = re.compile(r"[^\W\d_]+")
 UNDETERMINED = "und"
-_FLUSH = 150_000
+_FLUSH = 40_000
 
 
 def grams(word: str, n: int) -> list[str]:
@@ -91,7 +91,7 @@ class LanguageModel:
             s = memo.get(w)
             if s is None:
                 s = self.word(w)
-                if len(memo) > 300_000:
+                if len(memo) > 100_000:
                     memo.clear()
                 memo[w] = s
             total += n * s
@@ -101,7 +101,7 @@ class LanguageModel:
         return self.langs[best], float(1.0 / np.exp(total - total[best]).sum())
 
 
-def fit(labelled: DataFrame, *, max_order: int = 4, max_items: int = 150_000, sample_docs: int = 40_000, smooth: float = 0.5) -> LanguageModel:
+def fit(labelled: DataFrame, *, max_order: int = 4, max_items: int = 60_000, sample_docs: int = 40_000, smooth: float = 0.5) -> LanguageModel:
     """Fit on (doc_id, text, lang), rows without text or lang aside.
 
     ``sample_docs`` bounds the labelled documents that are read: beyond it a hash of the row picks that many (in
