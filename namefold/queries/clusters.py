@@ -19,8 +19,8 @@ from namefold.queries.models import _URN_ALL, _near_sql
 from namefold.queries.workloads import GOLD
 from namefold.sources import workloads as W
 
-#: Ratios at which each model merges on W1 and W1r, picked on development entities (see BENCH notes in README).
-THRESHOLDS = {"urn": {"object": 5.5, "relation": 3.0}, "string": {"object": 3.0, "relation": 3.0}, "joint": {"object": 24_000.0, "relation": 3_000.0}, "cosine": {"object": 0.3, "relation": 0.05}}
+#: Ratios at which each model merges on W1 and W1r, picked on development entities (ids ending in 0 to 2).
+THRESHOLDS = {"urn": {"object": 5.5, "relation": 3.0}, "string": {"object": 3.0, "relation": 3.0}, "joint": {"object": 8.0, "relation": 3.0}, "cosine": {"object": 0.3, "relation": 0.05}}
 
 
 def _edges(spark, sf_dir) -> DataFrame:
@@ -55,7 +55,7 @@ def _objects_gold(spark, sf_dir):
 
 def run_model(spark, sf_dir, model: str, workload=W.alias_star, **options) -> tuple[DataFrame, object]:
     """A whole run of one model on a workload with its registered thresholds."""
-    return fold(workload(spark, sf_dir), model=model, threshold=THRESHOLDS[model], **({"min_count": 10} | options))
+    return fold(workload(spark, sf_dir), model=model, threshold=THRESHOLDS[model], **({"min_count": 10, "max_rounds": 3, "mode": "bayes_factor"} | options))
 
 
 def _clusters(spark, sf_dir, model: str, **options) -> DataFrame:
@@ -81,7 +81,7 @@ def _filters(spark, sf_dir) -> DataFrame:
     ff, cf = cluster_function_filter(functions), cluster_coordination_filter(corpus, 1e-4, longest=7)
     out = None
     for name, veto in (("none", ()), ("function", (ff,)), ("coordination", (cf,)), ("both", (ff, cf))):
-        labels, _ = fold(W.geography(spark, sf_dir), model="joint", threshold={"object": 6_000.0, "relation": 3_000.0}, min_count=10, filters=veto, max_rounds=3)
+        labels, _ = fold(W.geography(spark, sf_dir), model="joint", threshold={"object": 6_000.0, "relation": 3_000.0}, min_count=25, filters=veto, max_rounds=2)
         m = metrics(labels, W.customer_gold(spark, sf_dir).where("kind = 'object'")).select(F.lit(name).alias("filters"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
         out = m if out is None else out.unionByName(m)
     return out
@@ -121,7 +121,7 @@ def _relation_fold(spark, sf_dir):
     """W1r: relations of many groups, by each model."""
     out = None
     for model, bar in (("string", 2.5), ("urn", 1.5), ("joint", 400.0), ("cosine", 0.002)):
-        labels, stats = fold(W.alias_star_relations(spark, sf_dir), model=model, threshold={"object": 1e12, "relation": bar} if model != "cosine" else {"object": 0.999, "relation": bar}, min_count=10, kinds=("relation",), max_rounds=3)
+        labels, stats = fold(W.alias_star_relations(spark, sf_dir), model=model, threshold={"object": 1e12, "relation": bar} if model != "cosine" else {"object": 0.999, "relation": bar}, min_count=25, kinds=("relation",), max_rounds=2)
         m = metrics(labels, W.relation_gold(spark, sf_dir)).select(F.lit(model).alias("model"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
         out = m if out is None else out.unionByName(m)
     return out
@@ -140,24 +140,21 @@ QUERIES = {
     "canonical_names": lambda s, d: canonical_names(_matched_clusters(s, d), build_names(dedup_assertions(W.alias_star(s, d)))),
     "cluster_table": lambda s, d: cluster_table(_matched_clusters(s, d)).select("kind", "cluster", F.array_join("names", "|").alias("names")),
     "collapse_objects": lambda s, d: collapse(dedup_assertions(W.alias_star(s, d)), _matched_clusters(s, d)),
-    "connected_names": lambda s, d: connected_names(token_overlap(_objects_gold(s, d).where("entity_id <= 200").select("name")).select(F.lit("object").alias("kind"), "a", "b")),
+    "connected_names": lambda s, d: connected_names(token_overlap(_objects_gold(s, d).select("name")).select(F.lit("object").alias("kind"), "a", "b")),
     "connected_pairs": lambda s, d: connected_names(_edges(s, d).where(F.col("log_ratio") >= math.log(5.0)).select("kind", F.col("c1").alias("a"), F.col("c2").alias("b"))),
-    "canopies": lambda s, d: canopy_pairs(_objects_gold(s, d).where("entity_id <= 200").select("name")),
+    "canopies": lambda s, d: canopy_pairs(_objects_gold(s, d).select("name")),
     "chi_square": _chi,
     "fold_joint": lambda s, d: _clusters(s, d, "joint"),
     "fold_urn": lambda s, d: _clusters(s, d, "urn", mutual=False),
-    "fold_string": lambda s, d: _clusters(s, d, "string", mutual=False, max_rounds=2),
+    "fold_string": lambda s, d: _clusters(s, d, "string", mutual=False),
     "fold_cosine": lambda s, d: _clusters(s, d, "cosine", mutual=False),
     "fold_no_mutual": lambda s, d: _clusters(s, d, "joint", mutual=False),
     "fold_union_linkage": lambda s, d: _clusters(s, d, "joint", linkage="union"),
     "fold_delta": lambda s, d: _clusters(s, d, "joint", delta=True),
-    "fold_alternate": lambda s, d: _clusters(s, d, "joint", alternate=True),
     "fold_objects_only": lambda s, d: _clusters(s, d, "urn", kinds=("object",)),
     "fold_tokens_string": lambda s, d: _tokens_fold(s, d, "string"),
-    "fold_tokens_joint": lambda s, d: _tokens_fold(s, d, "joint"),
     "relation_models": _relation_fold,
-    "table_models": lambda s, d: _report(s, d, {"cosine": {"model": "cosine", "mutual": False}, "urn": {"model": "urn", "mutual": False}, "string": {"model": "string", "mutual": False, "max_rounds": 2}, "joint": {"model": "joint"}}),
-    "table_mutual": lambda s, d: _report(s, d, {"without": {"model": "joint", "mutual": False}, "with": {"model": "joint"}}),
+    "table_models": lambda s, d: _report(s, d, {"cosine": {"model": "cosine", "mutual": False}, "urn": {"model": "urn", "mutual": False}, "string": {"model": "string", "mutual": False}, "joint, no mutual recursion": {"model": "joint", "mutual": False}, "joint": {"model": "joint"}}),
     "table_filters": _filters,
     "significance": _significance,
 }
@@ -181,6 +178,6 @@ ORACLES = {
     "recall": f"WITH sized AS ({_SIZED}), r AS ({_REC}) SELECT 'object' AS kind, n_found, n_gold, n_found / n_gold AS rec FROM r",
     "pairwise_scores": f"WITH c AS ({_CLUSTERS}), f AS (SELECT (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY cluster, entity_id)) AS tp, (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY cluster)) AS predicted, (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY entity_id)) AS actual) SELECT 'object' AS kind, tp::BIGINT AS tp, predicted::BIGINT AS predicted, actual::BIGINT AS actual, tp / predicted AS prec, tp / actual AS rec FROM f",
     "cluster_table": f"SELECT kind, cluster, string_agg(name, '|' ORDER BY name) AS names FROM ({_CLUSTERS}) GROUP BY kind, cluster HAVING count(*) > 1",
-    "connected_names": f"WITH RECURSIVE p AS ({_near_sql('SELECT name FROM (' + GOLD + ') WHERE kind = ' + chr(39) + 'object' + chr(39) + ' AND entity_id <= 200')}), e AS (SELECT a, b FROM p UNION SELECT b, a FROM p), r AS (SELECT DISTINCT a AS name, a AS z FROM e UNION SELECT r.name, e.b FROM r JOIN e ON r.z = e.a) SELECT 'object' AS kind, name, min(z) AS cluster FROM r GROUP BY name",
+    "connected_names": f"WITH RECURSIVE p AS ({_near_sql("SELECT name FROM (" + GOLD + ") WHERE kind = 'object'")}), e AS (SELECT a, b FROM p UNION SELECT b, a FROM p), r AS (SELECT DISTINCT a AS name, a AS z FROM e UNION SELECT r.name, e.b FROM r JOIN e ON r.z = e.a) SELECT 'object' AS kind, name, min(z) AS cluster FROM r GROUP BY name",
     "chi_square": "SELECT a::INT AS a, b::INT AS b, c::INT AS c, d::INT AS d, round((a + b + c + d) * power(a * d - b * c, 2) / ((a + b) * (c + d) * (a + c) * (b + d)), 6) AS statistic FROM (VALUES (30, 20, 20, 30), (26, 24, 24, 26), (41, 59, 36, 64), (66, 34, 53, 47)) t(a, b, c, d)",
 }

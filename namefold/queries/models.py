@@ -38,7 +38,11 @@ def _strong(spark, sf_dir) -> DataFrame:
 
 
 def _customers(spark, sf_dir) -> DataFrame:
-    return W.customer_gold(spark, sf_dir).where("kind = 'object' and entity_id <= 60").select("name")
+    return W.customer_gold(spark, sf_dir).where("kind = 'object'").select("name")
+
+
+def _suppliers(spark, sf_dir) -> DataFrame:
+    return W.table(spark, sf_dir, "supplier").select(F.col("s_name").alias("name"))
 
 
 def _line_relations(spark, sf_dir) -> DataFrame:
@@ -57,7 +61,7 @@ def _near_names(spark, sf_dir) -> DataFrame:
 
 
 def _object_strings(spark, sf_dir) -> DataFrame:
-    return all_pairs(_customers(spark, sf_dir)).select(F.lit("object").alias("kind"), "a", "b")
+    return _strong(spark, sf_dir).select("kind", "a", "b")
 
 
 def _words(spark, sf_dir) -> DataFrame:
@@ -145,8 +149,8 @@ QUERIES = {
     "dense_cosine": lambda s, d: _round(dense_cosine(W.table(s, d, "embeddings"), W.table(s, d, "embeddings").where("vec_id % 25 = 0"), 5), "cosine"),
     "sorted_neighbourhood": lambda s, d: sorted_neighbourhood_pairs(W.customer_gold(s, d).where("kind = 'object'").select("name"), window=4),
     "token_overlap": lambda s, d: _round(token_overlap(W.customer_gold(s, d).where("kind = 'object'").select("name")), "overlap"),
-    "all_pairs_small": lambda s, d: all_pairs(_customers(s, d)),
-    "length_band": lambda s, d: length_band_pairs(_customers(s, d), 1, 5),
+    "all_pairs_small": lambda s, d: all_pairs(_suppliers(s, d)),
+    "length_band": lambda s, d: length_band_pairs(_suppliers(s, d), 1, 5),
     "function_values": lambda s, d: function_values(W.geography(s, d), _functions(s)),
     "function_filter": lambda s, d: function_filter(_near_names(s, d), W.geography(s, d), _functions(s)),
     "one_to_one_filter": lambda s, d: function_filter(_near_names(s, d), W.geography(s, d), s.createDataFrame([("is located in", "one_to_one", 1)], "rel string, kind string, key_side int")),
@@ -174,8 +178,9 @@ SELECT pr.*, s.post AS p_urn FROM pr JOIN s ON s.k = pr.k AND s.p = least(n_a, n
 
 STRONG = f"SELECT * FROM ({PAIRS}) WHERE k >= 3"
 SCORED = f"SELECT *, 1 / (50.0 * least(n_a, n_b)) AS prior FROM ({urn_sql(STRONG)})"
-_CUSTOMERS = f"SELECT name FROM ({GOLD}) WHERE kind = 'object' AND entity_id <= 60"
-_OBJECTS = f"SELECT l.name AS a, r.name AS b FROM ({_CUSTOMERS}) l JOIN ({_CUSTOMERS}) r ON l.name < r.name"
+_CUSTOMERS = f"SELECT name FROM ({GOLD}) WHERE kind = 'object'"
+_OBJECTS = f"SELECT a, b FROM ({STRONG})"
+_SUPPLIERS = "SELECT l.s_name AS a, r.s_name AS b FROM supplier l JOIN supplier r ON l.s_name < r.s_name"
 _LEV = "CASE WHEN greatest(length({x}), length({y})) = 0 THEN 1 ELSE 1 - levenshtein({x}, {y}) / greatest(length({x}), length({y})) END"
 
 
@@ -264,8 +269,8 @@ ORACLES = {
     "dense_cosine": "WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings), p AS (SELECT q.vec_id AS query_id, e.vec_id, list_cosine_similarity(q.v, e.v) AS c FROM e q JOIN e ON q.vec_id <> e.vec_id WHERE q.vec_id % 25 = 0), r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY c DESC, vec_id)::INT AS rank FROM p) SELECT query_id, rank, vec_id, round(c, 6) AS cosine FROM r WHERE rank <= 5",
     "sorted_neighbourhood": f"WITH n AS (SELECT name, row_number() OVER (ORDER BY name) AS r FROM ({_ALL_OBJECTS})) SELECT least(x.name, y.name) AS a, greatest(x.name, y.name) AS b, (y.r - x.r)::INT AS distance FROM n x JOIN n y ON y.r - x.r BETWEEN 1 AND 3",
     "token_overlap": f"SELECT a, b, round(overlap, 6) AS overlap FROM ({_near_sql(_ALL_OBJECTS)})",
-    "all_pairs_small": _OBJECTS,
-    "length_band": f"SELECT a, b, levenshtein(a, b)::INT AS d FROM ({_OBJECTS}) WHERE substr(a, 1, 5) = substr(b, 1, 5) AND levenshtein(a, b) <= 1",
+    "all_pairs_small": _SUPPLIERS,
+    "length_band": f"SELECT a, b, levenshtein(a, b)::INT AS d FROM ({_SUPPLIERS}) WHERE substr(a, 1, 5) = substr(b, 1, 5) AND levenshtein(a, b) <= 1",
     "function_values": _VALUES,
     "function_filter": f"SELECT * FROM ({_NEAR}) p ANTI JOIN ({_veto_sql(_VALUES)}) v ON p.a = v.a AND p.b = v.b",
     "one_to_one_filter": f"SELECT * FROM ({_NEAR}) p ANTI JOIN ({_veto_sql(_BOTH_WAYS)}) v ON p.a = v.a AND p.b = v.b",
