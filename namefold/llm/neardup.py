@@ -57,9 +57,9 @@ def sketches(docs: DataFrame, k: int, m: int, rows: int) -> DataFrame:
 
 
 def _sets_of(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
-    """(doc_id, shingles) of the rows whose id is in ``ids`` (column doc_id).
+    """(doc_id, shingles) of the rows whose id is in ``ids`` (column doc_id), and of few others.
 
-    A bit table of fixed size, 1 MB, goes to the executors first: it keeps most other texts out of the exact join that follows.
+    A bit table of fixed size, 1 MB, goes to the executors; the joins that follow drop what it lets through by chance.
     """
     spark = docs.sparkSession
     spread = F.xxhash64("doc_id")
@@ -78,7 +78,7 @@ def _sets_of(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array([sets[a:b].tobytes() for a, b in zip(at, at[1:], strict=False)], pa.binary())], names=["doc_id", "shingles"])
 
     given = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return given.withColumn("h", spread).mapInArrow(run, "doc_id long, shingles binary").join(ids, "doc_id", "left_semi")
+    return given.withColumn("h", spread).mapInArrow(run, "doc_id long, shingles binary")
 
 
 def _linked(percent: int):
@@ -101,6 +101,20 @@ def _linked(percent: int):
     return run
 
 
+def _forest(link: np.ndarray, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Each id of a table of links with the smallest id it reaches there: as many links as ids, however many the table has."""
+    low_left, low_right = left.copy(), right.copy()
+    top = np.iinfo(np.int64).max
+    while True:
+        new_right = np.minimum(low_right, np.where(link, low_left[:, None], top).min(axis=0, initial=top))
+        new_left = np.minimum(low_left, np.where(link, new_right[None, :], top).min(axis=1, initial=top))
+        if (new_right == low_right).all() and (new_left == low_left).all():
+            break
+        low_left, low_right = new_left, new_right
+    node, low = np.concatenate([left, right]), np.concatenate([low_left, low_right])
+    return node[node != low], low[node != low]
+
+
 def _cross_links(percent: int):
     """Links between different groups among the entries of a block pair: rows (cell, side, doc_id, component, reach, shingles)."""
 
@@ -130,19 +144,26 @@ def _cross_links(percent: int):
                 where = np.repeat(first[got] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
                 overlap[:, j] = np.bincount(row[where], minlength=len(left))
             link = open_ & (100 * overlap >= percent * (np.add.outer(size[left], size[right]) - overlap))
-            a, b = np.nonzero(link)
-            out_u, out_v = ids[left[a]], ids[right[b]]
+            out_u, out_v = _forest(link, ids[left], ids[right])
         return pa.table({"u": pa.array(out_u, pa.int64()), "v": pa.array(out_v, pa.int64())})
 
     return run
 
 
 def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, percent: int, block: int) -> DataFrame:
-    """Links (u, v) that the first comparison left undecided. ``entries``: (band, doc_id); ``found``: (node, component)."""
-    entries = entries.join(found, entries["doc_id"] == found["node"], "left").select("band", "doc_id", F.coalesce("component", "doc_id").alias("component"))
-    several = F.min("component") < F.max("component")
-    undecided = lambda x: x.join(x.groupBy("band").agg(several.alias("open")).where("open").select("band"), "band", "left_semi")
-    entries = cut(undecided(entries))
+    """(node, component) after the comparisons that the first one left open. ``entries``: (no, band, doc_id); ``found``: (node, component).
+
+    Where buckets are large, a few bands go first: the groups they make settle most buckets of the others.
+    """
+
+    def labelled(x: DataFrame) -> DataFrame:
+        return x.join(found, x["doc_id"] == found["node"], "left").withColumn("component", F.coalesce("component", "doc_id")).drop("node")
+
+    def undecided(x: DataFrame) -> DataFrame:
+        several = F.min("component") < F.max("component")
+        return x.join(x.groupBy("band").agg(several.alias("open")).where("open").select("band"), "band", "left_semi")
+
+    entries = cut(undecided(labelled(entries)).drop("component"))
     sets = cut(_sets_of(docs, entries.select("doc_id").distinct(), k))
 
     def tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -156,17 +177,23 @@ def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, per
     reach = sets.select("doc_id", size.alias("size")).join(alone, "doc_id", "left").select("doc_id", "size", (F.col("size") - F.coalesce("alone", F.lit(0))).alias("reach"))
     reach = reach.where(100 * F.col("reach") >= percent * F.col("size")).groupBy("doc_id").agg(F.max("reach").alias("reach"), F.min("size").alias("size"))
     entries = entries.join(reach, "doc_id")
-    most = entries.groupBy("band").agg(F.max("reach").alias("most"))
-    entries = entries.join(most, "band").where(100 * F.least("reach", "most") >= percent * F.col("size")).drop("most", "size")
-    entries = cut(undecided(entries))
-    members = [F.bit_xor(F.xxhash64("doc_id")).alias("x"), F.bit_xor(F.xxhash64("doc_id", F.lit(1))).alias("y"), F.count("*").alias("n"), F.min("doc_id").alias("first")]
-    once = entries.groupBy("band").agg(*members).groupBy("x", "y", "n", "first").agg(F.min("band").alias("band")).select("band")
-    entries = cut(entries.join(once, "band", "left_semi"))
-    per = entries.groupBy("band").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
-    entries = entries.join(per, "band").withColumn("part", F.pmod(F.xxhash64("doc_id"), F.col("parts")).cast("int"))
-    cells = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda p: F.struct(F.least(p, "part").alias("lo"), F.greatest(p, "part").alias("hi"), F.when(p == F.col("part"), 2).when(p > F.col("part"), 0).otherwise(1).alias("side")))
-    rows = entries.withColumn("cell", F.explode(cells)).select("band", "cell.lo", "cell.hi", "cell.side", "doc_id", "component", "reach").join(sets, "doc_id")
-    return rows.groupBy("band", "lo", "hi").applyInArrow(_cross_links(percent), "u long, v long")
+    most = entries.groupBy("band").agg(F.max("reach").alias("most"), F.count("*").alias("held"))
+    entries = cut(entries.join(most, "band").where(100 * F.least("reach", "most") >= percent * F.col("size")).drop("most", "size"))
+    largest, bands = entries.agg(F.max("held"), F.max("no")).first()
+    for lo, hi in ((0, 1), (2, 7), (8, bands)) if (largest or 0) > block // 4 else ((0, bands),):
+        now = entries.where(F.col("no").between(lo, hi if hi is not None else -1)).drop("held")
+        members = [F.bit_xor(F.xxhash64("doc_id")).alias("x"), F.bit_xor(F.xxhash64("doc_id", F.lit(1))).alias("y"), F.count("*").alias("n"), F.min("doc_id").alias("first")]
+        now = cut(undecided(labelled(now)))
+        once = now.groupBy("band").agg(*members).groupBy("x", "y", "n", "first").agg(F.min("band").alias("band")).select("band")
+        now = now.join(once, "band", "left_semi")
+        per = now.groupBy("band").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
+        now = now.join(per, "band").withColumn("part", F.pmod(F.xxhash64("doc_id"), F.col("parts")).cast("int"))
+        cells = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda p: F.struct(F.least(p, "part").alias("lo"), F.greatest(p, "part").alias("hi"), F.when(p == F.col("part"), 2).when(p > F.col("part"), 0).otherwise(1).alias("side")))
+        rows = now.withColumn("cell", F.explode(cells)).select("band", "cell.lo", "cell.hi", "cell.side", "doc_id", "component", "reach").join(sets, "doc_id")
+        links = cut(rows.groupBy("band", "lo", "hi").applyInArrow(_cross_links(percent), "u long, v long"))
+        if links.limit(1).count():
+            found = connected(found.select(F.col("node").alias("u"), F.col("component").alias("v")).union(links))
+    return found
 
 
 def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, m: int = 150, rows: int = 5, block: int = 512) -> DataFrame:
@@ -185,8 +212,13 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, m: int =
     full = sketch.where("doc_id is not null and n_shingles > 0")
     classes = full.groupBy("key_a", "key_b").agg(F.min("doc_id").alias("rep"), F.min_by("bands", "doc_id").alias("bands"))
     classes = cut(classes)
-    entries = cut(classes.select(F.explode("bands").alias("band"), F.col("rep").alias("doc_id")))
+    entries = classes.select(F.posexplode("bands").alias("no", "band"), F.col("rep").alias("doc_id"))
     least = entries.groupBy("band").agg(F.min("doc_id").alias("pivot"), F.max("doc_id").alias("last")).where("pivot < last").select("band", "pivot")
+    least = cut(least)
+    word = F.shiftrightunsigned("band", 48)
+    shared = least.groupBy(word.alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(band & 63 as int))")).alias("b"))
+    hit = F.expr("shiftrightunsigned(b, cast(band & 63 as int)) & 1") == 1
+    entries = entries.withColumn("w", word).join(F.broadcast(shared), "w").where(hit).drop("w", "b")  # at most 65,536 rows: keeps the entries that are alone from the join
     entries = cut(entries.join(least, "band"))
     star = cut(entries.where("doc_id <> pivot").select(F.col("pivot").alias("u"), F.col("doc_id").alias("v")).distinct())
     sets = cut(_sets_of(docs, star.select(F.col("u").alias("doc_id")).union(star.select(F.col("v").alias("doc_id"))).distinct(), k))
@@ -194,9 +226,9 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, m: int =
     pairs = pairs.join(sets.select(F.col("doc_id").alias("u"), F.col("shingles").alias("a")), "u").select("u", "v", "a", "b")
     links = cut(pairs.mapInArrow(_linked(percent), "u long, v long"))
     found = connected(links)
-    rest = cut(_residual(docs, entries.select("band", "doc_id"), found, k, percent, block))
+    found = _residual(docs, entries, found, k, percent, block)
     twice = full.join(classes.select("key_a", "key_b", "rep"), ["key_a", "key_b"]).where("doc_id <> rep").select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
-    found = connected(found.select(F.col("node").alias("u"), F.col("component").alias("v")).union(rest).union(twice))
+    found = connected(found.select(F.col("node").alias("u"), F.col("component").alias("v")).union(twice))
     out = sketch.join(found, sketch["doc_id"] == found["node"], "left")
     component = F.coalesce("component", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), (component.isNull() | component.eqNullSafe(F.col("doc_id"))).alias("kept"))
