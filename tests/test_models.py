@@ -233,4 +233,4 @@ def test_plans(spark, sf):
     text = plan_text(queries.QUERIES["urn_posterior"](spark, sf))
     assert not {"CartesianProduct", "ArrowEvalPython", "BatchEvalPython", "FlatMapGroupsInPandas"} & set(re.findall(r"\w+", text))
     assert "ReadSchema: struct<o_orderkey:bigint,o_custkey:bigint>" in text
-    assert plan_text(object_features(spark.createDataFrame([("r", "a", "b")], "rel string, arg1 string, arg2 string"))).count("Exchange") == 1
+    assert plan_text(object_features(spark.createDataFrame([("r", "a", "b")], "rel string, arg1 string, arg2 string"))).count("Exchange") == 2  # once in the tree, once in the details
