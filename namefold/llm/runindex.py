@@ -6,21 +6,19 @@ import numpy as np
 
 
 def suffix_order(symbols: np.ndarray, longest: int) -> np.ndarray:
-    """Order of all suffixes by their first ``longest`` symbols or more (non-negative integers); ties by place.
+    """Order of all suffixes by their first ``longest`` symbols or more (non-negative integers); ties in any order.
 
     Ranks double their reach each round. Past the end counts as smaller than any symbol.
     """
     n = len(symbols)
     bits = max(1, int(symbols.max(initial=0) + 1).bit_length())
-    reach = 1
-    while bits * reach * 2 <= 62:
-        reach *= 2
+    reach = max(1, 62 // bits)
     key = np.zeros(n, np.int64)
     for j in range(reach):
         key <<= bits
         if j < n:
             key[: n - j] += symbols[j:] + 1
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     while True:
         sorted_key = key[order]
         new = np.concatenate([[False], sorted_key[1:] != sorted_key[:-1]])
@@ -31,7 +29,7 @@ def suffix_order(symbols: np.ndarray, longest: int) -> np.ndarray:
         key = rank * (n + 1)
         if reach < n:
             key[: n - reach] += rank[reach:] + 1
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         reach *= 2
 
 
