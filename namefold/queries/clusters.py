@@ -111,7 +111,7 @@ def _chi(spark, sf_dir):
 def _tokens_fold(spark, sf_dir, model):
     """Runs on natural text (W3), relations and objects by string evidence first."""
     a = W.tokens(spark, sf_dir)
-    labels, _ = fold(a, model=model, threshold=4.0, min_count=25, max_rounds=2, mode="bayes_factor")
+    labels, _ = fold(a, model=model, threshold=1.7, min_count=25, max_rounds=2, mode="bayes_factor")
     gold = W.token_gold(dedup_assertions(a))
     return metrics(labels, gold).select("kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
 
