@@ -118,9 +118,11 @@ def _rollup(s, d):
 
 
 def _bucketed(s, d):
+    import uuid
+
     from namefold.sources.formats import write_bucketed
 
-    return write_bucketed(_names(s, d), "name", 8, "namefold_names")
+    return write_bucketed(_names(s, d), "name", 8, f"names_{uuid.uuid4().hex}")
 
 
 def _python_source(s, d):
