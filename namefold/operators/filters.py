@@ -135,4 +135,4 @@ def cluster_coordination_filter(corpus: DataFrame, threshold: float, conj: str =
 def veto_overlap(one: DataFrame, two: DataFrame) -> DataFrame:
     """One row: how many pairs (a, b) each filter vetoes and how many both do."""
     a, b = one.select("a", "b").distinct().withColumn("in_one", F.lit(1)), two.select("a", "b").distinct().withColumn("in_two", F.lit(1))
-    return a.join(b, ["a", "b"], "full").agg(F.count("in_one").alias("first"), F.count("in_two").alias("second"), F.sum(F.when(F.col("in_one").isNotNull() & F.col("in_two").isNotNull(), 1).otherwise(0)).alias("both"))
+    return a.join(b, ["a", "b"], "full").agg(F.count("in_one").alias("first"), F.count("in_two").alias("second"), F.coalesce(F.sum(F.when(F.col("in_one").isNotNull() & F.col("in_two").isNotNull(), 1).otherwise(0)), F.lit(0)).alias("both"))

@@ -37,10 +37,6 @@ def _strong(spark, sf_dir) -> DataFrame:
     return collapsed_object_pairs(spark, sf_dir).where("k >= 3")
 
 
-def _customers(spark, sf_dir) -> DataFrame:
-    return W.customer_gold(spark, sf_dir).where("kind = 'object'").select("name")
-
-
 def _suppliers(spark, sf_dir) -> DataFrame:
     return W.table(spark, sf_dir, "supplier").select(F.col("s_name").alias("name"))
 
@@ -57,7 +53,8 @@ def urn_pairs(spark, sf_dir) -> DataFrame:
 
 
 def _near_names(spark, sf_dir) -> DataFrame:
-    return token_overlap(_customers(spark, sf_dir)).select("a", "b")
+    """Pairs that share three features or more: what a filter would be asked about."""
+    return _strong(spark, sf_dir).select("a", "b")
 
 
 def _object_strings(spark, sf_dir) -> DataFrame:
@@ -178,7 +175,6 @@ SELECT pr.*, s.post AS p_urn FROM pr JOIN s ON s.k = pr.k AND s.p = least(n_a, n
 
 STRONG = f"SELECT * FROM ({PAIRS}) WHERE k >= 3"
 SCORED = f"SELECT *, 1 / (50.0 * least(n_a, n_b)) AS prior FROM ({urn_sql(STRONG)})"
-_CUSTOMERS = f"SELECT name FROM ({GOLD}) WHERE kind = 'object'"
 _OBJECTS = f"SELECT a, b FROM ({STRONG})"
 _SUPPLIERS = "SELECT l.s_name AS a, r.s_name AS b FROM supplier l JOIN supplier r ON l.s_name < r.s_name"
 _LEV = "CASE WHEN greatest(length({x}), length({y})) = 0 THEN 1 ELSE 1 - levenshtein({x}, {y}) / greatest(length({x}), length({y})) END"
@@ -212,7 +208,7 @@ r AS (SELECT token FROM e GROUP BY token HAVING count(*) BETWEEN 2 AND 50), low
 SELECT a, b, len(list_intersect(x.t, y.t)) / len(list_distinct(list_concat(x.t, y.t))) AS overlap FROM p JOIN s x ON x.name = a JOIN s y ON y.name = b)"""
 
 
-_NEAR = f"SELECT a, b FROM ({_near_sql(_CUSTOMERS)})"
+_NEAR = f"SELECT a, b FROM ({STRONG})"
 _ALL_OBJECTS = f"SELECT name FROM ({GOLD}) WHERE kind = 'object'"
 _VALUES = f"SELECT DISTINCT arg1 AS name, rel, 1 AS side, arg2 AS value FROM ({W.SQL['geography']}) WHERE rel = 'is located in'"
 
