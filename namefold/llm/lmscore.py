@@ -29,7 +29,7 @@ def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
     return codes, np.bincount(inverse, np.concatenate([n for _, n in parts]), len(codes)).astype(np.int64)
 
 
-def _gram_counter(depth: int, buckets: int, most: int = 3_000_000):
+def _gram_counter(depth: int, buckets: int, most: int = 1_200_000):
     def flush(held: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
         codes, counts = _merge(held)
         bucket = (mix64(codes >> np.uint64(8)) % np.uint64(buckets)).astype(np.int64)
@@ -42,7 +42,7 @@ def _gram_counter(depth: int, buckets: int, most: int = 3_000_000):
         held: list[tuple[np.ndarray, np.ndarray]] = []
         for batch in batches:
             data, at = buffers(batch.column(0))
-            for lo, hi in slices(at, 4 << 20):
+            for lo, hi in slices(at):
                 codes, _ = gram_codes(LOWER[data[at[lo] : at[hi]]], at[lo : hi + 1] - at[lo], depth)
                 codes.sort()
                 first = np.flatnonzero(np.concatenate([[True], codes[1:] != codes[:-1]]))
@@ -186,7 +186,7 @@ def _scorer(sent, depth: int):
     return run
 
 
-def score_texts(docs: DataFrame, *, depth: int = 5, max_grams: int = 500_000, chunk_bytes: int = 16 << 20, folds: int = 7, fold: int = 2) -> DataFrame:
+def score_texts(docs: DataFrame, *, depth: int = 5, max_grams: int = 500_000, chunk_bytes: int = 8 << 20, folds: int = 7, fold: int = 2) -> DataFrame:
     """Per document doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     Texts are A-Z lower-cased. Tokens are words ``[^\\x20\\x09-\\x0D]+`` and one end; the base sums the log10 of their
