@@ -1,9 +1,10 @@
-"""Line dedup by alignment: later documents lose the blocks of lines that align with a document that had them first.
+"""Line dedup by alignment: later documents lose the blocks of lines that align with any earlier document.
 
-Every repeated line leads from the documents that hold it to the first of them, so each occurrence belongs to one pair
-of documents, however common the line is, and the pairs stay linear in the text. The lines that a pair shares are
-aligned as patience diff does: lines that both sides hold once, the rarer ones that matter, give the longest common
-increasing run, and the gaps are aligned again. Aligned runs of neighbouring lines with enough words are deleted.
+A block is a run of neighbouring lines with enough words that two documents hold alike. Every such run is covered by its
+shortest windows of enough words, those that start and those that end at each of its lines, and a document has the run
+only if it has the windows. So each window leads from all documents that hold it to the first of them, and what the
+windows of a document cover is the union of its aligned blocks with all earlier documents: no pair has to be proposed,
+no line is too common, and the work stays linear in the text. ``patience`` and ``common_blocks`` align one given pair.
 """
 
 from __future__ import annotations
@@ -12,6 +13,7 @@ from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
@@ -115,56 +117,69 @@ def common_blocks(later: list[tuple[int, int, int]], earlier: list[tuple[int, in
     return out
 
 
-def _occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(key, doc_id, row, places, words): places count the lines that aren't blank."""
-    for batch in batches:
-        out: tuple[list, ...] = ([], [], [], [], [])
-        for doc, row, text in zip(*(batch.column(i) for i in range(3)), strict=True):
-            held: dict[int, tuple[list[int], int]] = {}
-            place = 0
-            for line in text_lines(text.as_py()):
-                if n := len(line.encode().split()):
-                    held.setdefault(line_key(line), ([], n))[0].append(place)
-                    place += 1
-            for key, (places, n) in held.items():
-                for col, v in zip(out, (key, doc.as_py(), row.as_py(), places, n), strict=True):
-                    col.append(v)
-        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.int32()), strict=True)], names=["key", "doc_id", "row", "places", "words"])
-
-
-def _aligner(min_words: int):
-    def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def windows(keys: list[int], words: list[int], min_words: int) -> dict[int, tuple[list[int], int]]:
+    """Places and number of lines by hash of the shortest windows of ``min_words`` words that start or end at a line.
+
+    Lines of fewer words in all make one window, which equals only windows of whole documents.
+    """
+    if sum(words) < min_words:
+        return {xxhash.xxh3_64_intdigest(b"whole" + np.array(keys, np.int64).tobytes()) - (1 << 63): ([0], len(keys))} if keys else {}
+    spans, low, held = set(), 0, 0
+    for high, n in enumerate(words):
+        held += n
+        while held >= min_words:  # the first ends that suffice for the starts, then the last start that suffices for the end
+            spans.add((low, high))
+            held, low = held - words[low], low + 1
+        if low:
+            back, total = low, held
+            while total < min_words:
+                back -= 1
+                total += words[back]
+            spans.add((back, high))
+    data = np.array(keys, np.int64).tobytes()
+    out: dict[int, tuple[list[int], int]] = {}
+    for low, high in sorted(spans):
+        key = keys[low] if low == high else xxhash.xxh3_64_intdigest(data[8 * low : 8 * high + 8]) - (1 << 63)
+        out.setdefault(key, ([], high + 1 - low))[0].append(low)
+    return out
+
+
+def _occurrences(min_words: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """(key, doc_id, row, places, lines): the windows of each document; places count the lines that aren't blank."""
         for batch in batches:
-            drop = []
-            for shared in batch.column(2):
-                later, earlier = [], []
-                for x in shared.as_py():
-                    later += [(p, x["key"], x["words"]) for p in x["places"]]
-                    earlier += [(p, x["key"]) for p in x["first_places"]]
-                drop.append(common_blocks(later, earlier, min_words))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(drop, pa.list_(pa.int32()))], names=["doc_id", "row", "places"])
+            out: tuple[list, ...] = ([], [], [], [], [])
+            for doc, row, text in zip(*(batch.column(i) for i in range(3)), strict=True):
+                keys, words = [], []
+                for line in text_lines(text.as_py()):
+                    if n := len(line.encode().split()):
+                        keys.append(line_key(line))
+                        words.append(n)
+                for key, (places, n) in windows(keys, words, min_words).items():
+                    for col, v in zip(out, (key, doc.as_py(), row.as_py(), places, n), strict=True):
+                        col.append(v)
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.int32()), strict=True)], names=["key", "doc_id", "row", "places", "lines"])
 
-    return align
+    return run
 
 
 def deletions(docs: DataFrame, min_words: int = 10) -> DataFrame:
     """(doc_id, row, places): the places, among lines that aren't blank, that each later document loses."""
     keyed = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("row"), "text")
-    lines = keyed.mapInArrow(_occurrences, "key long, doc_id long, row long, places array<int>, words int")
-    first = lines.groupBy("key").agg(F.min(F.struct("doc_id", "row", "places")).alias("first"), F.max(F.struct("doc_id", "row")).alias("last"))
-    first = first.where("struct(first.doc_id, first.row) < last").select("key", "first")
-    pairs = lines.join(first, "key").where("struct(doc_id, row) > struct(first.doc_id, first.row)")
-    shared = F.collect_set(F.struct("key", "words", "places", F.col("first.places").alias("first_places")))
-    pairs = pairs.groupBy("doc_id", "row", F.col("first.doc_id").alias("_a"), F.col("first.row").alias("_b")).agg(shared.alias("shared"))
-    gone = pairs.select("doc_id", "row", "shared").mapInArrow(_aligner(min_words), "doc_id long, row long, places array<int>")
-    return gone.where("size(places) > 0").groupBy("doc_id", "row").agg(F.array_distinct(F.flatten(F.collect_list("places"))).alias("places"))
+    held = keyed.mapInArrow(_occurrences(min_words), "key long, doc_id long, row long, places array<int>, lines int")
+    first = held.groupBy("key").agg(F.min(F.struct("doc_id", "row")).alias("first"), F.max(F.struct("doc_id", "row")).alias("last"))
+    first = first.where("first < last").select("key", "first")
+    gone = held.join(first, "key").where("struct(doc_id, row) > first")
+    covered = F.flatten(F.transform("places", lambda p: F.sequence(p, p + F.col("lines") - 1)))
+    return gone.groupBy("doc_id", "row").agg(F.array_distinct(F.flatten(F.collect_list(covered))).alias("places"))
 
 
 def dedup_lines(docs: DataFrame, min_words: int = 10) -> DataFrame:
     """``docs`` with their lines deduplicated in ``text``, and _n_lines, _n_removed (long) beside.
 
-    A block is a run of neighbouring lines (blank ones aside) shared with the document that had each of them first, by
-    doc_id; it goes if it has ``min_words`` words or more. Lines are compared without blanks at their ends. Kept lines
+    A block is a run of neighbouring lines (blank ones aside) that any document with a lesser doc_id holds as well; it
+    goes if it has ``min_words`` words or more, and so do all lines of a shorter document that an earlier one equals line
+    by line. Lines are compared without blanks at their ends. The first holder of a line always keeps it. Kept lines
     stay byte for byte. Texts that are null or empty and rows without doc_id stay as they are, with null counted as no
     lines; rows that repeat an id with another text are ordered by a hash of the text, and exact repeats of a row count
     as one document. Other columns pass through, whatever their names.

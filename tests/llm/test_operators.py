@@ -262,6 +262,35 @@ def test_line_dedup(docs, empty):
     assert linealign.dedup_lines(empty).count() == 0
 
 
+def test_line_dedup_takes_every_block_of_any_earlier_document(spark):
+    """Against all runs of all pairs; copies of documents whose lines have several first holders go as a whole."""
+    rng = random.Random(9)
+    pool = [" ".join(f"w{rng.randrange(99)}" for _ in range(rng.choice((1, 2, 3, 4, 6, 11)))) for _ in range(40)]
+    made = [[rng.choice(pool) for _ in range(rng.randint(1, 9))] for _ in range(40)]
+    made += [list(made[i]) for i in range(40)]  # exact copies
+    made += [made[i][2:] + made[i + 1][:4] + [f"new {i}"] for i in range(0, 30, 3)]
+    made += [["short one"], ["short one"]]
+    held = [[(p, linealign.line_key(x), len(x.split())) for p, x in enumerate(m)] for m in made]
+    expected = []
+    for i, later in enumerate(made):
+        gone = set()
+        for earlier in made[:i]:
+            for a in range(len(later)):
+                for b in range(len(earlier)):
+                    n = 0
+                    while a + n < len(later) and b + n < len(earlier) and later[a + n] == earlier[b + n]:
+                        n += 1
+                    if sum(len(x.split()) for x in later[a : a + n]) >= 10 or later == earlier:
+                        gone |= set(range(a, a + n))
+        expected.append([x for p, x in enumerate(later) if p not in gone])
+        aligned = {p for j in range(i) for p in linealign.common_blocks(held[i], [x[:2] for x in held[j]], 10)}
+        assert aligned <= gone
+    df = spark.createDataFrame([(i, "\n".join(m)) for i, m in enumerate(made)], "doc_id long, text string").repartition(3)
+    got = {r["doc_id"]: r["text"] for r in linealign.dedup_lines(df).collect()}
+    assert [got[i] for i in range(len(made))] == ["\n".join(x) for x in expected]
+    assert all(got[i] == "" for i in [*range(40, 80), 91])
+
+
 def test_neighbours(spark):
     rng = np.random.default_rng(3)
     v = rng.normal(size=(400, 16))
