@@ -106,20 +106,21 @@ class ItemIndex:
 
 
 def _scan(docs: DataFrame, items: list[tuple[int | None, str]], rate: float) -> DataFrame:
+    """Rows of SCHEMA and _row, the hash of the document's text."""
     sent = docs.sparkSession.sparkContext.broadcast((items, rate))
-    schema = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("distance", pa.int32()), ("allowed", pa.int32()), ("item_chars", pa.int32()), ("start", pa.int64()), ("end", pa.int64())])
+    schema = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("distance", pa.int32()), ("allowed", pa.int32()), ("item_chars", pa.int32()), ("start", pa.int64()), ("end", pa.int64()), ("_row", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index = ItemIndex(*sent.value)
         for batch in batches:
             rows = []
-            for doc, text in zip(batch.column(0), batch.column(1), strict=True):
+            for doc, text, row in zip(*batch.columns, strict=True):
                 for k, distance, start, end in index.search(normal(text.as_py())):
                     item, body, allowed = index.items[k]
-                    rows.append((doc.as_py(), item, distance, allowed, len(body), start, end))
-            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True) if rows else [[]] * 7, schema, strict=True)], schema=schema)
+                    rows.append((doc.as_py(), item, distance, allowed, len(body), start, end, row.as_py()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True) if rows else [[]] * 8, schema, strict=True)], schema=schema)
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, SCHEMA)
+    return docs.select(F.col("doc_id").cast("long"), "text", F.xxhash64("text")).mapInArrow(run, f"{SCHEMA}, _row long")
 
 
 def find_leaks(docs: DataFrame, items: DataFrame, *, rate: float = 0.06, min_chars: int = 30, block_bytes: int = 8 << 20) -> DataFrame:
@@ -130,11 +131,15 @@ def find_leaks(docs: DataFrame, items: DataFrame, *, rate: float = 0.06, min_cha
     counts. Rows that repeat an id are searched each; extra columns are ignored. Items go to the executors in blocks of
     about ``block_bytes``, one scan a block, so what is broadcast is bounded whatever their number.
     """
+    return _find(docs, items, rate, min_chars, block_bytes).drop("_row")
+
+
+def _find(docs: DataFrame, items: DataFrame, rate: float = 0.06, min_chars: int = 30, block_bytes: int = 8 << 20) -> DataFrame:
     spark = docs.sparkSession
     items = items.select(F.col("item_id").cast("long"), "text").where(F.length("text") >= min_chars)
     n, size = items.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()
     blocks = size // block_bytes + 1
-    found = spark.createDataFrame([], SCHEMA)
+    found = spark.createDataFrame([], f"{SCHEMA}, _row long")
     for b in range(blocks if n else 0):
         block = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == b).collect()
         held = sorted(((r["item_id"], normal(r["text"])) for r in block), key=lambda x: (x[0] is None, x[0] or 0, x[1]))
@@ -143,9 +148,10 @@ def find_leaks(docs: DataFrame, items: DataFrame, *, rate: float = 0.06, min_cha
 
 
 def decontaminate(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
-    """The documents (all columns) that hold no item; rows without doc_id that hold one go together with all such rows."""
-    leaks = find_leaks(docs, items, **options).select(F.col("doc_id").alias("_leak")).distinct()
-    return docs.join(leaks, docs["doc_id"].cast("long").eqNullSafe(leaks["_leak"]), "left_anti")
+    """The documents (all columns) that hold no item. Each row is judged by its own text, also where ids are null or repeat."""
+    leaks = _find(docs, items, **options).select(F.col("doc_id").alias("_leak"), "_row").distinct()
+    same = docs["doc_id"].cast("long").eqNullSafe(leaks["_leak"]) & (F.xxhash64(docs["text"]) == leaks["_row"])
+    return docs.join(leaks, same, "left_anti")
 
 
 def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

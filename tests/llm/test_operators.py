@@ -247,6 +247,14 @@ def test_leaks(spark, docs, empty):
     assert find_leaks(empty, bench).count() == 0 and find_leaks(docs, bench.limit(0)).count() == 0
 
 
+def test_decontamination_keeps_clean_rows_beside_leaking_ones(spark):
+    item = "a benchmark passage that some of the rows below hold as it is"
+    rows = [(None, f"head {item} tail"), (None, "clean without id"), (None, None), (5, item), (5, "clean namesake"), (6, "clean")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(2)
+    kept = decontaminate(docs, spark.createDataFrame([(1, item)], "item_id long, text string"))
+    assert {tuple(r) for r in kept.collect()} == {rows[1], rows[2], rows[4], rows[5]}
+
+
 def test_line_dedup(docs, empty):
     got = {r["doc_id"]: r for r in linealign.dedup_lines(docs).collect() if r["doc_id"] is not None}
     text = {i: t for i, t, *_ in _rows()}
