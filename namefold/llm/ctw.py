@@ -66,6 +66,22 @@ def _node_keys(codes: np.ndarray, prefix: np.ndarray, d: int) -> np.ndarray:
     return (((codes >> np.uint64(8)) & np.uint64((1 << 8 * d) - 1)) << np.uint64(8))[:, None] | prefix
 
 
+def _nodes(codes: np.ndarray, counts: np.ndarray, d: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Keys of all nodes in order, and how often each decided for one and for zero; one decision of the byte at a time."""
+    parts = []
+    order = np.argsort(codes, kind="stable")
+    codes, counts = codes[order], counts[order].astype(float)
+    context = ((codes >> np.uint64(8)) & np.uint64((1 << 8 * d) - 1)) << np.uint64(8)
+    for j in range(8):
+        keys = context | np.uint64(1 << j) | ((codes & np.uint64(255)) >> np.uint64(8 - j))
+        first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))  # codes in order have keys in order
+        one = (codes >> np.uint64(7 - j)) & np.uint64(1)
+        parts.append((keys[first], np.add.reduceat(counts * one, first), np.add.reduceat(counts * (1 - one.astype(float)), first)))
+    names, n1, n0 = (np.concatenate(x) for x in zip(*parts, strict=True))
+    order = np.argsort(names)
+    return names[order], n1[order], n0[order]
+
+
 class ContextTree:
     """Mixing weights and estimates of all nodes, by depth."""
 
@@ -89,12 +105,7 @@ class ContextTree:
         self.weight: list[np.ndarray] = []
         own = []
         for d, (codes, counts) in enumerate(levels):
-            prefix, one = _bits(codes)
-            keys = _node_keys(codes, prefix, d)
-            names, inverse = np.unique(keys, return_inverse=True)
-            inverse, times = inverse.reshape(one.shape), np.broadcast_to(counts[:, None], one.shape)
-            n1 = np.bincount(inverse[one], times[one], len(names))
-            n0 = np.bincount(inverse[~one], times[~one], len(names))
+            names, n1, n0 = _nodes(codes, counts, d)
             self.keys.append(names)
             self.p1.append((n1 + 0.5) / (n0 + n1 + 1.0))
             own.append((log_kt(n0, n1), n0 + n1))

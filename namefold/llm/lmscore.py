@@ -1,8 +1,8 @@
 """Scores of whole texts: a context-tree model of their bytes, beside a unigram base over their words.
 
 Both learn from the training fold of all documents. Byte grams are counted in the parts, merged by context, and the
-tree is built from at most ``max_grams`` of each length (rarer contexts are left to their shorter ones), so what is sent
-to every executor is bounded. Word counts are not: the corpus is dealt into chunks, each chunk asks for the counts of its
+tree is built from at most ``max_grams`` of each length (rarer contexts are left to their shorter ones). Unless it is
+given, that bound grows with the bytes of the corpus, and so does what is sent to every executor. Of word counts nothing is left out: the corpus is dealt into chunks, each chunk asks for the counts of its
 distinct words, and gets them back beside its texts.
 """
 
@@ -24,6 +24,15 @@ from namefold.llm.shared import cut
 from namefold.llm.textbytes import LOWER, buffers, from_planes, mix64, planes, slices, word_hashes, word_spans
 
 
+#: Grams of each length that the tree holds at least, and bytes of text that make room for one more beyond those.
+LEAST_GRAMS, BYTES_A_GRAM = 1_000_000, 800
+
+
+def most_grams(size: int) -> int:
+    """Grams of each length to keep of a corpus of so many bytes: in proportion to it."""
+    return max(LEAST_GRAMS, size // BYTES_A_GRAM)
+
+
 def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
     codes, inverse = np.unique(np.concatenate([c for c, _ in parts]), return_inverse=True)
     return codes, np.bincount(inverse, np.concatenate([n for _, n in parts]), len(codes)).astype(np.int64)
@@ -186,25 +195,26 @@ def _scorer(sent, depth: int):
     return run
 
 
-def score_texts(docs: DataFrame, *, depth: int = 5, max_grams: int = 500_000, chunk_bytes: int = 8 << 20, folds: int = 7, fold: int = 2) -> DataFrame:
+def score_texts(docs: DataFrame, *, depth: int = 5, max_grams: int | None = None, chunk_bytes: int = 8 << 20, folds: int = 7, fold: int = 2) -> DataFrame:
     """Per document doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     Texts are A-Z lower-cased. Tokens are words ``[^\\x20\\x09-\\x0D]+`` and one end; the base sums the log10 of their
     add-one unigram probabilities. ``score`` is the model's log10 probability of all bytes and the end. Learning leaves
     out the held-out fold and rows without id, which count as held out. Null text is empty: one token, its end. Rows
-    that repeat an id are scored each; extra columns are ignored. With nothing to learn from, bytes are even odds.
+    that repeat an id are scored each; extra columns are ignored. With nothing to learn from, bytes are even odds. Without
+    ``max_grams`` the tree grows with the texts (``most_grams``).
     """
     spark = docs.sparkSession
     held = F.coalesce(held_out("doc_id", folds, fold), F.lit(True))
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), held.alias("held_out"))
     size = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     buckets = int(min(4096, max(16, size >> 26)))
-    tree = fit_tree(docs.where("not held_out"), depth, max_grams, buckets)
+    tree = fit_tree(docs.where("not held_out"), depth, most_grams(size) if max_grams is None else max_grams, buckets)
     packed, known = None, np.zeros(0, np.float32)
     if tree is not None:
         depth = tree.depth
         packed, grams = tree.pack(), tree.grams()
-        known = np.concatenate([tree.score_codes(grams[i : i + 50_000]) for i in range(0, len(grams), 50_000)]).astype(np.float32)
+        known = np.concatenate([tree.score_codes(grams[i : i + 10_000]) for i in range(0, len(grams), 10_000)]).astype(np.float32)
     del tree
     sent = spark.sparkContext.broadcast((packed, zlib.compress(known.tobytes(), 1)))
     chunks = int(size // chunk_bytes + 1)

@@ -247,6 +247,28 @@ def test_leaks(spark, docs, empty):
     assert find_leaks(empty, bench).count() == 0 and find_leaks(docs, bench.limit(0)).count() == 0
 
 
+def test_language_model_grows_with_the_corpus(docs, monkeypatch):
+    """Once the bound binds, five times the bytes make room for five times the grams."""
+    monkeypatch.setattr(lmscore, "LEAST_GRAMS", 100)
+    monkeypatch.setattr(lmscore, "BYTES_A_GRAM", 50)
+    held, fit = [], lmscore.fit_tree
+
+    def record(texts, depth, max_grams, buckets):
+        tree = fit(texts, depth, max_grams, buckets)
+        held.append((max_grams, sum(map(len, tree.keys))))
+        return tree
+
+    monkeypatch.setattr(lmscore, "fit_tree", record)
+    many = docs
+    for _ in range(4):
+        many = many.unionByName(docs)
+    for df in (docs, many):
+        assert lmscore.score_texts(df).count() == df.count()
+    (few_most, few), (most, more) = held
+    assert 4.9 * few_most < most < 5.1 * few_most and more > few
+    assert lmscore.most_grams(60 << 30) > 50 * 1_000_000
+
+
 def test_decontamination_keeps_clean_rows_beside_leaking_ones(spark):
     item = "a benchmark passage that some of the rows below hold as it is"
     rows = [(None, f"head {item} tail"), (None, "clean without id"), (None, None), (5, item), (5, "clean namesake"), (6, "clean")]
