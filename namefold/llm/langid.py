@@ -22,6 +22,7 @@ from namefold.llm.shared import cut
 LETTERS = re.compile(r"[^\W\d_]+")
 UNDETERMINED = "und"
 _FLUSH = 40_000
+_SCALE = 1 << 30
 
 
 def grams(word: str, n: int) -> list[str]:
@@ -59,7 +60,7 @@ def _counter(max_order: int):
 
 
 class LanguageModel:
-    """Log frequencies by language of at most ``max_items`` words and as many n-grams of each order; plain data, sent to executors."""
+    """Log frequencies by language of words and of n-grams of each order; plain data, sent to executors."""
 
     def __init__(self, langs: list[str], tables: list[dict[str, int]], values: list[np.ndarray]):
         self.langs, self.tables, self.values = langs, tables, values
@@ -101,30 +102,59 @@ class LanguageModel:
         return self.langs[best], float(1.0 / np.exp(total - total[best]).sum())
 
 
-def fit(labelled: DataFrame, *, max_order: int = 4, max_items: int = 60_000, sample_docs: int = 40_000, smooth: float = 0.5) -> LanguageModel:
+def shares(counts: dict[str, int], room: int) -> dict[str, int]:
+    """How many of each to take, ``room`` in all: equal shares, and what small ones leave goes to the others."""
+    out = {}
+    for i, (k, n) in enumerate(sorted(counts.items(), key=lambda x: x[1])):
+        out[k] = min(n, -(-room // (len(counts) - i)))
+        room -= out[k]
+    return out
+
+
+def fit(labelled: DataFrame, *, max_order: int = 4, max_items: int = 150_000, sample_docs: int = 40_000, smooth: float = 0.5) -> LanguageModel:
     """Fit on (doc_id, text, lang), rows without text or lang aside.
 
     ``sample_docs`` bounds the labelled documents that are read: beyond it a hash of the row picks that many (in
-    expectation). Of each kind of item the ``max_items`` most frequent are kept, so the model's size is bounded.
+    expectation), an equal share of each language or all that it has. Of each kind of item each language keeps its
+    ``max_items`` most frequent (of equal counts a hash picks, in expectation), so the model's size is bounded by language
+    and a common one takes no room from a rare one.
     """
+    spark = labelled.sparkSession
     labelled = labelled.where(F.col("text").isNotNull() & F.col("lang").isNotNull())
-    n = labelled.select("lang").count()
-    if n > sample_docs:
-        labelled = labelled.where(F.pmod(F.xxhash64(F.lit("fit"), "doc_id", "lang"), F.lit(1 << 30)) < int(sample_docs / n * (1 << 30)))
+    docs = {r["lang"]: r["count"] for r in labelled.groupBy("lang").count().collect()}
+    if sum(docs.values()) > sample_docs:
+        take = [(lang, _SCALE * k // docs[lang]) for lang, k in shares(docs, sample_docs).items()]
+        taken = F.broadcast(spark.createDataFrame(take, "lang string, _taken long"))
+        labelled = labelled.join(taken, "lang").where(F.pmod(F.xxhash64(F.lit("fit"), "doc_id", "lang"), F.lit(_SCALE)) < F.col("_taken"))
     counts = labelled.select("text", "lang").mapInArrow(_counter(max_order), "lang string, order int, item string, n long")
-    by = counts.groupBy("order", "item", "lang").agg(F.sum("n").alias("n"))
-    by = by.groupBy("order", "item").agg(F.sum("n").alias("total"), F.collect_list(F.struct("lang", "n")).alias("by"))
-    by = cut(by.where("order > 0 or total > 1"))
-    size = {(r["order"], r["lang"]): r["n"] for r in by.select("order", F.explode("by").alias("x")).groupBy("order", "x.lang").agg(F.sum("x.n").alias("n")).collect()}
+    by = cut(counts.groupBy("order", "item", "lang").agg(F.sum("n").alias("n")))
+    sizes: dict[tuple[int, str], list[tuple[int, int]]] = defaultdict(list)
+    for r in by.groupBy("order", "lang", "n").count().collect():
+        sizes[r["order"], r["lang"]].append((r["n"], r["count"]))
+    size = {k: sum(n * items for n, items in found) for k, found in sizes.items()}
     langs = sorted({lang for _, lang in size}, key=lambda x: x.encode())
+    limits = []
+    for (order, lang), found in sizes.items():
+        room, least, parts = max_items, 0, 0
+        for n, items in sorted(found, reverse=True):
+            if items > room:
+                least, parts = n, _SCALE * room // items
+                break
+            room -= items
+        limits.append((order, lang, least, parts))
+    limits = F.broadcast(spark.createDataFrame(limits, "order int, lang string, least long, parts long"))
+    keep = (F.col("n") > F.col("least")) | ((F.col("n") == F.col("least")) & (F.pmod(F.xxhash64("item"), F.lit(_SCALE)) < F.col("parts")))
+    kept = by.join(limits, ["order", "lang"]).groupBy("order", "item").agg(F.max(keep).alias("keep"), F.collect_list(F.struct("lang", "n")).alias("by"))
+    kept = cut(kept.where("keep").select("order", "item", F.explode("by").alias("x")).select("order", "item", "x.lang", "x.n"))
     tables, values = [], []
     for k in range(max_order + 1):
-        rows = by.where(F.col("order") == k).orderBy(F.desc("total"), "item").limit(max_items).select("item", "by").toArrow().to_pydict()
-        tables.append({w: i for i, w in enumerate(rows["item"])})
-        n = np.zeros((len(rows["item"]), len(langs)))
-        for i, pairs in enumerate(rows["by"]):
-            for p in pairs:
-                n[i, langs.index(p["lang"])] = p["n"]
+        rows = kept.where(F.col("order") == k).select("item", "lang", "n").toArrow()
+        items, at = rows.column("item").to_pylist(), {}
+        rank = np.array([at.setdefault(w, len(at)) for w in items], np.int64)
+        tables.append(at)
+        n = np.zeros((len(at), len(langs)))
+        place = {lang: i for i, lang in enumerate(langs)}
+        n[rank, np.array([place[x] for x in rows.column("lang").to_pylist()], np.int64)] = rows.column("n").to_numpy()
         all_n = np.array([size.get((k, lang), 0) for lang in langs], float)
         values.append(np.log((n + smooth) / (all_n + smooth * (len(n) + 1))))
     return LanguageModel(langs, tables, values)

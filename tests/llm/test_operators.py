@@ -247,6 +247,21 @@ def test_leaks(spark, docs, empty):
     assert find_leaks(empty, bench).count() == 0 and find_leaks(docs, bench.limit(0)).count() == 0
 
 
+def test_rare_languages_keep_their_words(spark):
+    """A language with one document in 150 keeps what is sampled and what the tables hold of it, words seen once as well."""
+    rng = random.Random(2)
+    common, rare = (["".join(rng.choices(a, k=7)) for _ in range(600)] for a in ("abcdefgh", "mnopqrst"))
+    rows = [(i, " ".join(rng.choices(common, k=60)), "en") for i in range(600)]
+    rows += [(1000 + i, " ".join(rare[20 * i : 20 * i + 20]), "xx") for i in range(4)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(3)
+    model = langid.fit(df, sample_docs=100, max_items=150)
+    assert model.langs == ["en", "xx"]
+    assert set(rare[:80]) <= set(model.tables[0])
+    assert 60 < len(set(model.tables[0]) & set(common)) <= 240
+    assert len(langid.fit(df, sample_docs=10_000).tables[0]) == len(set(common)) + 80
+    assert langid.shares({"a": 3, "b": 100, "c": 50}, 63) == {"a": 3, "b": 30, "c": 30}
+
+
 def test_language_model_grows_with_the_corpus(docs, monkeypatch):
     """Once the bound binds, five times the bytes make room for five times the grams."""
     monkeypatch.setattr(lmscore, "LEAST_GRAMS", 100)
