@@ -55,7 +55,7 @@ def _objects_gold(spark, sf_dir):
 
 def run_model(spark, sf_dir, model: str, workload=W.alias_star, **options) -> tuple[DataFrame, object]:
     """A whole run of one model on a workload with its registered thresholds."""
-    return fold(workload(spark, sf_dir), model=model, threshold=THRESHOLDS[model], **({"min_count": 10, "max_rounds": 3, "mode": "bayes_factor"} | options))
+    return fold(workload(spark, sf_dir), model=model, threshold=THRESHOLDS[model], **({"min_count": 10, "mode": "bayes_factor"} | options))
 
 
 def _clusters(spark, sf_dir, model: str, **options) -> DataFrame:
@@ -81,7 +81,7 @@ def _filters(spark, sf_dir) -> DataFrame:
     ff, cf = cluster_function_filter(functions), cluster_coordination_filter(corpus, 1e-4, longest=7)
     out = None
     for name, veto in (("none", ()), ("function", (ff,)), ("coordination", (cf,)), ("both", (ff, cf))):
-        labels, _ = fold(W.geography(spark, sf_dir), model="joint", threshold=THRESHOLDS["joint"], mode="bayes_factor", min_count=25, filters=veto, max_rounds=2)
+        labels, _ = fold(W.geography(spark, sf_dir), model="joint", threshold=THRESHOLDS["joint"], mode="bayes_factor", min_count=25, filters=veto)
         m = metrics(labels, W.customer_gold(spark, sf_dir).where("kind = 'object'")).select(F.lit(name).alias("filters"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
         out = m if out is None else out.unionByName(m)
     return out
@@ -111,7 +111,7 @@ def _chi(spark, sf_dir):
 def _tokens_fold(spark, sf_dir, model):
     """Runs on natural text (W3), relations and objects by string evidence first."""
     a = W.tokens(spark, sf_dir)
-    labels, _ = fold(a, model=model, threshold=1.7, min_count=25, max_rounds=2, mode="bayes_factor")
+    labels, _ = fold(a, model=model, threshold=1.7, min_count=25, mode="bayes_factor")
     gold = W.token_gold(dedup_assertions(a))
     return metrics(labels, gold).select("kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
 
@@ -120,7 +120,7 @@ def _relation_fold(spark, sf_dir):
     """W1r: relations of many groups, by each model."""
     out = None
     for model, bar in (("string", 2.5), ("urn", 3.0), ("joint", 6.0), ("cosine", 0.05)):
-        labels, stats = fold(W.alias_star_relations(spark, sf_dir), model=model, threshold={"relation": bar}, min_count=25, kinds=("relation",), max_rounds=2, mode="bayes_factor")
+        labels, stats = fold(W.alias_star_relations(spark, sf_dir), model=model, threshold={"relation": bar}, min_count=25, kinds=("relation",), mode="bayes_factor")
         m = metrics(labels, W.relation_gold(spark, sf_dir)).select(F.lit(model).alias("model"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
         out = m if out is None else out.unionByName(m)
     return out
@@ -153,7 +153,7 @@ QUERIES = {
     "fold_objects_only": lambda s, d: _clusters(s, d, "urn", kinds=("object",)),
     "fold_tokens_string": lambda s, d: _tokens_fold(s, d, "string"),
     "relation_models": _relation_fold,
-    "table_models": lambda s, d: _report(s, d, {"cosine": {"model": "cosine", "mutual": False, "max_rounds": 2}, "urn": {"model": "urn", "mutual": False, "max_rounds": 2}, "string": {"model": "string", "mutual": False, "max_rounds": 2}, "joint, no mutual recursion": {"model": "joint", "mutual": False, "max_rounds": 2}, "joint": {"model": "joint"}}),
+    "table_models": lambda s, d: _report(s, d, {"cosine": {"model": "cosine", "mutual": False}, "urn": {"model": "urn", "mutual": False}, "string": {"model": "string", "mutual": False}, "joint, no mutual recursion": {"model": "joint", "mutual": False}, "joint": {"model": "joint"}}),
     "table_filters": _filters,
     "significance": _significance,
 }

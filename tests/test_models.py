@@ -234,3 +234,13 @@ def test_plans(spark, sf):
     assert not {"CartesianProduct", "ArrowEvalPython", "BatchEvalPython", "FlatMapGroupsInPandas"} & set(re.findall(r"\w+", text))
     assert "ReadSchema: struct<o_orderkey:bigint,o_custkey:bigint>" in text
     assert plan_text(object_features(spark.createDataFrame([("r", "a", "b")], "rel string, arg1 string, arg2 string"))).count("Exchange") == 2  # once in the tree, once in the details
+
+
+def test_registered_runs_end_only_when_no_pair_is_left(spark, sf):
+    """Sixteen names of one thing need more rounds of matching than three."""
+    from namefold.queries.clusters import run_model
+
+    rows = [("bought", f"name {i:02d}", f"thing {j}") for i in range(16) for j in range(12)]
+    labels, stats = run_model(spark, sf, "urn", workload=lambda s, d: s.createDataFrame(rows, "rel string, arg1 string, arg2 string"), kinds=("object",), mutual=False, min_count=12)
+    assert stats.merges[-1] == 0 and stats.rounds > 3
+    assert labels.where("name like 'name %'").select("cluster").distinct().count() == 1
