@@ -1,6 +1,6 @@
 """Web archives: a deterministic sharded WARC writer with deduplicating revisit records, and the reader that checks them.
 
-Records are range-sorted by page id into shards of about ``shard_bytes`` of payload; a task writes its shard as gzip
+Records are range-sorted by page id (and digest) into shards of about ``shard_bytes`` of payload; a task writes its shard as gzip
 members and starts a new file when ``roll_bytes`` compressed bytes are reached. Files are written under temporary names
 and moved to names that depend on shard and sequence only, so a task that runs twice leaves the same file; a manifest
 lists them with their checksums. The target folder is any URI that Spark and pyarrow both open.
@@ -12,11 +12,14 @@ import gzip
 import hashlib
 import io
 import uuid
+from bisect import bisect_right
 from collections.abc import Iterator
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from namefold.llm.shared import cut, drop_folder, fresh_folder
 
@@ -76,6 +79,7 @@ def _writer(folder: str, roll_bytes: int, level: int):
         store, base = fs.FileSystem.from_uri(folder)
         store.create_dir(f"{base}/_temporary", recursive=True)
         out, done, shard, part, n = None, [], None, 0, 0
+        mark, answer = None, None  # the last revisit mark: whose record it is, and what that refers to
 
         def close() -> None:
             nonlocal out
@@ -91,9 +95,13 @@ def _writer(folder: str, roll_bytes: int, level: int):
             out = None
 
         for batch in batches:
-            cols = [batch.column(c) for c in ("shard", "page_id", "url", "html", "digest", "refers_to")]
+            cols = [batch.column(c) for c in ("shard", "page_id", "url", "html", "digest", "refers_to", "kind")]
             for i in range(batch.num_rows):
-                to, page, url, html, digest, refers = (c[i].as_py() for c in cols)
+                to, page, url, html, digest, refers, kind = (c[i].as_py() for c in cols)
+                if kind == 0:
+                    mark, answer = (page, digest), refers
+                    continue
+                refers = answer if mark == (page, digest) else None
                 if to != shard:
                     close()
                     shard, part = to, 0
@@ -111,48 +119,78 @@ def _writer(folder: str, roll_bytes: int, level: int):
     return write
 
 
-def plan_records(pages: DataFrame, min_bytes: int = 1000) -> DataFrame:
-    """(page_id, url, html, digest, refers_to): of equal payloads of ``min_bytes`` or more the largest page id answers for all.
+def _payload_bytes():
+    return F.octet_length(F.coalesce("html", F.lit("")))
 
-    Digests that stand alone need no partner, so only those of several rows are joined back.
+
+def _digest():
+    return F.sha1(F.coalesce("html", F.lit("")).cast("binary"))
+
+
+def _place():
+    """A string that sorts as (page id, digest) does, rows without id first."""
+    return F.concat(F.coalesce(F.lpad(F.hex(F.col("page_id").bitwiseXOR(F.lit(-(1 << 63)))), 16, "0"), F.lit("")), F.lit("/"), "digest")
+
+
+def plan_revisits(small: DataFrame, min_bytes: int = 1000) -> DataFrame:
+    """(page_id, digest, refers_to) of the records that revisit another: of equal payloads of ``min_bytes`` or more the largest page id answers for all.
+
+    ``small``: (page_id, digest, size) of all records. The answers are written first, so a digest that very many records
+    share is split where they are joined back.
     """
-    pages = pages.select("page_id", "url", "html", F.sha1(F.coalesce(F.col("html"), F.lit("")).cast("binary")).alias("digest"))
-    long = F.octet_length(F.coalesce(F.col("html"), F.lit(""))) >= min_bytes
-    shared = pages.where(long).groupBy("digest").agg(F.max("page_id").alias("answer"), F.count("*").alias("n")).where("n > 1 and answer is not null")
-    joined = pages.join(shared.select("digest", "answer"), "digest", "left")
-    return joined.select("page_id", "url", "html", "digest", F.when(~F.col("page_id").eqNullSafe(F.col("answer")), F.col("answer")).alias("refers_to"))
-
-
-def _with_shard(rows: DataFrame, pages: DataFrame, shard_bytes: int, bins: int) -> DataFrame:
-    """Add ``shard``: ranges of ids of about equal payload, from an exact histogram of at most ``bins`` + 1 rows."""
-    size = F.octet_length(F.coalesce("html", F.lit("")))
-    low, high, total = pages.agg(F.min("page_id"), F.max("page_id"), F.sum(size)).first()
-    if (total or 0) <= shard_bytes:
-        return rows.withColumn("shard", F.lit(0))
-    low, high = low or 0, high or 0
-    at = F.coalesce(F.floor((F.col("page_id") - low) / ((high - low) // bins + 1)), F.lit(-1)).cast("int")
-    shard, run, table = 0, 0, []
-    for b, held in sorted(pages.groupBy(at.alias("b")).agg(F.sum(size)).collect()):
-        table.append((b, shard))
+    long = small.where(F.col("size") >= min_bytes)
+    answers = cut(long.groupBy("digest").agg(F.max("page_id").alias("refers_to"), F.count("*").alias("n")).where("n > 1 and refers_to is not null").select("digest", "refers_to"))
+    return long.select("page_id", "digest").join(answers, "digest").where(~F.col("page_id").eqNullSafe(F.col("refers_to"))).select("page_id", "digest", "refers_to").distinct()
+
+
+def shard_starts(small: DataFrame, shard_bytes: int, most: int) -> list[str]:
+    """Where each shard but the first begins, as ``place`` strings: about equal payload, however the ids are spread.
+
+    Exact quantiles by payload: the distinct places are dealt into sorted ranges, the ranges' totals come to the driver,
+    and each place learns the payload before it. At most ``most`` shards, so they get larger beyond that.
+    """
+    total = small.agg(F.sum("size")).first()[0] or 0
+    if total <= shard_bytes:
+        return []
+    shard_bytes = max(shard_bytes, -(-total // most))
+    spark = small.sparkSession
+    by = small.groupBy("place").agg(F.sum("size").alias("size"))
+    ranges = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    by = cut(by.repartitionByRange(ranges, "place").withColumn("range", F.spark_partition_id()))
+    run, before = 0, []
+    for at, held in sorted(by.groupBy("range").agg(F.sum("size")).collect()):
+        before.append((at, run))
         run += held
-        if run >= shard_bytes:
-            shard, run = shard + 1, 0
-    of = pages.sparkSession.createDataFrame(table, "_bin int, shard int")
-    return rows.withColumn("_bin", at).join(F.broadcast(of), "_bin").drop("_bin")
+    upto = Window.partitionBy("range").orderBy("place").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    shard = F.floor((F.col("before") + F.sum("size").over(upto) - F.col("size")) / shard_bytes)
+    placed = by.join(F.broadcast(spark.createDataFrame(before, "range int, before long")), "range").select("place", shard.alias("shard"))
+    return [r["place"] for r in placed.groupBy("shard").agg(F.min("place").alias("place")).orderBy("shard").collect()][1:]
 
 
-def write_archives(pages: DataFrame, folder: str, *, min_bytes: int = 1000, shard_bytes: int = 32 << 20, roll_bytes: int = 32 << 20, level: int = 6, bins: int = 65_536) -> DataFrame:
+def write_archives(pages: DataFrame, folder: str, *, min_bytes: int = 1000, shard_bytes: int = 32 << 20, roll_bytes: int = 32 << 20, level: int = 6, most_shards: int = 65_536) -> DataFrame:
     """Write all ``pages`` (page_id, url, html) as WARC files into ``folder`` and return the manifest, also kept in ``folder/_manifest``.
 
     Null html is an empty payload, null ids sort first and are never referred to, rows that repeat an id with the same
     payload are all written as the group's kind for that id, and an empty table writes a manifest without files. Extra
-    columns are ignored. The same rows give the same files.
+    columns are ignored. The same rows give the same files. Payloads cross the network once: digests and sizes are
+    planned by themselves, and the marks of revisits travel to the shards beside the records.
     """
-    rows = _with_shard(plan_records(pages, min_bytes), pages, shard_bytes, bins)
-    n = pages.sparkSession.conf.get("spark.sql.shuffle.partitions")
-    rows = rows.repartition(int(n), "shard").sortWithinPartitions("shard", "page_id", "url", "digest")
-    rows.mapInArrow(_writer(folder, roll_bytes, level), MANIFEST_SCHEMA).write.parquet(f"{folder}/_manifest")
-    return pages.sparkSession.read.parquet(f"{folder}/_manifest")
+    spark = pages.sparkSession
+    small = pages.select(F.col("page_id").cast("long").alias("page_id"), _digest().alias("digest"), _payload_bytes().cast("long").alias("size"))
+    small = cut(small.withColumn("place", _place()))
+    starts = shard_starts(small, shard_bytes, most_shards)
+    sent = spark.sparkContext.broadcast(starts)
+
+    @F.pandas_udf("int")
+    def shard(place: pd.Series) -> pd.Series:
+        return place.map(lambda x: bisect_right(sent.value, x)).astype("int32")
+
+    records = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", _digest().alias("digest"), F.lit(None).cast("long").alias("refers_to"), F.lit(1).alias("kind"))
+    marks = plan_revisits(small, min_bytes).select("page_id", F.lit(None).cast("string").alias("url"), F.lit(None).cast("string").alias("html"), "digest", "refers_to", F.lit(0).alias("kind"))
+    both = records.unionByName(marks).withColumn("shard", shard(_place()))
+    both = both.repartitionById(len(starts) + 1, "shard").sortWithinPartitions("shard", "page_id", "digest", "kind", "url")
+    both.mapInArrow(_writer(folder, roll_bytes, level), MANIFEST_SCHEMA).write.parquet(f"{folder}/_manifest")
+    return spark.read.parquet(f"{folder}/_manifest")
 
 
 def parse_archive(body: bytes) -> Iterator[dict]:
@@ -216,7 +254,6 @@ def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return back
 
 
-
 ORACLE = """
 WITH p AS (SELECT page_id, octet_length(encode(coalesce(html, ''))) AS b, sha1(coalesce(html, '')) AS d FROM pages),
 m AS (SELECT *, max(page_id) OVER (PARTITION BY d) AS answer FROM p)
