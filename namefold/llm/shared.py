@@ -5,11 +5,33 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+
+def quoted(name: str) -> Column:
+    """The column of just this name, dots and all."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
+def numbered(df: DataFrame) -> DataFrame:
+    """``df`` with plain names, c0 and so on: ``mapInArrow`` can't read names with dots or backticks."""
+    return df.toDF(*[f"c{i}" for i in range(len(df.columns))])
+
+
+def unused(columns: list[str], *wanted: str) -> list[str]:
+    """Names like the wanted ones that no column has, in whatever case."""
+    taken, out = {c.lower() for c in columns}, []
+    for name in wanted:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder named in ``spark.checkpoint.dir``; a temporary one is set only where none is configured (tests)."""
+    """The folder named in ``spark.checkpoint.dir``; a temporary one is set only where none is configured and Spark runs in one process (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     sc = spark.sparkContext
     if named:
@@ -18,6 +40,8 @@ def shared_folder(spark: SparkSession) -> str:
         return named.rstrip("/")
     now = sc.getCheckpointDir()
     if now is None:
+        if not sc.master.split("[")[0] == "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         sc.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="namefold-ckpt-"))
         now = sc.getCheckpointDir()
     return now.rstrip("/")
