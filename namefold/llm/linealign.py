@@ -1,10 +1,14 @@
-"""Line dedup by alignment: later documents lose the blocks of lines that align with any earlier document.
+"""Line dedup by pairwise alignment: later documents lose the blocks of lines that align with an earlier document.
 
-A block is a run of neighbouring lines with enough words that two documents hold alike. Every such run is covered by its
-shortest windows of enough words, those that start and those that end at each of its lines, and a document has the run
-only if it has the windows. So each window leads from all documents that hold it to the first of them, and what the
-windows of a document cover is the union of its aligned blocks with all earlier documents: no pair has to be proposed,
-no line is too common, and the work stays linear in the text. ``patience`` and ``common_blocks`` align one given pair.
+1. Pairs. A line of enough words, or a shortest run of lines that has them, is a window, and its hash leads from all
+   documents that hold it to the first of them. So a document's partners are few, whatever its lines have in common with
+   others, no line is too common to count, and no overlap is lost: a run of lines that any earlier document shares is
+   covered by its windows (those that start and those that end at each of its lines), and each has a first holder.
+2. Alignment. A pair's shared windows are aligned by patience diff; windows that follow each other on both sides make a
+   block (``align``).
+3. The blocks of all partners are deleted from the later document.
+
+``common_blocks`` aligns the whole line sequences of one given pair.
 """
 
 from __future__ import annotations
@@ -20,6 +24,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructType
 
+from namefold.llm.shared import cut, numbered, quoted, unused
+
 BLANK = " \t\n\r\x0b\x0c"
 
 
@@ -163,37 +169,93 @@ def _occurrences(min_words: int):
     return run
 
 
+def align(later: list[tuple[int, int, int]], earlier: list[tuple[int, int, int]], passes: int = 8) -> tuple[set[int], int]:
+    """Places of the later side that aligned blocks cover, and how many blocks. Items: (place, lines, key) of shared windows.
+
+    Patience diff aligns the windows in order; it is run again on the later windows that it left, which finds blocks that
+    were moved or are repeated. Aligned windows that follow each other on both sides make one block. After ``passes`` runs
+    each window that is left counts as a block of its own.
+    """
+    earlier = sorted(earlier)
+    keys = [k for *_, k in earlier]
+    left, gone, blocks = sorted(later), set(), 0
+    for _ in range(passes):
+        if not left:
+            return gone, blocks
+        matched = patience([k for *_, k in left], keys)
+        end, shift = -1, None
+        for x, y in matched:
+            place, lines, _ = left[x]
+            if place > end + 1 or place - earlier[y][0] != shift:
+                blocks += 1
+            end, shift = place + lines - 1, place - earlier[y][0]
+            gone.update(range(place, place + lines))
+        done = {x for x, _ in matched}
+        left = [item for x, item in enumerate(left) if x not in done and not gone.issuperset(range(item[0], item[0] + item[1]))]
+    for place, lines, _ in left:
+        gone.update(range(place, place + lines))
+    return gone, blocks + len(left)
+
+
+ALIGNED = "doc_id long, row long, places array<int>, n_partners int, n_blocks int"
+
+
+def _aligner(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Each later document against each of its partners; the deletions of all are united."""
+    for batch in batches:
+        places, partners, blocks = [], [], []
+        for shared in batch.column(2):
+            by: dict[tuple[int, int], tuple[list, list]] = {}
+            for key, w in enumerate(shared.as_py()):
+                mine, theirs = by.setdefault((w["doc_id"], w["row"]), ([], []))
+                mine += [(p, w["lines"], key) for p in w["places"]]
+                theirs.append((w["place"], w["lines"], key))
+            found = [align(*sides) for sides in by.values()]
+            places.append(sorted(set().union(*(g for g, _ in found))))
+            partners.append(len(found))
+            blocks.append(sum(n for _, n in found))
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(places, pa.list_(pa.int32())), pa.array(partners, pa.int32()), pa.array(blocks, pa.int32())], names=["doc_id", "row", "places", "n_partners", "n_blocks"])
+
+
 def deletions(docs: DataFrame, min_words: int = 10) -> DataFrame:
-    """(doc_id, row, places): the places, among lines that aren't blank, that each later document loses."""
+    """(doc_id, row, places, n_partners, n_blocks): the places, among lines that aren't blank, that each later document loses to its partners.
+
+    The partners of a document are the first holders of its windows. First holders are written before they are joined
+    back, so a window that very many documents share is split there; of its earlier places only the first is needed.
+    """
     keyed = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("row"), "text")
     held = keyed.mapInArrow(_occurrences(min_words), "key long, doc_id long, row long, places array<int>, lines int")
-    first = held.groupBy("key").agg(F.min(F.struct("doc_id", "row")).alias("first"), F.max(F.struct("doc_id", "row")).alias("last"))
-    first = first.where("first < last").select("key", "first")
-    gone = held.join(first, "key").where("struct(doc_id, row) > first")
-    covered = F.flatten(F.transform("places", lambda p: F.sequence(p, p + F.col("lines") - 1)))
-    return gone.groupBy("doc_id", "row").agg(F.array_distinct(F.flatten(F.collect_list(covered))).alias("places"))
+    here = F.struct("doc_id", "row", F.element_at("places", 1).alias("place"))
+    first = held.groupBy("key").agg(F.min(here).alias("first"), F.max(here).alias("last"))
+    first = cut(first.where("first.doc_id < last.doc_id or first.row < last.row").select("key", "first"))
+    later = held.join(first, "key").where("struct(doc_id, row) > struct(first.doc_id, first.row)")
+    window = F.struct("first.doc_id", "first.row", "first.place", "lines", "places")
+    return later.groupBy("doc_id", "row").agg(F.collect_set(window).alias("shared")).mapInArrow(_aligner, ALIGNED)
 
 
-def dedup_lines(docs: DataFrame, min_words: int = 10) -> DataFrame:
-    """``docs`` with their lines deduplicated in ``text``, and _n_lines, _n_removed (long) beside.
+def dedup_lines(docs: DataFrame, min_words: int = 10, names: tuple[str, ...] = ("_n_lines", "_n_removed")) -> DataFrame:
+    """``docs`` with their lines deduplicated in ``text``, and two counts (long) beside, under ``names``: lines, and lines removed.
 
     A block is a run of neighbouring lines (blank ones aside) that any document with a lesser doc_id holds as well; it
     goes if it has ``min_words`` words or more, and so do all lines of a shorter document that an earlier one equals line
     by line. Lines are compared without blanks at their ends. The first holder of a line always keeps it. Kept lines
     stay byte for byte. Texts that are null or empty and rows without doc_id stay as they are, with null counted as no
     lines; rows that repeat an id with another text are ordered by a hash of the text, and exact repeats of a row count
-    as one document. Other columns pass through, whatever their names.
+    as one document. Other columns pass through, whatever their names but ``names``; two more ``names`` also give the
+    numbers of partners and of aligned blocks.
     """
-    gone = deletions(docs, min_words).select(F.col("doc_id").alias("_gone_id"), F.col("row").alias("_gone_row"), F.col("places").alias("_gone"))
-    kept = docs.join(gone, (docs["doc_id"].cast("long") == gone["_gone_id"]) & (F.xxhash64(docs["text"]) == gone["_gone_row"]), "left").drop("_gone_id", "_gone_row")
+    extra = ["n_partners", "n_blocks"][: len(names) - 2]
+    at_id, at_row, at_gone, *at_extra = unused([*docs.columns, *names], "_gone_id", "_gone_row", "_gone", *extra)
+    gone = deletions(docs, min_words).select(F.col("doc_id").alias(at_id), F.col("row").alias(at_row), F.col("places").alias(at_gone), *[F.col(c).cast("long").alias(a) for c, a in zip(extra, at_extra, strict=True)])
+    kept = docs.join(gone, (F.col("doc_id").cast("long") == F.col(at_id)) & (F.xxhash64("text") == F.col(at_row)), "left")
     fields = docs.schema.fields
-    names = [f.name for f in fields]
-    at = names.index("text")
+    columns = [f.name for f in fields]
+    at = columns.index("text")
 
     def cutter(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts, n_lines, n_removed = [], [], []
-            for text, gone in zip(batch.column(at), batch.column(len(names)), strict=True):
+            for text, gone in zip(batch.column(at), batch.column(len(columns)), strict=True):
                 text, gone = text.as_py(), gone.as_py()
                 lines = text_lines(text)
                 n_lines.append(len(lines))
@@ -208,15 +270,18 @@ def dedup_lines(docs: DataFrame, min_words: int = 10) -> DataFrame:
                         kept.append(line)
                     text = "\n".join(kept)
                 texts.append(text)
-            cols = list(batch.columns[: len(names)])
+            cols = list(batch.columns[: len(columns)])
             cols[at] = pa.array(texts, pa.string())
-            yield pa.RecordBatch.from_arrays([*cols, pa.array(n_lines, pa.int64()), pa.array(n_removed, pa.int64())], names=[*names, "_n_lines", "_n_removed"])
+            yield pa.RecordBatch.from_arrays([*cols, pa.array(n_lines, pa.int64()), pa.array(n_removed, pa.int64()), *batch.columns[len(columns) + 1 :]], names=[*columns, *names])
 
-    schema = StructType([*fields]).add("_n_lines", LongType()).add("_n_removed", LongType())
-    return kept.select(*[F.col(f"`{n}`") for n in names], "_gone").mapInArrow(cutter, schema)
+    schema = StructType([*fields])
+    for name in names:
+        schema = schema.add(name, LongType())
+    given = kept.select(*map(quoted, columns), at_gone, *[F.coalesce(F.col(a), F.lit(0)) for a in at_extra])
+    return numbered(given).mapInArrow(cutter, schema)
 
 
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Query: counts and a digest of what line dedup leaves of every document."""
-    out = dedup_lines(spark.read.parquet(f"{sf_dir}/documents.parquet"))
-    return out.select("doc_id", F.col("_n_lines").alias("n_lines"), F.col("_n_removed").alias("n_removed"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
+    out = dedup_lines(spark.read.parquet(f"{sf_dir}/documents.parquet"), names=("n_lines", "n_removed", "n_partners", "n_blocks"))
+    return out.select("doc_id", "n_lines", "n_removed", "n_partners", "n_blocks", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))

@@ -256,8 +256,9 @@ def test_rare_languages_keep_their_words(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(3)
     model = langid.fit(df, sample_docs=100, max_items=150)
     assert model.langs == ["en", "xx"]
-    assert set(rare[:80]) <= set(model.tables[0])
-    assert 60 < len(set(model.tables[0]) & set(common)) <= 240
+    held = lambda words: len({langid.item_hash(w) for w in words} & set(model.tables[0].tolist()))
+    assert held(rare[:80]) == 80
+    assert 60 < held(common) <= 240
     assert len(langid.fit(df, sample_docs=10_000).tables[0]) == len(set(common)) + 80
     assert langid.shares({"a": 3, "b": 100, "c": 50}, 63) == {"a": 3, "b": 30, "c": 30}
 
@@ -366,7 +367,7 @@ def test_archives(spark):
     rows = [(1, "http://a/", big), (2, "http://b/ c", big), (3, None, big), (4, "u", "short"), (5, "u", "short"), (6, "u", None), (7, "u", ""), (None, "n", "x" * 2000), (8, "h", "line\r\n\r\nbreaks" * 100), (3, None, big)]
     pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3)
     folder = fresh_folder(spark, "warc-test")
-    manifest = warc.write_archives(pages, folder, shard_bytes=3000, roll_bytes=400, bins=16)
+    manifest = warc.write_archives(pages, folder, shard_bytes=3000, roll_bytes=400)
     assert manifest.agg({"n_records": "sum"}).first()[0] == len(rows) and manifest.count() > 1
     got = warc.read_archives(spark, folder).collect()
     assert sorted((r["page_id"] or -1, r["url"] or "") for r in got) == sorted((i or -1, (u or "").replace(" ", "%20")) for i, u, _ in rows)
@@ -378,7 +379,42 @@ def test_archives(spark):
         else:
             assert (r["record_type"], r["refers_to"], bytes(r["payload"])) == ("response", None, html)
     second = fresh_folder(spark, "warc-test")
-    again = warc.write_archives(pages.repartition(5), second, shard_bytes=3000, roll_bytes=400, bins=16)
+    again = warc.write_archives(pages.repartition(5), second, shard_bytes=3000, roll_bytes=400)
     assert sorted(r["sha256"] for r in again.collect()) == sorted(r["sha256"] for r in manifest.collect())
     third = fresh_folder(spark, "warc-test")
     assert warc.write_archives(pages.limit(0), third).count() == 0 and warc.read_archives(spark, third).count() == 0
+
+
+def test_alignment_of_a_pair():
+    a = [(i, 1, i) for i in range(6)]
+    assert linealign.align(a, a) == ({0, 1, 2, 3, 4, 5}, 1)
+    moved = [(0, 1, 3), (1, 1, 4), (2, 1, 5), (3, 1, 0), (4, 1, 1)]
+    assert linealign.align(moved, a) == ({0, 1, 2, 3, 4}, 2)
+    twice = [(0, 2, 7), (2, 2, 7), (9, 2, 7)]
+    assert linealign.align(twice, [(5, 2, 7)]) == ({0, 1, 2, 3, 9, 10}, 3)
+    back = [(i, 1, 40 - i) for i in range(40)]
+    assert linealign.align(back, [(i, 1, i) for i in range(41)]) == (set(range(40)), 40)
+
+
+def test_a_block_goes_whoever_had_its_lines_before(spark):
+    """A block that document 3 has whole goes from 5, also where 1 and 2 had single lines of it."""
+    x, y, z = ("alpha beta gamma delta one", "epsilon zeta eta theta two", "iota kappa lambda mu three")
+    rows = [(1, f"{x}\nnothing else of that kind"), (2, f"other words\n{y}\nend"), (3, f"start\n{x}\n{y}\n{z}\nstop"), (5, f"own line\n{x}\n{y}\n{z}\nlast")]
+    for given in (rows, rows[2:]):
+        df = spark.createDataFrame(given, "doc_id long, text string")
+        got = {r["doc_id"]: r["text"] for r in linealign.dedup_lines(df).collect()}
+        assert got == dict(given) | {5: "own line\nlast"}
+
+
+def test_shards_are_balanced_whatever_the_ids(spark):
+    rows = [(i, f"u{i}", f"{i} " + "x" * 500) for i in range(1000)] + [(1 << 50, "far", "y" * 500), (-(1 << 62), "low", "z" * 500), (7, "twice", "w" * 500)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(4)
+    folder = fresh_folder(spark, "warc-test")
+    manifest = warc.write_archives(pages, folder, shard_bytes=50_000, roll_bytes=1 << 30).collect()
+    assert len(manifest) in (10, 11) and sum(r["n_records"] for r in manifest) == len(rows)
+    assert max(r["n_records"] for r in manifest) <= 101
+    files = sorted(manifest, key=lambda r: r["file"])
+    first = [r["page_id"] for r in warc.read_archives(spark, f"{folder}/{files[0]['file']}").collect()]
+    assert first == sorted(first) and first[0] == -(1 << 62)
+    few = fresh_folder(spark, "warc-test")
+    assert len({r["file"].split("-")[1] for r in warc.write_archives(pages, few, shard_bytes=50_000, most_shards=3).collect()}) == 3
