@@ -14,7 +14,7 @@ from namefold.llm.langid import UNDETERMINED, fit, predict
 from namefold.llm.linealign import dedup_lines
 from namefold.llm.mixing import mix_sources
 from namefold.llm.neardup import near_duplicates
-from namefold.llm.shared import cut
+from namefold.llm.shared import cut, quoted, unused
 
 MIN_LANGUAGE_SCORE = 0.5
 
@@ -27,29 +27,44 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = fit(docs.select("doc_id", "text", "lang"))
     if not model.langs:
         return docs
-    out = predict(docs, model, docs.columns, ("_told", "_sure"))
-    return out.where((F.col("_told") != UNDETERMINED) & (F.col("_sure") >= MIN_LANGUAGE_SCORE)).drop("_told", "_sure")
+    told, sure = unused(docs.columns, "_told", "_sure")
+    out = predict(docs, model, docs.columns, (told, sure))
+    return out.where((F.col(told) != UNDETERMINED) & (F.col(sure) >= MIN_LANGUAGE_SCORE)).drop(told, sure)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Cut blocks of lines that an earlier document has; documents that nothing is left of go. n_chars follows the text."""
-    out = dedup_lines(docs)
-    left = (F.col("_n_removed") == 0) | F.regexp_like("text", F.lit(r"[^\x20\x09-\x0D]"))
+    total, removed = unused(docs.columns, "_n_lines", "_n_removed")
+    out = dedup_lines(docs, names=(total, removed))
+    left = (F.col(removed) == 0) | F.regexp_like("text", F.lit(r"[^\x20\x09-\x0D]"))
     out = out.where(F.coalesce(left, F.lit(True)))
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("_n_removed") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+        kind = docs.schema["n_chars"].dataType
+        out = out.withColumn("n_chars", F.when(F.col(removed) > 0, F.length("text").cast(kind)).otherwise(F.col("n_chars")))
+    return out.select(*map(quoted, docs.columns))
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep the first document of each group of near copies (five words, 0.8); rows without id stay, repeated rows become one."""
-    groups = cut(near_duplicates(docs, k=5, percent=80))
-    n, distinct = groups.agg(F.count("doc_id"), F.count_distinct("doc_id")).first()
-    keep = groups.where("kept and doc_id is not null").select(F.col("doc_id").alias("_kept")).distinct()
-    out = docs.join(keep, docs["doc_id"].cast("long") == keep["_kept"], "left").where("_kept is not null or doc_id is null").drop("_kept")
-    if n > distinct:
-        out = out.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(out.where("doc_id is null"))
-    return out
+    """Keep the first document of each group of near copies (five words, 0.8); rows without id stay.
+
+    Where ids repeat, each text under an id counts as a document of its own, ordered by id and a hash of the text, and of
+    exact repeats the least row stays.
+    """
+    n, distinct = docs.agg(F.count("doc_id"), F.count_distinct("doc_id")).first()
+    at, kept = unused(docs.columns, "_at", "_kept")
+    if n == distinct:
+        given = docs.withColumn(at, F.col("doc_id").cast("long"))
+        keep = near_duplicates(given.select(F.col(at).alias("doc_id"), "text"), k=5, percent=80).where("kept").select(F.col("doc_id").alias(kept))
+    else:
+        some = docs.where(F.col("doc_id").isNotNull()).withColumn(at, F.xxhash64("doc_id", "text"))
+        some = cut(some.groupBy(at).agg(F.min(F.struct(*map(quoted, docs.columns))).alias("least")).select("least.*", at))
+        given = some.unionByName(docs.where(F.col("doc_id").isNull()).withColumn(at, F.lit(None).cast("long")))
+        groups = near_duplicates(some.select(F.col(at).alias("doc_id"), "text"), k=5, percent=80).select(F.col("doc_id").alias(at), "component_id")
+        first = F.min(F.struct(F.col("doc_id"), F.col(at)))[at]
+        keep = some.select("doc_id", at).join(groups, at).groupBy("component_id").agg(first.alias(kept)).select(kept)
+    keep = cut(keep.where(F.col(kept).isNotNull()))
+    out = given.join(keep, F.col(at) == F.col(kept), "left").where(F.col(kept).isNotNull() | F.col("doc_id").isNull())
+    return out.select(*map(quoted, docs.columns))
 
 
 def leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
