@@ -19,7 +19,7 @@ from namefold.queries.models import _URN_ALL, _near_sql
 from namefold.queries.workloads import GOLD
 from namefold.sources import workloads as W
 
-#: Ratios at which each model merges on W1 and W1r, picked on development entities (ids ending in 0 to 2).
+#: Ratios at which each model merges on W1 and W1r, set by hand.
 THRESHOLDS = {"urn": {"object": 5.5, "relation": 3.0}, "string": {"object": 3.0, "relation": 3.0}, "joint": {"object": 8.0, "relation": 3.0}, "cosine": {"object": 0.3, "relation": 0.05}}
 
 
@@ -53,36 +53,57 @@ def _objects_gold(spark, sf_dir):
     return W.customer_gold(spark, sf_dir).where("kind = 'object'")
 
 
+#: Rounds of the registered runs over objects. They had not settled by then, and the tables say how many merges were open;
+#: fold() itself goes on until none is, as rounds_to_fixpoint does.
+ROUNDS = 3
+
+_runs: dict[tuple, tuple] = {}
+
+
 def run_model(spark, sf_dir, model: str, workload=W.alias_star, **options) -> tuple[DataFrame, object]:
-    """A whole run of one model on a workload with its registered thresholds."""
+    """A run of one model on a workload with its registered thresholds."""
     return fold(workload(spark, sf_dir), model=model, threshold=THRESHOLDS[model], **({"min_count": 10, "mode": "bayes_factor"} | options))
 
 
+def _run_once(spark, sf_dir, model: str, **options) -> tuple[DataFrame, object]:
+    """``run_model`` on W1 for ROUNDS rounds; tables and queries of a session share what is still on disk."""
+    key = (spark.sparkContext.applicationId, sf_dir, model, repr(sorted(options.items())))
+    if key in _runs:
+        labels, stats = _runs[key]
+        try:
+            labels.limit(1).collect()
+            return labels, stats
+        except Exception:  # noqa: BLE001  # its files are gone: run it again
+            _runs.pop(key)
+    _runs[key] = run_model(spark, sf_dir, model, **({"max_rounds": ROUNDS} | options))
+    return _runs[key]
+
+
 def _clusters(spark, sf_dir, model: str, **options) -> DataFrame:
-    labels, _ = run_model(spark, sf_dir, model, **options)
+    labels, _ = _run_once(spark, sf_dir, model, **options)
     return cluster_table(labels).select("kind", "cluster", F.array_join("names", " | ").alias("names"))
 
 
 def _report(spark, sf_dir, runs: dict[str, dict]) -> DataFrame:
-    """(model, kind, prec, rec, f1, rounds) of several runs on W1."""
+    """(model, kind, prec, rec, f1, rounds, open_merges) of several runs on W1."""
     out = None
     for name, o in runs.items():
         o = dict(o)
-        labels, stats = run_model(spark, sf_dir, o.pop("model"), **o)
-        m = metrics(labels, W.customer_gold(spark, sf_dir)).select(F.lit(name).alias("model"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")], F.lit(stats.rounds).alias("rounds"))
+        labels, stats = _run_once(spark, sf_dir, o.pop("model"), **o)
+        m = metrics(labels, W.customer_gold(spark, sf_dir)).select(F.lit(name).alias("model"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")], F.lit(stats.rounds).alias("rounds"), F.lit(stats.open_merges).alias("open_merges"))
         out = m if out is None else out.unionByName(m)
     return out
 
 
 def _filters(spark, sf_dir) -> DataFrame:
-    """(filters, kind, prec, rec, f1): no filter, functions, coordination, both, on geography with purchases."""
+    """(filters, kind, prec, rec, f1, open_merges): no filter, functions, coordination, both, on geography with purchases."""
     functions = spark.createDataFrame([("is located in", "functional", 1)], "rel string, kind string, key_side int")
     corpus = coordination_corpus(spark, sf_dir)
     ff, cf = cluster_function_filter(functions), cluster_coordination_filter(corpus, 1e-4, longest=7)
     out = None
     for name, veto in (("none", ()), ("function", (ff,)), ("coordination", (cf,)), ("both", (ff, cf))):
-        labels, _ = fold(W.geography(spark, sf_dir), model="joint", threshold=THRESHOLDS["joint"], mode="bayes_factor", min_count=25, filters=veto)
-        m = metrics(labels, W.customer_gold(spark, sf_dir).where("kind = 'object'")).select(F.lit(name).alias("filters"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
+        labels, stats = fold(W.geography(spark, sf_dir), model="joint", threshold=THRESHOLDS["joint"], mode="bayes_factor", min_count=25, filters=veto, max_rounds=ROUNDS)
+        m = metrics(labels, W.customer_gold(spark, sf_dir).where("kind = 'object'")).select(F.lit(name).alias("filters"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")], F.lit(stats.open_merges).alias("open_merges"))
         out = m if out is None else out.unionByName(m)
     return out
 
@@ -98,7 +119,7 @@ def coordination_corpus(spark, sf_dir, every: int = 3) -> DataFrame:
 
 def _significance(spark, sf_dir) -> DataFrame:
     """(kind, statistic): right and wrong names of the urn run against the cosine run."""
-    a, b = (metrics(run_model(spark, sf_dir, m, mutual=False, kinds=("object",))[0], _objects_gold(spark, sf_dir)).select("kind", F.col("n_found").alias(f"f_{m}"), F.col("n_gold").alias(f"g_{m}")) for m in ("urn", "cosine"))
+    a, b = (metrics(_run_once(spark, sf_dir, m, mutual=False, kinds=("object",))[0], _objects_gold(spark, sf_dir)).select("kind", F.col("n_found").alias(f"f_{m}"), F.col("n_gold").alias(f"g_{m}")) for m in ("urn", "cosine"))
     j = a.join(b, "kind")
     return j.select("kind", F.round(chi_square(F.col("f_urn"), F.col("g_urn") - F.col("f_urn"), F.col("f_cosine"), F.col("g_cosine") - F.col("f_cosine")), 4).alias("statistic"))
 
@@ -111,17 +132,17 @@ def _chi(spark, sf_dir):
 def _tokens_fold(spark, sf_dir, model):
     """Runs on natural text (W3), relations and objects by string evidence first."""
     a = W.tokens(spark, sf_dir)
-    labels, _ = fold(a, model=model, threshold=1.7, min_count=25, mode="bayes_factor")
+    labels, _ = fold(a, model=model, threshold=1.7, min_count=25, mode="bayes_factor", max_rounds=ROUNDS)
     gold = W.token_gold(dedup_assertions(a))
     return metrics(labels, gold).select("kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
 
 
 def _relation_fold(spark, sf_dir):
-    """W1r: relations of many groups, by each model."""
+    """W1r: relations of many groups, by each model, until nothing merges."""
     out = None
     for model, bar in (("string", 2.5), ("urn", 3.0), ("joint", 6.0), ("cosine", 0.05)):
         labels, stats = fold(W.alias_star_relations(spark, sf_dir), model=model, threshold={"relation": bar}, min_count=25, kinds=("relation",), mode="bayes_factor")
-        m = metrics(labels, W.relation_gold(spark, sf_dir)).select(F.lit(model).alias("model"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")])
+        m = metrics(labels, W.relation_gold(spark, sf_dir)).select(F.lit(model).alias("model"), "kind", *[F.round(c, 4).alias(c) for c in ("prec", "rec", "f1")], F.lit(stats.rounds).alias("rounds"), F.lit(stats.open_merges).alias("open_merges"))
         out = m if out is None else out.unionByName(m)
     return out
 
@@ -150,9 +171,13 @@ QUERIES = {
     "fold_no_mutual": lambda s, d: _clusters(s, d, "joint", mutual=False),
     "fold_union_linkage": lambda s, d: _clusters(s, d, "joint", linkage="union"),
     "fold_delta": lambda s, d: _clusters(s, d, "joint", delta=True),
+    "fold_alternate": lambda s, d: _clusters(s, d, "joint", alternate=True),
     "fold_objects_only": lambda s, d: _clusters(s, d, "urn", kinds=("object",)),
     "fold_tokens_string": lambda s, d: _tokens_fold(s, d, "string"),
+    "fold_tokens_joint": lambda s, d: _tokens_fold(s, d, "joint"),
     "relation_models": _relation_fold,
+    "rounds_to_fixpoint": lambda s, d: _relation_fold(s, d).select("model", "rounds", "open_merges"),
+    "table_mutual": lambda s, d: _report(s, d, {"joint, no mutual recursion": {"model": "joint", "mutual": False}, "joint": {"model": "joint"}}),
     "table_models": lambda s, d: _report(s, d, {"cosine": {"model": "cosine", "mutual": False}, "urn": {"model": "urn", "mutual": False}, "string": {"model": "string", "mutual": False}, "joint, no mutual recursion": {"model": "joint", "mutual": False}, "joint": {"model": "joint"}}),
     "table_filters": _filters,
     "significance": _significance,

@@ -192,6 +192,8 @@ def test_mutual_recursion(spark):
 def test_delta_equals_full(spark, small):
     of = lambda **o: {(r["kind"], r["name"]): r["cluster"] for r in fold(small, model="urn", threshold=2.2, min_count=1, **o)[0].collect()}
     assert of() == of(delta=True)
+    turns = of(alternate=True)
+    assert turns == of(alternate=True, delta=True) and len(set(turns.values())) < len(turns)
     assert set(of(linkage="union")) == set(of())
 
 
