@@ -9,10 +9,11 @@ predicts mixes its estimate and its child's by the posterior of those halves. A
 from __future__ import annotations
 
 import zlib
+from collections.abc import Iterator
 
 import numpy as np
 
-from namefold.llm.textbytes import from_planes, planes
+from namefold.llm.textbytes import LOWER, from_planes, planes, slices
 
 START, END = 0xFE, 0xFF  # bytes that UTF-8 never has: before a text, after a text
 
@@ -55,6 +56,23 @@ def gram_codes(data: np.ndarray, offsets: np.ndarray, depth: int) -> tuple[np.nd
     return code[keep], offsets + np.arange(n + 1)
 
 
+def gram_parts(data: np.ndarray, offsets: np.ndarray, depth: int, part: int = 1 << 20) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """(first text, end text, codes, offsets) of A-Z lower-cased texts, a few together or a part of a long one at a time."""
+    for lo, hi in slices(offsets, part):
+        body = data[offsets[lo] : offsets[hi]]
+        if len(body) <= 4 * part:
+            yield lo, hi, *gram_codes(LOWER[body], offsets[lo : hi + 1] - offsets[lo], depth)
+            continue
+        for a in range(0, len(body) + 1, part):
+            here = [np.full(max(0, depth - a), START, np.uint8), LOWER[body[max(0, a - depth) : a + part]], np.full(int(a + part > len(body)), END, np.uint8)]
+            here = np.concatenate(here)
+            n = len(here) - depth
+            code = np.zeros(n, np.uint64)
+            for j in range(depth + 1):
+                code |= here[j : j + n].astype(np.uint64) << np.uint64(8 * (depth - j))
+            yield lo, hi, code, np.array([0, n])
+
+
 def _bits(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """For each of a byte's eight decisions: the bits before it with a leading one, and whether it is a one."""
     at = np.arange(8)
@@ -85,42 +103,57 @@ def _nodes(codes: np.ndarray, counts: np.ndarray, d: int) -> tuple[np.ndarray, n
 class ContextTree:
     """Mixing weights and estimates of all nodes, by depth."""
 
-    def __init__(self, levels: list[tuple[np.ndarray, np.ndarray]]):
-        """``levels[d]``: distinct codes of ``d`` bytes of context and one more, and their counts.
+    def __init__(self, levels: list[tuple[np.ndarray, np.ndarray]], base: int = 0, below: np.ndarray | None = None):
+        """``levels[i]``: distinct codes of ``base + i`` bytes of context and one more, and their counts.
 
-        Levels may leave out rare contexts; a context whose shorter one was left out goes too.
+        Levels may leave out rare contexts; a context whose shorter one was left out goes too. With a ``base`` these are
+        the parts of a tree below some contexts of that length; ``total`` has the weighted log probabilities of their
+        nodes. ``below`` gives those of the deepest level, where a tree goes on in such parts.
         """
         whole = [levels[0]]
-        for d in range(1, len(levels)):
-            codes, counts = levels[d]
+        for d in range(base + 1, base + len(levels)):
+            codes, counts = levels[d - base]
             shorter = (codes >> np.uint64(8)) & np.uint64((1 << 8 * (d - 1)) - 1)
             held = np.isin(shorter, whole[-1][0] >> np.uint64(8))
             whole.append((codes[held], counts[held]))
         while not len(whole[-1][0]):
             whole.pop()
         levels = whole
-        self.depth = len(levels) - 1
+        self.depth = base + len(levels) - 1
         self.keys: list[np.ndarray] = []
         self.p1: list[np.ndarray] = []
         self.weight: list[np.ndarray] = []
         own = []
-        for d, (codes, counts) in enumerate(levels):
+        for d, (codes, counts) in enumerate(levels, base):
             names, n1, n0 = _nodes(codes, counts, d)
             self.keys.append(names)
             self.p1.append((n1 + 0.5) / (n0 + n1 + 1.0))
             own.append((log_kt(n0, n1), n0 + n1))
-        total, weight = own[-1][0], np.ones(len(own[-1][0]))
-        for d in range(self.depth - 1, -1, -1):
+        total, weight = own[-1][0] if below is None else below, np.ones(len(own[-1][0]))
+        for i in range(len(levels) - 2, -1, -1):
             self.weight.insert(0, weight)
-            context = (self.keys[d + 1] >> np.uint64(8)) & np.uint64((1 << 8 * d) - 1)
-            parent = np.searchsorted(self.keys[d], (context << np.uint64(8)) | (self.keys[d + 1] & np.uint64(255)))
-            mine, n = own[d]
-            covered = np.bincount(parent, own[d + 1][1], len(mine))
+            context = (self.keys[i + 1] >> np.uint64(8)) & np.uint64((1 << 8 * (base + i)) - 1)
+            parent = np.searchsorted(self.keys[i], (context << np.uint64(8)) | (self.keys[i + 1] & np.uint64(255)))
+            mine, n = own[i]
+            covered = np.bincount(parent, own[i + 1][1], len(mine))
             # decisions in contexts that were left out keep this node's own estimate, in proportion
             below = np.bincount(parent, total, len(mine)) + mine * (1 - covered / n)
             total = np.logaddexp(mine, below) - np.log(2.0)
             weight = np.exp(mine - np.log(2.0) - total)
         self.weight.insert(0, weight)
+        self.total = total
+
+    def top(self, depth: int) -> ContextTree:
+        """The tree's upper levels, to ``depth`` bytes of context."""
+        out = ContextTree.__new__(ContextTree)
+        out.depth, out.keys, out.p1, out.weight = depth, self.keys[: depth + 1], self.p1[: depth + 1], self.weight[: depth + 1]
+        return out
+
+    def on(self, part: ContextTree) -> ContextTree:
+        """This upper tree with a part below it."""
+        out = ContextTree.__new__(ContextTree)
+        out.depth, out.keys, out.p1, out.weight = part.depth, self.keys + part.keys, self.p1 + part.p1, self.weight + part.weight
+        return out
 
     def grams(self) -> np.ndarray:
         """Codes of all grams whose context is known at full depth, seen bytes and the other side of each last decision."""
@@ -158,42 +191,3 @@ class ContextTree:
         for d in range(self.depth - 1, -1, -1):
             q = weight[d] * p1[d] + (1 - weight[d]) * q
         return np.log10(np.where(one, q, 1 - q)).sum(axis=1)
-
-
-class GramTable:
-    """Known grams and their log10 probabilities, by open addressing."""
-
-    def __init__(self, codes: np.ndarray, values: np.ndarray):
-        self.bits = max(10, int(np.ceil(np.log2(max(len(codes), 1) * 3))))
-        self.codes = np.full(1 << self.bits, np.uint64(2**64 - 1))
-        self.values = np.zeros(1 << self.bits, np.float32)
-        left, slot = np.arange(len(codes)), self._slot(codes)
-        while len(left):
-            free = self.codes[slot] == np.uint64(2**64 - 1)
-            self.codes[slot[free]] = codes[left[free]]
-            placed = self.codes[slot] == codes[left]
-            self.values[slot[placed]] = values[left[placed]]
-            left, slot = left[~placed], (slot[~placed] + 1) & ((1 << self.bits) - 1)
-
-    def _slot(self, codes: np.ndarray) -> np.ndarray:
-        return ((codes * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
-
-    def look_up(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Values of the grams, and the indices of those that aren't known."""
-        slot = self._slot(codes)
-        held = self.codes[slot]
-        out = self.values[slot]
-        left = np.flatnonzero(held != codes)
-        unknown = [left[held[left] == np.uint64(2**64 - 1)]]
-        left = left[held[left] != np.uint64(2**64 - 1)]
-        at = slot[left]
-        while len(left):
-            at = (at + 1) & ((1 << self.bits) - 1)
-            held = self.codes[at]
-            hit = held == codes[left]
-            out[left[hit]] = self.values[at[hit]]
-            empty = held == np.uint64(2**64 - 1)
-            unknown.append(left[empty])
-            on = ~hit & ~empty
-            left, at = left[on], at[on]
-        return out, np.concatenate(unknown)

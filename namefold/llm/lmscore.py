@@ -1,14 +1,14 @@
 """Scores of whole texts: a context-tree model of their bytes, beside a unigram base over their words.
 
-Both learn from the training fold of all documents. Byte grams are counted in the parts, merged by context, and the
-tree is built from at most ``max_grams`` of each length (rarer contexts are left to their shorter ones). Unless it is
-given, that bound grows with the bytes of the corpus, and so does what is sent to every executor. Of word counts nothing is left out: the corpus is dealt into chunks, each chunk asks for the counts of its
-distinct words, and gets them back beside its texts.
+Both learn from the training fold of all documents, and nothing is left out of either. The tree is kept in parts, by the
+last two bytes of the context: every deeper context lies in the part of its ending, so a part is built by one task, and
+only what is above the parts, at most 2**16 contexts, is put together on the driver. No executor ever holds the model. The
+corpus is dealt into chunks; each chunk asks every part for the grams and words that it has, once each, and gets their
+probabilities and counts back beside its texts.
 """
 
 from __future__ import annotations
 
-import uuid
 import zlib
 from collections.abc import Iterator
 
@@ -16,46 +16,76 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from namefold.llm.ctw import ContextTree, GramTable, gram_codes
+from namefold.llm.ctw import ContextTree, gram_parts
 from namefold.llm.langid import held_out
 from namefold.llm.shared import cut
 from namefold.llm.textbytes import LOWER, buffers, from_planes, mix64, planes, slices, word_hashes, word_spans
 
+#: Bytes of the context, its last ones, that say which part of the tree it is in.
+BASE = 2
+WORDS, GRAMS = 0, 1
 
-#: Grams of each length that the tree holds at least, and bytes of text that make room for one more beyond those.
-LEAST_GRAMS, BYTES_A_GRAM = 1_000_000, 800
 
+def _pack(values: np.ndarray) -> bytes:
+    return zlib.compress(planes(values), 1)
 
-def most_grams(size: int) -> int:
-    """Grams of each length to keep of a corpus of so many bytes: in proportion to it."""
-    return max(LEAST_GRAMS, size // BYTES_A_GRAM)
+
+def _unpack(raw: bytes) -> np.ndarray:
+    return from_planes(zlib.decompress(raw))
+
+
+def _steps(sorted_codes: np.ndarray) -> bytes:
+    return _pack(np.diff(sorted_codes, prepend=np.uint64(0)))
+
+
+def _codes(raw: bytes) -> np.ndarray:
+    return np.cumsum(_unpack(raw), dtype=np.uint64)
 
 
 def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
-    codes, inverse = np.unique(np.concatenate([c for c, _ in parts]), return_inverse=True)
-    return codes, np.bincount(inverse, np.concatenate([n for _, n in parts]), len(codes)).astype(np.int64)
+    """Distinct codes in order, and their counts added up."""
+    codes, counts = np.concatenate([c for c, _ in parts]), np.concatenate([n for _, n in parts])
+    order = np.argsort(codes)
+    codes = codes[order]
+    first = np.flatnonzero(np.concatenate([[True], codes[1:] != codes[:-1]])) if len(codes) else np.zeros(0, np.int64)
+    return codes[first], np.add.reduceat(counts[order], first) if len(first) else counts
+
+
+def _distinct(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct codes in order, and how often each occurs; sorts its input."""
+    codes.sort()
+    first = np.flatnonzero(np.concatenate([[True], codes[1:] != codes[:-1]]))
+    return codes[first], np.diff(np.append(first, len(codes)))
+
+
+def _by_bucket(codes: np.ndarray, buckets: int) -> tuple[np.ndarray, np.ndarray]:
+    """An order of sorted grams by part, and where each part begins."""
+    bucket = (mix64(codes >> np.uint64(8) & np.uint64((1 << 8 * BASE) - 1)) % np.uint64(buckets)).astype(np.int64)
+    order = np.argsort(bucket, kind="stable")
+    return order, np.searchsorted(bucket[order], np.arange(buckets + 1))
+
+
+def _word_edges(words: np.ndarray, buckets: int) -> np.ndarray:
+    """Where each part's range of word hashes begins."""
+    return np.concatenate([np.searchsorted(words, np.array([(i << 64) // buckets for i in range(buckets)], np.uint64)), [len(words)]])
 
 
 def _gram_counter(depth: int, buckets: int, most: int = 1_200_000):
+    """(bucket, a, b): grams and counts of each share of the texts."""
+
     def flush(held: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
         codes, counts = _merge(held)
-        bucket = (mix64(codes >> np.uint64(8)) % np.uint64(buckets)).astype(np.int64)
-        order = np.argsort(bucket, kind="stable")
-        codes, counts, at = codes[order], counts[order], np.searchsorted(bucket[order], np.arange(buckets + 1))
-        steps = [planes(np.diff(codes[a:b], prepend=np.uint64(0))) for a, b in zip(at, at[1:], strict=False)]
-        return pa.RecordBatch.from_arrays([pa.array(range(buckets), pa.int32()), pa.array(steps, pa.binary()), pa.array([planes(counts[a:b]) for a, b in zip(at, at[1:], strict=False)], pa.binary())], names=["bucket", "steps", "counts"])
+        order, at = _by_bucket(codes, buckets)
+        codes, counts = codes[order], counts[order]
+        some = np.flatnonzero(np.diff(at))
+        return pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array([_steps(codes[at[i] : at[i + 1]]) for i in some], pa.binary()), pa.array([_pack(counts[at[i] : at[i + 1]]) for i in some], pa.binary())], names=["bucket", "a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, np.ndarray]] = []
         for batch in batches:
-            data, at = buffers(batch.column(0))
-            for lo, hi in slices(at):
-                codes, _ = gram_codes(LOWER[data[at[lo] : at[hi]]], at[lo : hi + 1] - at[lo], depth)
-                codes.sort()
-                first = np.flatnonzero(np.concatenate([[True], codes[1:] != codes[:-1]]))
-                held.append((codes[first], np.diff(np.append(first, len(codes)))))
+            for _, _, codes, _ in gram_parts(*buffers(batch.column(0)), depth):
+                held.append(_distinct(codes))
                 if len(held) > 1 and sum(len(c) for c, _ in held) > most:
                     held = [_merge(held)]
                     if len(held[0][0]) > most // 2:
@@ -67,46 +97,63 @@ def _gram_counter(depth: int, buckets: int, most: int = 1_200_000):
     return run
 
 
-def _merge_bucket(table: pa.Table) -> pa.Table:
-    parts = [(np.cumsum(from_planes(s), dtype=np.uint64), from_planes(c).astype(np.int64)) for s, c in zip(table.column("steps").to_pylist(), table.column("counts").to_pylist(), strict=True)]
-    codes, counts = _merge(parts)
-    return pa.table({"code": pa.array(codes.view(np.int64)), "n": pa.array(counts)})
-
-
-def fit_tree(texts: DataFrame, depth: int, max_grams: int, buckets: int) -> ContextTree | None:
-    """Tree of the column ``text``; None without rows. Each length keeps its most frequent contexts, as many as fit."""
-    sent = texts.select("text").mapInArrow(_gram_counter(depth, buckets), "bucket int, steps binary, counts binary")
-    grams = cut(sent.groupBy("bucket").applyInArrow(_merge_bucket, "code long, n long"))
-    levels: list[tuple[np.ndarray, np.ndarray]] = []
-    for d in range(depth, -1, -1):
-        if d < depth:
-            grams = grams.select(F.expr(f"code & {(1 << 8 * (d + 1)) - 1}L").alias("code"), "n").groupBy("code").agg(F.sum("n").alias("n"))
-            grams = cut(grams)
-        kept, whole = grams, grams.count() <= max_grams
-        if not whole:
-            total = grams.groupBy(F.shiftright("code", 8).alias("context")).agg(F.sum("n").alias("total"), F.count("*").alias("grams"))
-            band = F.floor(F.log2("total") * 8)
-            room, least = max_grams, None
-            for b, n in sorted(total.groupBy(band.alias("b")).agg(F.sum("grams")).collect(), reverse=True):
-                if n > room:
-                    break
-                room, least = room - n, b
-            total = total.where(band >= least) if least is not None else total.limit(0)
-            kept = grams.withColumn("context", F.shiftright("code", 8)).join(total, "context", "left_semi")
-        got = kept.select("code", "n").toArrow()
-        codes, counts = got.column("code").to_numpy().view(np.uint64), got.column("n").to_numpy()
-        order = np.argsort(codes)
-        levels.insert(0, (codes[order], counts[order]))
-        if whole:
-            break
-    for d in range(depth - len(levels), -1, -1):
-        codes, counts = levels[0]
-        levels.insert(0, _merge([(codes & np.uint64((1 << 8 * (d + 1)) - 1), counts)]))
-    if not len(levels[0][0]):
+def _totals(finish, names: list[str], most: int = 2_000_000):
+    """Adds up the rows (bucket, a, b) of each bucket, which come together, and yields what ``finish`` makes of each."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bucket, held = None, []
+
+        def close() -> pa.RecordBatch:
+            cells = finish(*_merge(held))
+            return pa.RecordBatch.from_arrays([pa.array([bucket], pa.int32()), *(pa.array([c]) for c in cells)], names=["bucket", *names])
+
+        for batch in batches:
+            for at, a, b in zip(*batch.columns, strict=True):
+                if at.as_py() != bucket:
+                    if held:
+                        yield close()
+                    bucket, held = at.as_py(), []
+                held.append((_codes(a.as_py()), _unpack(b.as_py()).astype(np.int64)))
+                if len(held) > 1 and sum(len(c) for c, _ in held[1:]) > max(most, len(held[0][0])):
+                    held = [_merge(held)]
+        if held:
+            yield close()
+
+    return run
+
+
+def _levels(codes: np.ndarray, counts: np.ndarray, depth: int, least: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Grams and counts of each length of context from ``least`` to ``depth``."""
+    out = [(codes, counts)]
+    for d in range(depth - 1, least - 1, -1):
+        codes, counts = out[0]
+        out.insert(0, _merge([(codes & np.uint64((1 << 8 * (d + 1)) - 1), counts)]))
+    return out
+
+
+def _gram_piece(depth: int):
+    """Cells of a part: its grams and counts, and what the tree above needs: grams of BASE bytes of context and the totals of their nodes."""
+
+    def finish(codes: np.ndarray, counts: np.ndarray) -> tuple:
+        levels = _levels(codes, counts, depth, BASE)
+        part = ContextTree(levels, BASE)
+        return _steps(codes), _pack(counts), _steps(levels[0][0]), _pack(levels[0][1]), _steps(part.keys[0]), part.total.tobytes()
+
+    return finish
+
+
+def _word_piece(words: np.ndarray, counts: np.ndarray) -> tuple:
+    return _steps(words), _pack(counts), int((counts > 0).sum()), int(counts.sum())
+
+
+def _upper_tree(rows: pa.Table) -> ContextTree | None:
+    """What is above the parts; None without any."""
+    if not rows.num_rows:
         return None
-    while not len(levels[-1][0]):
-        levels.pop()
-    return ContextTree(levels)
+    cells = {c: rows.column(c).to_pylist() for c in ("codes", "counts", "keys", "totals")}
+    base = _merge([(_codes(a), _unpack(b).astype(np.int64)) for a, b in zip(cells["codes"], cells["counts"], strict=True)])
+    keys, total = np.concatenate([_codes(x) for x in cells["keys"]]), np.concatenate([np.frombuffer(x) for x in cells["totals"]])
+    return ContextTree(_levels(*base, BASE, 0), below=total[np.argsort(keys)]).top(BASE - 1)
 
 
 def _chunk_words(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -120,112 +167,161 @@ def _chunk_words(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, n
         counts.append(np.diff(first))
     hashes = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
     first = np.concatenate([[0], np.cumsum(np.concatenate(counts))]) if counts else np.zeros(1, np.int64)
-    names, index = np.unique(hashes.view(np.int64), return_inverse=True)
+    names, index = np.unique(hashes, return_inverse=True)
     train = np.repeat(~table.column("held_out").to_numpy(), np.diff(first))
     return names, index, first.astype(np.int64), train
 
 
-def _ask(table: pa.Table) -> pa.Table:
-    names, index, _, train = _chunk_words(table)
-    n = np.bincount(index[train], minlength=len(names))
-    return pa.table({"chunk": pa.array(np.full(len(names), table.column("chunk")[0].as_py()), pa.int64()), "word": pa.array(names, pa.int64()), "n": pa.array(n, pa.int64())})
+ASK = "chunk long, kind int, bucket int, a binary, b binary"
 
 
-SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, logs double, score double, new_words long, all_words long, docs long"
+def _ask(depth: int, buckets: int):
+    """What a chunk asks each part: its distinct words, with their training counts, and its distinct grams."""
 
+    def run(table: pa.Table) -> pa.Table:
+        names, index, _, train = _chunk_words(table)
+        n = np.bincount(index[train], minlength=len(names))
+        edge = _word_edges(names, buckets)
+        rows = [(WORDS, i, _steps(names[x:y]), _pack(n[x:y])) for i, (x, y) in enumerate(zip(edge, edge[1:], strict=False)) if x < y]
+        del names, index, train
+        codes = _asked(table, depth)
+        order, at = _by_bucket(codes, buckets)
+        codes = codes[order]
+        rows += [(GRAMS, i, _steps(codes[at[i] : at[i + 1]]), None) for i in np.flatnonzero(np.diff(at)).tolist()]
+        kinds = (pa.int32(), pa.int32(), pa.binary(), pa.binary())
+        return pa.table([pa.array([table.column("chunk")[0].as_py()] * len(rows), pa.int64()), *(pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True))], names=["chunk", "kind", "bucket", "a", "b"])
 
-_models: dict[str, tuple[ContextTree, GramTable]] = {}
+    return run
 
 
-def _model(name: str, sent) -> tuple[ContextTree, GramTable] | None:
-    """A worker's copy of the model, made once."""
-    packed, known = sent.value
-    if packed is None:
-        return None
-    if name not in _models:
-        _models.clear()
-        tree = ContextTree.unpack(packed)
-        _models[name] = tree, GramTable(tree.grams(), np.frombuffer(zlib.decompress(known), np.float32))
-    return _models[name]
+def _asked(table: pa.Table, depth: int) -> np.ndarray:
+    """Distinct grams of a chunk."""
+    held = []
+    for _, _, codes, _ in gram_parts(*buffers(table.column("text")), depth):
+        held.append(_distinct(codes)[0])
+        if sum(map(len, held)) > 3_000_000:
+            held = [_distinct(np.concatenate(held))[0]]
+    return _distinct(np.concatenate(held))[0]
+
 
+def _blocks(tree: ContextTree, codes: np.ndarray) -> np.ndarray:
+    return np.concatenate([tree.score_codes(codes[i : i + 20_000]) for i in range(0, len(codes), 20_000)]).astype(np.float32) if len(codes) else np.zeros(0, np.float32)
 
-def _scorer(sent, depth: int):
-    name = uuid.uuid4().hex
 
-    def run(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
+def _answer(sent, depth: int):
+    """Answers of each part to all chunks. Its own row, without chunk, comes first: grams and counts, or words and counts."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, codes, values, tree = None, None, None, None
+        for batch in batches:
+            out: list[tuple] = []
+            for chunk, kind, bucket, a, b in zip(*(batch.column(c).to_pylist() for c in ("chunk", "kind", "bucket", "a", "b")), strict=True):
+                if (kind, bucket) != part:
+                    part, codes, values, tree = (kind, bucket), np.zeros(0, np.uint64), np.zeros(0, np.float32), sent.value
+                if chunk is None:
+                    codes = _codes(a)
+                    values = _unpack(b).astype(np.int64)
+                    if kind == GRAMS:
+                        tree = tree.on(ContextTree(_levels(codes, values, depth, BASE), BASE))
+                        values = _blocks(tree, codes)
+                    continue
+                asked = _codes(a)
+                at = np.searchsorted(codes, asked)
+                at[at == len(codes)] = 0
+                known = codes[at] == asked if len(codes) else np.zeros(len(asked), bool)
+                if kind == WORDS:
+                    out.append((chunk, kind, bucket, _pack(values[at])))  # every word has a row
+                    continue
+                got = np.zeros(len(asked), np.float32)
+                got[known] = values[at[known]]
+                got[~known] = _blocks(tree, asked[~known])
+                out.append((chunk, kind, bucket, got.tobytes()))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int64(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["chunk", "kind", "bucket", "b"])
+
+    return run
+
+
+SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, logs double, score double"
+
+
+def _scorer(depth: int, buckets: int, trained: bool):
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
-            return pa.table({k.split()[0]: pa.array([], t) for k, t in zip(SCORED.split(", "), kinds, strict=True)})
-        model = _model(name, sent)
+            return pa.table({"doc_id": pa.array([], pa.int64()), "held_out": pa.array([], pa.bool_()), "n_tokens": pa.array([], pa.int64()), "n_known": pa.array([], pa.int64()), "logs": pa.array([], pa.float64()), "score": pa.array([], pa.float64())})
+        got = sorted(zip(*(right.column(c).to_pylist() for c in ("kind", "bucket", "b")), strict=True))
         names, index, first, _ = _chunk_words(left)
-        word = right.column("word").to_numpy()
-        order = np.argsort(word)
-        if not np.array_equal(word[order], names):
+        c = [_unpack(b).astype(np.int64) for k, _, b in got if k == WORDS]
+        c = np.concatenate(c) if c else np.zeros(0, np.int64)
+        if len(c) != len(names):
             raise RuntimeError("a chunk's counts don't belong to its words")
-        c = right.column("c").to_numpy()[order]
-        fresh = right.column("fresh").to_numpy(zero_copy_only=False)[order]
         doc = np.repeat(np.arange(left.num_rows), np.diff(first))
         logs = np.bincount(doc, np.log10(c + 1.0)[index], left.num_rows)
         known = np.bincount(doc, c[index] > 0, left.num_rows).astype(np.int64)
+        del names, index, doc
         score = np.zeros(left.num_rows)
         data, at = buffers(left.column("text"))
-        for lo, hi in slices(at):
-            if model is None:
-                score[lo:hi] = (np.diff(at[lo : hi + 1]) + 1) * 8 * np.log10(0.5)
-                continue
-            tree, table = model
-            codes, start = gram_codes(LOWER[data[at[lo] : at[hi]]], at[lo : hi + 1] - at[lo], depth)
-            value, unknown = table.look_up(codes)
-            value = value.astype(float)
-            if len(unknown):
-                rare, back = np.unique(codes[unknown], return_inverse=True)
-                value[unknown] = tree.score_codes(rare)[back]
-            score[lo:hi] = np.add.reduceat(value, start[:-1])
-        n = left.num_rows + 1
-        held = left.column("held_out").to_numpy(zero_copy_only=False)
-        pad = lambda x, last, t: pa.array([*x.tolist(), last], t)
-        new_words, all_words = int((fresh & (c > 0)).sum()), int(c[fresh].sum())
-        zero = np.zeros(n - 1, np.int64)
-        cols = [
-            pa.array([*left.column("doc_id").to_pylist(), None], pa.int64()), pa.array([*held.tolist(), None], pa.bool_()), pad(np.diff(first) + 1, -1, pa.int64()), pad(known, 0, pa.int64()), pad(logs, 0.0, pa.float64()),
-            pad(score, 0.0, pa.float64()), pad(zero, new_words, pa.int64()), pad(zero, all_words, pa.int64()), pad(zero, int((~held).sum()), pa.int64()),
-        ]
-        return pa.table(cols, names=[k.split()[0] for k in SCORED.split(", ")])
-
-    kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64(), pa.int64(), pa.int64()]
+        if trained:
+            codes = _asked(left, depth)
+            order, _ = _by_bucket(codes, buckets)
+            value = np.concatenate([np.frombuffer(b, np.float32) for k, _, b in got if k == GRAMS])
+            if len(value) != len(codes):
+                raise RuntimeError("a chunk's answers don't belong to its grams")
+            by_code = np.empty(len(codes))
+            by_code[order] = value
+            for lo, hi, grams, start in gram_parts(data, at, depth):
+                by = np.argsort(grams)
+                ranked = grams[by]
+                new = np.concatenate([[True], ranked[1:] != ranked[:-1]])
+                rank = np.cumsum(new) - 1
+                each = np.empty(len(grams))
+                each[by] = by_code[np.searchsorted(codes, ranked[new])][rank]
+                score[lo:hi] += np.add.reduceat(each, start[:-1])
+        else:
+            score = (np.diff(at) + 1) * 8 * np.log10(0.5)
+        return pa.table({"doc_id": left.column("doc_id"), "held_out": left.column("held_out"), "n_tokens": pa.array(np.diff(first) + 1), "n_known": pa.array(known), "logs": pa.array(logs), "score": pa.array(score)})
+
     return run
 
 
-def score_texts(docs: DataFrame, *, depth: int = 5, max_grams: int | None = None, chunk_bytes: int = 8 << 20, folds: int = 7, fold: int = 2) -> DataFrame:
+def score_texts(docs: DataFrame, *, depth: int = 5, chunk_bytes: int = 8 << 20, part_bytes: int = 16 << 20, most_parts: int = 4096, folds: int = 7, fold: int = 2) -> DataFrame:
     """Per document doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
     Texts are A-Z lower-cased. Tokens are words ``[^\\x20\\x09-\\x0D]+`` and one end; the base sums the log10 of their
     add-one unigram probabilities. ``score`` is the model's log10 probability of all bytes and the end. Learning leaves
     out the held-out fold and rows without id, which count as held out. Null text is empty: one token, its end. Rows
-    that repeat an id are scored each; extra columns are ignored. With nothing to learn from, bytes are even odds. Without
-    ``max_grams`` the tree grows with the texts (``most_grams``).
+    that repeat an id are scored each; extra columns are ignored. With nothing to learn from, bytes are even odds. There
+    is a part of the model for each ``part_bytes`` of text, up to ``most_parts``. ``depth`` is at least 3 and at most 7.
     """
+    if not BASE < depth <= 7:
+        raise ValueError("depth must be 3 to 7")
     spark = docs.sparkSession
     held = F.coalesce(held_out("doc_id", folds, fold), F.lit(True))
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), held.alias("held_out"))
-    size = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
-    buckets = int(min(4096, max(16, size >> 26)))
-    tree = fit_tree(docs.where("not held_out"), depth, most_grams(size) if max_grams is None else max_grams, buckets)
-    packed, known = None, np.zeros(0, np.float32)
-    if tree is not None:
-        depth = tree.depth
-        packed, grams = tree.pack(), tree.grams()
-        known = np.concatenate([tree.score_codes(grams[i : i + 10_000]) for i in range(0, len(grams), 10_000)]).astype(np.float32)
-    del tree
-    sent = spark.sparkContext.broadcast((packed, zlib.compress(known.tobytes(), 1)))
+    size, trained = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)), F.coalesce(F.sum((~F.col("held_out")).cast("long")), F.lit(0))).first()
+    parts = int(min(most_parts, max(16, size // part_bytes)))
+    counted = docs.where("not held_out").select("text").mapInArrow(_gram_counter(depth, parts), "bucket int, a binary, b binary")
+    met = counted.repartitionById(parts, "bucket").sortWithinPartitions("bucket")
+    above = ["codes", "counts", "keys", "totals"]
+    grams = cut(met.mapInArrow(_totals(_gram_piece(depth), ["a", "b", *above]), "bucket int, a binary, b binary, codes binary, counts binary, keys binary, totals binary"))
+    upper = spark.sparkContext.broadcast(_upper_tree(grams.select(*above).toArrow()))  # at most 2**16 contexts
+
     chunks = int(size // chunk_bytes + 1)
-    dealt = docs.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)))
-    words = dealt.groupBy("chunk").applyInArrow(_ask, "chunk long, word long, n long")
-    by = Window.partitionBy("word")
-    words = words.select("chunk", "word", F.sum("n").over(by).alias("c"), (F.row_number().over(by.orderBy("chunk")) == 1).alias("fresh"))
-    out = cut(dealt.groupBy("chunk").cogroup(words.groupBy("chunk")).applyInArrow(_scorer(sent, depth), SCORED))
-    seen, n, trained = out.where("n_tokens < 0").agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("new_words", "all_words", "docs")]).first()
+    dealt = docs.withColumn("chunk", F.floor(F.rand(7) * chunks).cast("long"))  # rows that are alike must not meet in one chunk
+    dealt = dealt.repartition(chunks, "chunk")
+    asks = cut(dealt.groupBy("chunk").applyInArrow(_ask(depth, parts), ASK))
+    met = asks.where(F.col("kind") == WORDS).select("bucket", "a", "b").repartitionById(parts, "bucket").sortWithinPartitions("bucket")
+    words = cut(met.mapInArrow(_totals(_word_piece, ["a", "b", "v", "n"]), "bucket int, a binary, b binary, v long, n long"))
+    seen, n = words.agg(F.coalesce(F.sum("v"), F.lit(0)), F.coalesce(F.sum("n"), F.lit(0))).first()
+    own = lambda df, kind: df.select(F.lit(None).cast("long").alias("chunk"), F.lit(kind).alias("kind"), "bucket", "a", "b")
+    asked = asks.select("chunk", "kind", "bucket", "a", F.lit(None).cast("binary").alias("b"))
+    if not trained:
+        asked = asked.where(F.col("kind") == WORDS)
+    both = own(words, WORDS).unionByName(own(grams, GRAMS)).unionByName(asked)
+    both = both.withColumn("to", F.col("kind") * parts + F.col("bucket")).repartitionById(2 * parts, "to").sortWithinPartitions("to", "chunk")
+    answers = both.mapInArrow(_answer(upper, depth), "chunk long, kind int, bucket int, b binary")
+    out = dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(_scorer(depth, parts, trained > 0), SCORED)
     n, v = n + trained, seen + (trained > 0)
-    out = out.where("n_tokens > 0")
     base = F.col("logs") + float(np.log10(trained + 1)) - F.col("n_tokens") * float(np.log10(max(n + v + 1, 1)))
     return out.select("doc_id", "held_out", "n_tokens", (F.col("n_known") + int(trained > 0)).alias("n_known"), F.lit(int(n)).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
 

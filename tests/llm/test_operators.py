@@ -14,9 +14,11 @@ import pytest
 
 from namefold.llm import langid, linealign, lmscore, mixing, neardup, repeats, warc, wordpiece
 from namefold.llm.components import connected
+from namefold.llm.ctw import gram_codes, gram_parts
 from namefold.llm.decontaminate import decontaminate, find_leaks
 from namefold.llm.ivfpq import search
 from namefold.llm.shared import fresh_folder
+from namefold.llm.textbytes import LOWER
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, row long, key string, score double"
 ROWS: list[tuple] = []
@@ -164,8 +166,8 @@ def test_lm_scores(docs, empty):
         bits.append(-r["score"] / math.log10(2) / (len((text[r["doc_id"]] or "").encode()) + 1))
     assert np.median(bits) < 5
     assert lmscore.score_texts(empty).count() == 0
-    few = lmscore.score_texts(docs, max_grams=300).collect()
-    assert len(few) == len(_rows()) and all(math.isfinite(r["score"]) for r in few)
+    none = lmscore.score_texts(docs.where("doc_id is null")).collect()
+    assert [(r["n_known"], r["train_tokens"]) for r in none] == [(0, 0)] and none[0]["score"] < 0
 
 
 def test_mixing(docs, empty):
@@ -263,26 +265,68 @@ def test_rare_languages_keep_their_words(spark):
     assert langid.shares({"a": 3, "b": 100, "c": 50}, 63) == {"a": 3, "b": 30, "c": 30}
 
 
-def test_language_model_grows_with_the_corpus(docs, monkeypatch):
-    """Once the bound binds, five times the bytes make room for five times the grams."""
-    monkeypatch.setattr(lmscore, "LEAST_GRAMS", 100)
-    monkeypatch.setattr(lmscore, "BYTES_A_GRAM", 50)
-    held, fit = [], lmscore.fit_tree
-
-    def record(texts, depth, max_grams, buckets):
-        tree = fit(texts, depth, max_grams, buckets)
-        held.append((max_grams, sum(map(len, tree.keys))))
-        return tree
-
-    monkeypatch.setattr(lmscore, "fit_tree", record)
-    many = docs
-    for _ in range(4):
-        many = many.unionByName(docs)
-    for df in (docs, many):
-        assert lmscore.score_texts(df).count() == df.count()
-    (few_most, few), (most, more) = held
-    assert 4.9 * few_most < most < 5.1 * few_most and more > few
-    assert lmscore.most_grams(60 << 30) > 50 * 1_000_000
+def _plain_tree(texts, depth):
+    """Context-tree weighting as it is defined, node by node: a function that gives the log10 probability of a text."""
+    counts = defaultdict(lambda: [0, 0])
+    decisions = lambda t: [(bytes([0xFE] * depth + list(t))[i : i + depth], b) for i, b in enumerate([*t, 0xFF])]
+    bits = lambda b: [((1 << j) | (b >> (8 - j)), (b >> (7 - j)) & 1) for j in range(8)]
+    for t in texts:
+        for context, b in decisions(t):
+            for prefix, bit in bits(b):
+                for d in range(depth + 1):
+                    counts[context[depth - d :], prefix][bit] += 1
+    below = defaultdict(list)
+    for c, prefix in counts:
+        if c:
+            below[c[1:], prefix].append(c)
+    kt = lambda n: math.lgamma(n[0] + 0.5) + math.lgamma(n[1] + 0.5) - 2 * math.lgamma(0.5) - math.lgamma(sum(n) + 1)
+    total, weight = {}, {}
+    for c, prefix in sorted(counts, key=lambda x: -len(x[0])):
+        own = kt(counts[c, prefix])
+        if len(c) == depth:
+            total[c, prefix] = own
+            continue
+        rest = sum(total[x, prefix] for x in below[c, prefix])
+        top = max(own, rest)
+        total[c, prefix] = top + math.log((math.exp(own - top) + math.exp(rest - top)) / 2)
+        weight[c, prefix] = math.exp(own - math.log(2) - total[c, prefix])
+
+    def score(t):
+        out = 0.0
+        for context, b in decisions(t):
+            for prefix, bit in bits(b):
+                path = [context[depth - d :] for d in range(depth + 1)]
+                path = [c for c in path if (c, prefix) in counts]
+                p = [(counts[c, prefix][1] + 0.5) / (sum(counts[c, prefix]) + 1) for c in path] or [0.5]
+                q = p[-1]
+                for c, own in zip(path[::-1], p[::-1], strict=False):
+                    if len(c) < depth:
+                        q = weight[c, prefix] * own + (1 - weight[c, prefix]) * q
+                out += math.log10(q if bit else 1 - q)
+        return out
+
+    return score
+
+
+def test_scores_equal_a_plain_context_tree(spark):
+    rng = random.Random(4)
+    rows = [(i, " ".join(rng.choices(["the", "cat", "sat", "mat", "ähm", "zzz"], k=rng.randint(0, 12)))) for i in range(60)] + [(60, None), (61, "The END")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    low = lambda t: bytes(b + 32 if 65 <= b <= 90 else b for b in (t or "").encode())
+    score = _plain_tree([low(t) for i, t in rows if zlib.crc32(str(i).encode()) % 7 != 2], 4)
+    text = dict(rows)
+    for r in lmscore.score_texts(df, depth=4, chunk_bytes=300).collect():
+        assert abs(r["score"] - score(low(text[r["doc_id"]]))) < 1e-4 * (1 + abs(r["score"]))
+
+
+def test_long_texts_go_in_parts():
+    text = ("abc déf " * 3000).encode()
+    data, at = np.frombuffer(b"x" + text + b"yz", np.uint8), np.array([0, 1, 1 + len(text), 3 + len(text)])
+    whole, start = gram_codes(LOWER[data], at, 5)
+    got = list(gram_parts(data, at, 5, 1000))
+    assert len(got) > 10 and np.array_equal(np.concatenate([g[2] for g in got]), whole)
+    got = list(gram_parts(data[1 : 1 + 5000], np.array([0, 5000]), 5, 1000))
+    assert np.array_equal(np.concatenate([g[2] for g in got]), gram_codes(data[1:5001], np.array([0, 5000]), 5)[0])
 
 
 def test_decontamination_keeps_clean_rows_beside_leaking_ones(spark):

@@ -9,7 +9,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
-from namefold.llm.ctw import ContextTree, GramTable, gram_codes, log_gamma, log_kt
+from namefold.llm.ctw import ContextTree, gram_codes, log_gamma, log_kt
 from namefold.llm.decontaminate import ItemIndex, best_match
 from namefold.llm.linealign import common_blocks, patience
 from namefold.llm.runindex import RunIndex
@@ -155,8 +155,4 @@ def test_context_tree():
         p = 10 ** tree.score_codes((np.uint64(context) << np.uint64(8)) | np.arange(256, dtype=np.uint64))
         assert abs(p.sum() - 1) < 1e-9
     again = ContextTree.unpack(tree.pack())
-    table = GramTable(again.grams(), again.score_codes(again.grams()))
-    value, unknown = table.look_up(codes)
-    assert not len(unknown) and np.allclose(value, tree.score_codes(codes), atol=1e-4)
-    _, unknown = table.look_up(np.array([0x787878], np.uint64))
-    assert list(unknown) == [0]
+    assert np.allclose(again.score_codes(codes), tree.score_codes(codes), atol=1e-4)
