@@ -27,7 +27,10 @@ def sorted_neighbourhood_pairs(names: DataFrame, key: str = "name", window: int
 
 
 def token_overlap(names: DataFrame, cap: int = 50) -> DataFrame:
-    """(a, b, overlap): Jaccard similarity of the lower-case token sets of names that share a token at most ``cap`` names have."""
+    """(a, b, overlap): Jaccard similarity of the lower-case token sets of names that share a token at most ``cap`` names have.
+
+    Names that share only tokens of more names aren't compared, as features over the cap propose no pairs in the index.
+    """
     sets = names.select("name", F.array_distinct(F.filter(F.split(F.lower("name"), " "), lambda x: x != "")).alias("t"))
     each = sets.select("name", F.size("t").alias("n"), F.explode("t").alias("token"))
     rare = each.groupBy("token").agg(F.count("*").alias("h")).where((F.col("h") > 1) & (F.col("h") <= cap)).select("token")
@@ -58,8 +61,8 @@ def canopy_pairs(names: DataFrame, loose: float = 0.3, tight: float = 0.6, cap:
         gone = tied.join(centers.select(F.col("name").alias("a")), "a", "left_semi").select(F.col("b").alias("name"))
         open_ = materialize(open_.join(centers, "name", "left_anti").join(gone.distinct(), "name", "left_anti"))
         if not open_.limit(1).count():
-            break
-    return out.distinct()
+            return out.distinct()
+    raise RuntimeError(f"names are left without a canopy after {max_rounds} rounds")
 
 
 def all_pairs(names: DataFrame, limit: int = 20_000) -> DataFrame:

@@ -323,5 +323,5 @@ def connected_names(pairs: DataFrame, max_rounds: int = 100) -> DataFrame:
         new = materialize(step.join(hop, ["kind", "cluster"], "left").select("kind", "u", F.least("cluster", F.coalesce("jump", "cluster")).alias("cluster"), "old"))
         state = new.select("kind", "u", "cluster")
         if not new.where("cluster <> old").limit(1).count():
-            break
-    return state.withColumnRenamed("u", "name")
+            return state.withColumnRenamed("u", "name")
+    raise RuntimeError(f"names did not settle in {max_rounds} rounds")

@@ -54,10 +54,11 @@ def top_names(names: DataFrame, n: int = 200) -> DataFrame:
 
 
 def restricted_recall(clusters: DataFrame, gold: DataFrame, names: DataFrame, n: int = 200) -> DataFrame:
-    """Recall on gold among the ``n`` most frequent names, over clusters that hold one of them."""
+    """Recall on the entities of the ``n`` most frequent names, all their names included, over clusters that hold one of these."""
     top = top_names(names, n).select("kind", "name")
     homes = clusters.join(top, ["kind", "name"], "left_semi").select("kind", "cluster").distinct()
-    return recall(clusters.join(homes, ["kind", "cluster"], "left_semi"), gold.join(top, ["kind", "name"], "left_semi"))
+    few = gold.join(top, ["kind", "name"], "left_semi").select("kind", "entity_id").distinct()
+    return recall(clusters.join(homes, ["kind", "cluster"], "left_semi"), gold.join(few, ["kind", "entity_id"], "left_semi"))
 
 
 def pairwise_scores(clusters: DataFrame, gold: DataFrame) -> DataFrame:

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from namefold.functions.combine import coordination_score
 from namefold.operators.score import name_similarity
+from namefold.plans.choices import small_side
 
 
 def function_values(assertions: DataFrame, functions: DataFrame) -> DataFrame:
@@ -15,7 +16,7 @@ def function_values(assertions: DataFrame, functions: DataFrame) -> DataFrame:
     ``functions``: (rel, kind, key_side), kind ``functional`` or ``one_to_one``. The key side holds the name; a one-to-one
     relation is also read the other way.
     """
-    f = F.broadcast(functions)  # a hand-picked list
+    f = small_side(functions, functions.count())
     held = assertions.select("rel", "arg1", "arg2").join(f, "rel")
     sides = F.when(F.col("kind") == "one_to_one", F.array(F.lit(1), F.lit(2))).otherwise(F.array(F.col("key_side").cast("int")))
     held = held.withColumn("side", F.explode(sides))
@@ -27,8 +28,9 @@ def function_vetoes(pairs: DataFrame, values: DataFrame, match_threshold: float
     va = values.select(F.col("name").alias("a"), "rel", "side", F.col("value").alias("x"))
     vb = values.select(F.col("name").alias("b"), "rel", "side", F.col("value").alias("y"))
     both = pairs.select("a", "b").distinct().join(va, "a").join(vb, ["b", "rel", "side"])
-    sim = name_similarity(F.lit("object"), F.col("x"), F.col("y"))
-    best = both.groupBy("a", "b", "rel", "side").agg(F.max(sim).alias("best"))
+    # values are few next to pairs of names: each two are compared once
+    alike = both.select("x", "y").distinct().withColumn("sim", name_similarity(F.lit("object"), F.col("x"), F.col("y")))
+    best = both.join(alike, ["x", "y"]).groupBy("a", "b", "rel", "side").agg(F.max("sim").alias("best"))
     return best.where(F.col("best") < match_threshold).select("a", "b").distinct()
 
 

@@ -16,7 +16,7 @@ from namefold.operators.matching import greedy_matching, greedy_matching_local
 from namefold.operators.score import score_urn
 from namefold.queries.index import collapsed_object_pairs
 from namefold.queries.models import _URN_ALL, _near_sql
-from namefold.queries.workloads import GOLD
+from namefold.queries.workloads import GOLD, NAMES, TOP
 from namefold.sources import workloads as W
 
 #: Ratios at which each model merges on W1 and W1r, set by hand.
@@ -175,6 +175,7 @@ QUERIES = {
     "fold_objects_only": lambda s, d: _clusters(s, d, "urn", kinds=("object",)),
     "fold_tokens_string": lambda s, d: _tokens_fold(s, d, "string"),
     "fold_tokens_joint": lambda s, d: _tokens_fold(s, d, "joint"),
+    "fold_relations": lambda s, d: cluster_table(run_model(s, d, "joint", workload=W.alias_star_relations, kinds=("relation",), min_count=25)[0]).select("kind", "cluster", F.array_join("names", " | ").alias("names")),
     "relation_models": _relation_fold,
     "rounds_to_fixpoint": lambda s, d: _relation_fold(s, d).select("model", "rounds", "open_merges"),
     "table_mutual": lambda s, d: _report(s, d, {"joint, no mutual recursion": {"model": "joint", "mutual": False}, "joint": {"model": "joint"}}),
@@ -200,6 +201,11 @@ ORACLES = {
     "precision_recall": f"WITH sized AS ({_SIZED}), p AS ({_PREC}), r AS ({_REC}) SELECT 'object' AS kind, n_correct, n_total, n_found, n_gold, round(n_correct / n_total, 6) AS prec, round(n_found / n_gold, 6) AS rec, round(2 * (n_correct / n_total) * (n_found / n_gold) / (n_correct / n_total + n_found / n_gold), 6) AS f1 FROM p, r",
     "precision": f"WITH sized AS ({_SIZED}), p AS ({_PREC}) SELECT 'object' AS kind, n_correct, n_total, n_correct / n_total AS prec FROM p",
     "recall": f"WITH sized AS ({_SIZED}), r AS ({_REC}) SELECT 'object' AS kind, n_found, n_gold, n_found / n_gold AS rec FROM r",
+    "top200_recall": f"""WITH top AS (SELECT name FROM ({TOP}) WHERE kind = 'object'), c AS MATERIALIZED ({_CLUSTERS}), few AS (SELECT DISTINCT entity_id FROM c SEMI JOIN top ON c.name = top.name), gold AS MATERIALIZED (SELECT name, entity_id FROM c WHERE entity_id IN (FROM few)),
+here AS (SELECT gold.name, gold.entity_id, c.cluster, count(*) OVER (PARTITION BY c.cluster) AS n FROM c JOIN gold ON gold.name = c.name WHERE c.cluster IN (SELECT cluster FROM c SEMI JOIN top ON c.name = top.name)),
+part AS (SELECT entity_id, max(n) AS n FROM (SELECT entity_id, cluster, count(*) AS n FROM here WHERE n > 1 GROUP BY ALL) GROUP BY entity_id), size AS (SELECT entity_id, count(*) AS size FROM gold GROUP BY entity_id HAVING count(*) > 1)
+SELECT 'object' AS kind, sum(coalesce(n, 0))::BIGINT AS n_found, sum(size)::BIGINT AS n_gold, sum(coalesce(n, 0)) / sum(size) AS rec FROM size LEFT JOIN part USING (entity_id)""",
+    "canonical_names": f"SELECT kind, cluster, name FROM (SELECT c.kind, c.cluster, c.name, row_number() OVER (PARTITION BY c.cluster ORDER BY freq DESC, c.name) AS r FROM ({_CLUSTERS}) c JOIN ({NAMES}) n ON n.kind = c.kind AND n.name = c.name) WHERE r = 1",
     "pairwise_scores": f"WITH c AS ({_CLUSTERS}), f AS (SELECT (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY cluster, entity_id)) AS tp, (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY cluster)) AS predicted, (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY entity_id)) AS actual) SELECT 'object' AS kind, tp::BIGINT AS tp, predicted::BIGINT AS predicted, actual::BIGINT AS actual, tp / predicted AS prec, tp / actual AS rec FROM f",
     "cluster_table": f"SELECT kind, cluster, string_agg(name, '|' ORDER BY name) AS names FROM ({_CLUSTERS}) GROUP BY kind, cluster HAVING count(*) > 1",
     "connected_names": f"WITH RECURSIVE p AS ({_near_sql("SELECT name FROM (" + GOLD + ") WHERE kind = 'object'")}), e AS (SELECT a, b FROM p UNION SELECT b, a FROM p), r AS (SELECT DISTINCT a AS name, a AS z FROM e UNION SELECT r.name, e.b FROM r JOIN e ON r.z = e.a) SELECT 'object' AS kind, name, min(z) AS cluster FROM r GROUP BY name",
