@@ -16,7 +16,7 @@ from namefold.operators.matching import greedy_matching, greedy_matching_local
 from namefold.operators.score import score_urn
 from namefold.queries.index import collapsed_object_pairs
 from namefold.queries.models import _URN_ALL, _near_sql
-from namefold.queries.workloads import GOLD, NAMES, TOP
+from namefold.queries.workloads import GOLD, NAMES, STAR_SET, TOP
 from namefold.sources import workloads as W
 
 #: Ratios at which each model merges on W1 and W1r, set by hand.
@@ -205,6 +205,10 @@ ORACLES = {
 here AS (SELECT gold.name, gold.entity_id, c.cluster, count(*) OVER (PARTITION BY c.cluster) AS n FROM c JOIN gold ON gold.name = c.name WHERE c.cluster IN (SELECT cluster FROM c SEMI JOIN top ON c.name = top.name)),
 part AS (SELECT entity_id, max(n) AS n FROM (SELECT entity_id, cluster, count(*) AS n FROM here WHERE n > 1 GROUP BY ALL) GROUP BY entity_id), size AS (SELECT entity_id, count(*) AS size FROM gold GROUP BY entity_id HAVING count(*) > 1)
 SELECT 'object' AS kind, sum(coalesce(n, 0))::BIGINT AS n_found, sum(size)::BIGINT AS n_gold, sum(coalesce(n, 0)) / sum(size) AS rec FROM size LEFT JOIN part USING (entity_id)""",
+    "collapse_objects": f"WITH c AS MATERIALIZED (SELECT name, cluster FROM ({_CLUSTERS})) SELECT DISTINCT rel, coalesce(x.cluster, arg1) AS arg1, coalesce(y.cluster, arg2) AS arg2 FROM ({STAR_SET}) LEFT JOIN c x ON x.name = arg1 LEFT JOIN c y ON y.name = arg2",
+    "error_report": f"""WITH c AS MATERIALIZED ({_CLUSTERS}), m AS (SELECT name, count(DISTINCT entity_id) AS meanings FROM c GROUP BY name), h AS (SELECT entity_id, count(DISTINCT cluster) AS homes FROM c GROUP BY entity_id),
+p AS (SELECT cluster, count(DISTINCT name) AS n, count(DISTINCT entity_id) AS e, max(meanings) AS meanings, min(homes) AS homes FROM c JOIN m USING (name) JOIN h USING (entity_id) GROUP BY cluster)
+SELECT 'object' AS kind, CASE WHEN meanings > 1 AND e > 1 THEN 'homonym' WHEN e = 1 THEN 'pure' WHEN homes > 1 THEN 'split' ELSE 'mixed' END AS class, count(*) AS clusters, sum(n)::BIGINT AS names FROM p WHERE n > 1 GROUP BY ALL""",
     "canonical_names": f"SELECT kind, cluster, name FROM (SELECT c.kind, c.cluster, c.name, row_number() OVER (PARTITION BY c.cluster ORDER BY freq DESC, c.name) AS r FROM ({_CLUSTERS}) c JOIN ({NAMES}) n ON n.kind = c.kind AND n.name = c.name) WHERE r = 1",
     "pairwise_scores": f"WITH c AS ({_CLUSTERS}), f AS (SELECT (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY cluster, entity_id)) AS tp, (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY cluster)) AS predicted, (SELECT sum(n * (n - 1)) // 2 FROM (SELECT count(*) AS n FROM c GROUP BY entity_id)) AS actual) SELECT 'object' AS kind, tp::BIGINT AS tp, predicted::BIGINT AS predicted, actual::BIGINT AS actual, tp / predicted AS prec, tp / actual AS rec FROM f",
     "cluster_table": f"SELECT kind, cluster, string_agg(name, '|' ORDER BY name) AS names FROM ({_CLUSTERS}) GROUP BY kind, cluster HAVING count(*) > 1",

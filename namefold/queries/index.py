@@ -157,6 +157,7 @@ ORACLES = {
     "feature_index_strict": _index_sql("< 20"),
     "capped_share": _capped_sql(FEATS, 20),
     "capped_share_actors": _capped_sql(features_sql(f"SELECT DISTINCT * FROM ({W.SQL['actors']})", "object"), 50),
+    "log_cap_actors": f"WITH k AS (SELECT greatest(50, floor(50 * ln(greatest(count(*), 2)) / ln(1000000)))::INT AS cap FROM ({W.SQL['actors']})), f AS (SELECT kind, x, y, count(*) AS n FROM ({features_sql('SELECT DISTINCT * FROM (' + W.SQL['actors'] + ')', 'object')}) GROUP BY ALL) SELECT kind, count(*) AS features, count(*) FILTER (n > cap) AS capped, count(*) FILTER (n > cap) / count(*) AS share, cap FROM f, k GROUP BY kind, cap",
     "capped_share_tokens": _capped_sql(features_sql(f"SELECT DISTINCT * FROM ({W.SQL['tokens']})", "object"), 50),
     "candidate_pairs": pairs_sql(FEATS, 50),
     "candidate_pairs_join": pairs_sql(FEATS, 50),
