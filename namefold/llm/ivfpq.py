@@ -1,8 +1,10 @@
 """Approximate nearest neighbours: inverted lists of coarse centroids, product-quantised residuals, exact reranking.
 
 Centroids and codebooks are fitted on a bounded sample. Every vector is indexed: its list, and a code of its residual.
-A query visits the lists of its nearest centroids; codes are ranked there by a table of partial distances of the query's
-residual, the best ``per_list`` of each list and then ``shortlist`` of the query are kept, and those are ranked again by exact distances.
+There are more lists the more vectors there are. How many of them a query visits is measured on the sample: as many as
+hold the wanted share of the sample's own true neighbours. Codes are ranked there by a table of partial distances of the
+query's residual, the best ``per_list`` of each list and then ``shortlist`` of the query are kept, and those are ranked
+again by exact distances.
 """
 
 from __future__ import annotations
@@ -63,11 +65,25 @@ class Quantizer:
         residual = x - self.centers[near]
         return near, np.stack([nearest(np.ascontiguousarray(residual[:, p]), b)[0] for p, b in zip(self.parts, self.books, strict=True)], 1).astype(np.uint8)
 
-    def probes(self, x: np.ndarray, n: int) -> np.ndarray:
-        """The ``n`` nearest lists of each query."""
+    def by_distance(self, x: np.ndarray) -> np.ndarray:
+        """All lists, the nearest of each query first."""
         d = (self.centers**2).sum(1) - 2 * x @ self.centers.T
-        n = min(n, len(self.centers))
-        return np.argsort(d, axis=1, kind="stable")[:, :n]
+        return np.argsort(d, axis=1, kind="stable")
+
+    def probes_for(self, sample: np.ndarray, share: float, top: int = 10, asked: int = 400, seed: int = 9) -> int:
+        """The fewest nearest lists that hold ``share`` of the ``top`` true neighbours, within ``sample``, of some of its rows."""
+        rows = np.random.default_rng(seed).choice(len(sample), min(asked, len(sample)), replace=False)
+        x = sample[rows]
+        d = (sample**2).sum(1) - 2 * x @ sample.T
+        d[np.arange(len(rows)), rows] = np.inf
+        top = min(top, len(sample) - 1)
+        if top < 1:
+            return 1
+        true = np.argpartition(d, top - 1, axis=1)[:, :top]
+        home = nearest(sample, self.centers)[0][true]
+        place = np.argsort(self.by_distance(x), axis=1)
+        needed = np.sort(np.take_along_axis(place, home, 1).ravel())
+        return int(needed[min(len(needed) - 1, int(np.ceil(share * len(needed))) - 1)]) + 1
 
     def tables(self, x: np.ndarray, at: int) -> np.ndarray:
         """(slices, 256) partial squared distances of the query's residual in list ``at``."""
@@ -89,15 +105,18 @@ def _matrix(column: pa.Array, dim: int) -> np.ndarray:
 
 
 def search(
-    vectors: DataFrame, queries: DataFrame, *, top: int = 10, lists: int = 128, slices: int = 32, probes: int = 80, shortlist: int = 300, per_list: int = 48, sample_rows: int = 20_000, block: int = 4_096, query_block: int = 256
+    vectors: DataFrame, queries: DataFrame, *, top: int = 10, lists: int | None = None, slices: int = 32, probes: int | None = None, share: float = 0.95, shortlist: int = 300, per_list: int = 48, sample_rows: int = 20_000, block: int = 4_096, query_block: int = 256
 ) -> DataFrame:
     """query_id, rank, vec_id, score: the ``top`` nearest found of each query among all vectors but the query's own row.
 
     Score is the Euclidean distance in double precision on the original vectors; ties go to the smaller vec_id. Vectors
     that are null, zero, of another length than most, or hold null or non-finite components take no part; rows without
-    vec_id neither. Repeated rows are candidates each, and a query's own id is never its neighbour. A query with fewer
-    candidates gets all that its probed lists hold, and all lists are probed where that would leave it short. Extra
-    columns are ignored; an empty table gives no rows. ``sample_rows`` bounds what the index is fitted on.
+    vec_id neither. Repeated rows are candidates each, and a query's own id is never its neighbour; of a query id
+    with several vectors the least is asked. Extra columns are ignored; an empty table gives no rows.
+
+    ``sample_rows`` bounds what the index is fitted on. ``lists`` is twice the square root of the number of vectors, 32
+    rows of the sample a list at least, where it is not given; ``probes`` is measured on the sample (``probes_for``) for
+    ``share``. A query goes on to further lists until those it visits hold ``shortlist`` vectors besides itself, or all.
     """
     spark = vectors.sparkSession
     usable = vectors.where(sound() & F.col("vec_id").isNotNull()).select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("v"))
@@ -111,7 +130,9 @@ def search(
     sample = _matrix(picked.orderBy("vec_id").limit(2 * sample_rows).select("v").toArrow().column(0).combine_chunks(), dim)
     if len(sample) == 0:
         sample = _matrix(usable.limit(1000).select("v").toArrow().column(0).combine_chunks(), dim)
-    index = Quantizer(np.unique(sample, axis=0), lists, min(slices, dim))
+    sample = np.unique(sample, axis=0)
+    index = Quantizer(sample, lists or max(1, min(int(2 * n**0.5), len(sample) // 32)), min(slices, dim))
+    wide = probes or index.probes_for(sample, share, top)
     sent = spark.sparkContext.broadcast(index)
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -121,16 +142,20 @@ def search(
 
     base = cut(usable.mapInArrow(encode, "vec_id long, v array<double>, list int, code binary"))
     asked = queries.where(sound() & F.col("vec_id").isNotNull()).select(F.col("vec_id").cast("long").alias("query_id"), F.col("embedding").cast("array<double>").alias("q")).where(F.size("q") == dim)
-    asked = asked.dropDuplicates(["query_id"])
+    asked = asked.groupBy("query_id").agg(F.min("q").alias("q"))
     sizes = base.groupBy("list").count().withColumn("parts", F.ceil(F.col("count") / block).cast("int"))
-    n_lists = len(index.centers)
-    wide = n_lists if n <= 4 * shortlist else min(probes, n_lists)
+    held = np.zeros(len(index.centers), np.int64)
+    for row in sizes.collect():  # a row a list
+        held[row["list"]] = row["count"]
 
     def visit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            got = sent.value.probes(_matrix(batch.column(1), dim), wide)
-            row = np.repeat(np.arange(batch.num_rows), got.shape[1])
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row)), batch.column(1).take(pa.array(row)), pa.array(got.ravel(), pa.int32())], names=["query_id", "q", "list"])
+            if not batch.num_rows:
+                continue
+            got = sent.value.by_distance(_matrix(batch.column(1), dim))
+            before = np.cumsum(held[got], axis=1) - held[got]
+            row, at = np.nonzero((np.arange(got.shape[1]) < wide) | (before <= shortlist))
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row)), batch.column(1).take(pa.array(row)), pa.array(got[row, at], pa.int32())], names=["query_id", "q", "list"])
 
     visits = asked.mapInArrow(visit, "query_id long, q array<double>, list int").join(sizes.select("list", "parts"), "list")
     visits = visits.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select("list", "part", "query_id", "q")

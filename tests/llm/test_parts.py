@@ -156,3 +156,15 @@ def test_context_tree():
         assert abs(p.sum() - 1) < 1e-9
     again = ContextTree.unpack(tree.pack())
     assert np.allclose(again.score_codes(codes), tree.score_codes(codes), atol=1e-4)
+
+
+def test_probes_are_measured():
+    from namefold.llm.ivfpq import Quantizer
+
+    draw = np.random.default_rng(3)
+    grouped = (draw.normal(size=(20, 8)) * 20)[draw.integers(0, 20, 2000)] + draw.normal(size=(2000, 8))
+    noise = draw.normal(size=(2000, 8))
+    few, many = (Quantizer(x, 20, 4).probes_for(x, 0.95) for x in (grouped, noise))
+    assert few <= 3 < many <= 20
+    assert Quantizer(noise, 20, 4).probes_for(noise, 1.0) >= many
+    assert Quantizer(noise[:1], 1, 4).probes_for(noise[:1], 0.95) == 1
