@@ -152,16 +152,21 @@ def development_split(gold: DataFrame, tenths: int = 3) -> DataFrame:
     return gold.where(F.pmod("entity_id", F.lit(10)) < tenths)
 
 
-def error_report(clusters: DataFrame, gold: DataFrame) -> DataFrame:
+def error_report(clusters: DataFrame, gold: DataFrame, extracted: DataFrame | None = None) -> DataFrame:
     """(kind, class, clusters, names): clusters of two or more by what is wrong with them.
 
     ``pure``; ``homonym``: wrong, and a name in it belongs to several entities; ``split``: wrong, all its entities have
-    names elsewhere too; ``mixed``: wrong otherwise.
+    names elsewhere too; ``mixed``: wrong otherwise. Wrong clusters of names out of ``extracted`` (kind, name), known
+    errors of extraction, are ``extraction``.
     """
     meanings = gold.groupBy("kind", "name").agg(F.count_distinct("entity_id").alias("meanings"))
     joined = clusters.select("kind", "name", "cluster").join(gold.select("kind", "name", "entity_id"), ["kind", "name"]).join(meanings, ["kind", "name"])
-    per = joined.groupBy("kind", "cluster").agg(F.count_distinct("name").alias("n"), F.count_distinct("entity_id").alias("entities"), F.max("meanings").alias("meanings")).where("n > 1")
+    known = F.lit(False)
+    if extracted is not None:
+        joined = joined.join(extracted.select("kind", "name", F.lit(True).alias("_known")).distinct(), ["kind", "name"], "left")
+        known = F.coalesce("_known", F.lit(False))
+    per = joined.groupBy("kind", "cluster").agg(F.count_distinct("name").alias("n"), F.count_distinct("entity_id").alias("entities"), F.max("meanings").alias("meanings"), F.min(known).alias("known")).where("n > 1")
     spread = joined.groupBy("kind", "entity_id").agg(F.count_distinct("cluster").alias("homes"))
     apart = joined.join(spread, ["kind", "entity_id"]).groupBy("kind", "cluster").agg(F.min("homes").alias("homes"))
-    what = F.when((F.col("meanings") > 1) & (F.col("entities") > 1), "homonym").when(F.col("entities") == 1, "pure").when(F.col("homes") > 1, "split").otherwise("mixed")
+    what = F.when((F.col("meanings") > 1) & (F.col("entities") > 1), "homonym").when(F.col("entities") == 1, "pure").when(F.col("known"), "extraction").when(F.col("homes") > 1, "split").otherwise("mixed")
     return per.join(apart, ["kind", "cluster"]).groupBy("kind", what.alias("class")).agg(F.count("*").alias("clusters"), F.sum("n").alias("names"))

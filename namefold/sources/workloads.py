@@ -118,6 +118,15 @@ def talk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return said.select(F.concat(F.col("role"), F.lit(" says")).alias("rel"), F.format_string("conv %d", F.col("conv_id")).alias("arg1"), "arg2")
 
 
+def flawed_star(spark: SparkSession, sf_dir: str, every: int = 25) -> DataFrame:
+    """W1 with known errors: every so often two customers share a name, and a part is always read as two names."""
+    number = F.regexp_extract("arg1", r"^Cust ([0-9]+)$", 1).try_cast("long")
+    shared = F.when(F.pmod(number, F.lit(every)) == 1, F.format_string("Cust %d", number - 1)).otherwise(F.col("arg1"))
+    part = F.regexp_extract("arg2", r"^part ([0-9]+)$", 1).try_cast("long")
+    halves = F.when(F.pmod(part, F.lit(every)) == 2, F.array(F.concat("arg2", F.lit(" left")), F.concat("arg2", F.lit(" right")))).otherwise(F.array("arg2"))
+    return alias_star(spark, sf_dir).select("rel", shared.alias("arg1"), F.explode(halves).alias("arg2"))
+
+
 WORKLOADS = {
     "alias_star": alias_star, "alias_relations": alias_star_relations, "plain": plain, "geography": geography, "tokens": tokens, "doc_lines": document_lines, "links": page_links, "host_links": host_links, "actors": actors,
     "passages": passages, "talk": talk,
@@ -132,6 +141,20 @@ def customer_gold(spark: SparkSession, sf_dir: str) -> DataFrame:
     return objects.union(relations)
 
 
+def split_parts(spark: SparkSession, sf_dir: str, every: int = 25) -> DataFrame:
+    """(kind, name, entity_id) of the halves in ``flawed_star``: things of their own, with ids below 0."""
+    parts = table(spark, sf_dir, "part").where(F.col("p_partkey") % every == 2).select("p_partkey", F.explode(F.array(F.lit("left"), F.lit("right"))).alias("half"))
+    return parts.select(F.lit("object").alias("kind"), F.format_string("part %d %s", "p_partkey", "half").alias("name"), (-2 * F.col("p_partkey") - (F.col("half") == "right").cast("long")).cast("long").alias("entity_id"))
+
+
+def flawed_gold(spark: SparkSession, sf_dir: str, every: int = 25) -> DataFrame:
+    """Gold of ``flawed_star``'s customers and halves; a shared name belongs to two entities."""
+    gold = customer_gold(spark, sf_dir).where("kind = 'object'")
+    shared = F.col("name").rlike(r"^Cust [0-9]+$") & (F.col("entity_id") % every == 1)
+    gold = gold.withColumn("name", F.when(shared, F.format_string("Cust %d", F.col("entity_id") - 1)).otherwise(F.col("name")))
+    return gold.distinct().unionByName(split_parts(spark, sf_dir, every))
+
+
 def relation_gold(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Gold clusters of W1r's relations: three names for each priority and flag."""
     groups = _facts(spark, sf_dir).select("o_orderpriority", "l_returnflag").distinct()
@@ -171,3 +194,5 @@ UNION ALL {_STAR}""",
     "passages": f"SELECT 'contains passage' AS rel, printf('doc %d', doc_id) AS arg1, {_SENTENCES} AS arg2 FROM documents UNION ALL SELECT 'contains passage', printf('item %d', item_id), {_SENTENCES} FROM benchmark",
     "talk": f"SELECT role || ' says' AS rel, printf('conv %d', conv_id) AS arg1, {_SENTENCES} AS arg2 FROM conversations",
 }
+SQL_FLAWED = f"""SELECT rel, CASE WHEN regexp_matches(arg1, '^Cust [0-9]+$') AND split_part(arg1, ' ', 2)::BIGINT % 25 = 1 THEN printf('Cust %d', split_part(arg1, ' ', 2)::BIGINT - 1) ELSE arg1 END AS arg1,
+unnest(CASE WHEN split_part(arg2, ' ', 2)::BIGINT % 25 = 2 THEN [arg2 || ' left', arg2 || ' right'] ELSE [arg2] END) AS arg2 FROM ({_STAR})"""
