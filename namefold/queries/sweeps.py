@@ -61,8 +61,8 @@ def _shown(df: DataFrame, *keys: str) -> DataFrame:
 def _measured(spark, sf_dir) -> DataFrame:
     """Every model on the held-out entities at the threshold that was best on the development entities."""
     scored, gold = all_scores(spark, sf_dir), _gold(spark, sf_dir)
-    picked = best_thresholds(model_sweep(scored, development_split(gold), BARS))
-    return at_thresholds(scored, _held_out(gold), picked)
+    picked = materialize(best_thresholds(model_sweep(scored, development_split(gold), BARS)))
+    return materialize(at_thresholds(scored, _held_out(gold), picked))
 
 
 def _picked(spark, sf_dir) -> DataFrame:
@@ -193,6 +193,12 @@ _BAD_GOLD = f"""SELECT * FROM ({_gold_sql()}) WHERE NOT regexp_matches(name, '^C
 UNION SELECT 'object', printf('part %d %s', p_partkey, half), -2 * p_partkey - (half = 'right')::INT FROM part CROSS JOIN (SELECT unnest(['left', 'right']) AS half) WHERE p_partkey % 25 = 2"""
 _COPIES = "SELECT rel, arg1 || '~' || i AS arg1, arg2 || '~' || i AS arg2, f FROM (SELECT DISTINCT rel, arg1, arg2 FROM ({star})) CROSS JOIN (SELECT unnest([{factors}]) AS f) CROSS JOIN LATERAL (SELECT unnest(range(1, f + 1)) AS i)"
 _MORE = _COPIES.format(star=STAR, factors="1, 2, 4")
+#: SQL of ``error_classes``; its scan edge by edge is too slow for whole tables, so tests run it on the smallest ones.
+ERROR_CLASSES = f"""WITH g AS MATERIALIZED ({_BAD_GOLD}), e AS MATERIALIZED ({_GREEDY.replace(STAR, _FLAWED)}), c AS MATERIALIZED (SELECT g.name, g.entity_id, coalesce(e.c1, g.name) AS cluster FROM g LEFT JOIN e ON e.c2 = g.name),
+m AS (SELECT name, count(DISTINCT entity_id) AS meanings FROM g GROUP BY name), h AS (SELECT entity_id, count(DISTINCT cluster) AS homes FROM c GROUP BY entity_id),
+p AS (SELECT cluster, count(DISTINCT name) AS n, count(DISTINCT entity_id) AS e, max(meanings) AS meanings, min(homes) AS homes, bool_and(entity_id < 0) AS halves FROM c JOIN m USING (name) JOIN h USING (entity_id) GROUP BY cluster)
+SELECT 'object' AS kind, CASE WHEN meanings > 1 AND e > 1 THEN 'homonym' WHEN e = 1 THEN 'pure' WHEN halves THEN 'extraction' WHEN homes > 1 THEN 'split' ELSE 'mixed' END AS class, count(*) AS clusters, sum(n)::BIGINT AS names FROM p WHERE n > 1 GROUP BY ALL"""
+
 ORACLES = {
     "model_sweep": f"{_WITH} {_shown_sql(_DEV_SWEEP)}",
     "picked_thresholds": f"{_WITH} SELECT * REPLACE (round(f1, 6) AS f1) FROM ({_PICK})",
@@ -207,10 +213,6 @@ LEFT JOIN (SELECT f AS floor, count(*) AS compared, count(*) FILTER (score >= 3)
     "urn_idf_pairs": _IDF,
     "weights_sweep": f"WITH scores AS MATERIALIZED ({_BOTH_WEIGHTS}) SELECT model AS weight, * EXCLUDE (model) FROM ({_shown_sql(_model_sweep_sql('FROM scores', {'count': RATIOS, 'idf': RATIOS}, 'true'))})",
     "assertions_flawed": _FLAWED,
-    "error_classes": f"""WITH g AS MATERIALIZED ({_BAD_GOLD}), e AS MATERIALIZED ({_GREEDY.replace(STAR, _FLAWED)}), c AS MATERIALIZED (SELECT g.name, g.entity_id, coalesce(e.c1, g.name) AS cluster FROM g LEFT JOIN e ON e.c2 = g.name),
-m AS (SELECT name, count(DISTINCT entity_id) AS meanings FROM g GROUP BY name), h AS (SELECT entity_id, count(DISTINCT cluster) AS homes FROM c GROUP BY entity_id),
-p AS (SELECT cluster, count(DISTINCT name) AS n, count(DISTINCT entity_id) AS e, max(meanings) AS meanings, min(homes) AS homes, bool_and(entity_id < 0) AS halves FROM c JOIN m USING (name) JOIN h USING (entity_id) GROUP BY cluster)
-SELECT 'object' AS kind, CASE WHEN meanings > 1 AND e > 1 THEN 'homonym' WHEN e = 1 THEN 'pure' WHEN halves THEN 'extraction' WHEN homes > 1 THEN 'split' ELSE 'mixed' END AS class, count(*) AS clusters, sum(n)::BIGINT AS names FROM p WHERE n > 1 GROUP BY ALL""",
     "assertions_replicated": f"SELECT rel, arg1, arg2 FROM ({_COPIES.format(star=STAR, factors='3')})",
     "replicated_cost": f"""WITH a AS MATERIALIZED ({_MORE}), t AS (SELECT f, 'object' AS kind, arg1 AS name, rel AS x, arg2 AS y FROM a UNION SELECT f, 'object', arg2, rel, arg1 FROM a UNION SELECT f, 'relation', rel, arg1, arg2 FROM a), s AS (SELECT f, count(*) AS m FROM a GROUP BY f)
 SELECT f::INT AS factor, kind, sum(CASE WHEN n <= 50 THEN n * (n - 1) // 2 ELSE 0 END)::BIGINT AS comparisons, 24.5 * any_value(m) * CASE kind WHEN 'object' THEN 2 ELSE 1 END AS bound, any_value(m) AS assertions FROM (SELECT f, kind, x, y, count(*) AS n FROM t GROUP BY ALL) JOIN s USING (f) GROUP BY f, kind""",

@@ -19,6 +19,7 @@ from namefold.operators.features import all_features, nary_features, object_feat
 from namefold.operators.filters import function_filter
 from namefold.operators.index import candidate_pairs, candidate_pairs_join, feature_index, holder_counts, log_cap, shared_counts
 from namefold.operators.matching import greedy_matching
+from namefold.operators.sweeps import at_thresholds, best_thresholds, chi_square_p, model_sweep, replicate
 from namefold.plans.choices import plan_text
 
 
@@ -246,3 +247,27 @@ def test_registered_runs_end_only_when_no_pair_is_left(spark, sf):
     labels, stats = run_model(spark, sf, "urn", workload=lambda s, d: s.createDataFrame(rows, "rel string, arg1 string, arg2 string"), kinds=("object",), mutual=False, min_count=12)
     assert stats.merges[-1] == 0 and stats.rounds > 3
     assert labels.where("name like 'name %'").select("cluster").distinct().count() == 1
+
+
+def test_chi_square_p(spark):
+    rows = spark.createDataFrame([(0.0,), (0.5,), (3.841,), (20.0,)], "x double").select("x", chi_square_p(F.col("x")).alias("p")).collect()
+    assert all(abs(r["p"] - math.erfc(math.sqrt(r["x"] / 2))) < 2e-7 for r in rows)
+
+
+def test_picked_thresholds(spark):
+    names = [(i // 2, n) for i, n in enumerate("abcdef")]
+    pairs = [("m", "object", x, y, 3.0 if e == f else 1.0) for e, x in names for f, y in names if x < y]
+    scored = spark.createDataFrame(pairs, "model string, kind string, a string, b string, score double")
+    gold = spark.createDataFrame([("object", n, e) for e, n in names], "kind string, name string, entity_id long")
+    sweep = model_sweep(scored, gold, {"m": [0.5, 2.0, 3.0, 4.0]})
+    got = {r["threshold"]: (r["pairs"], r["true_pairs"], r["total"]) for r in sweep.collect()}
+    assert got == {0.5: (15, 3, 3), 2.0: (3, 3, 3), 3.0: (3, 3, 3), 4.0: (0, 0, 3)}
+    best = best_thresholds(sweep)
+    assert [(r["threshold"], r["f1"]) for r in best.collect()] == [(3.0, 1.0)]
+    assert at_thresholds(scored, gold, best).first()["true_pairs"] == 3
+
+
+def test_replicate_keeps_copies_apart(spark):
+    a = spark.createDataFrame([("r", "x", "y"), ("s", "x", "z")], "rel string, arg1 string, arg2 string")
+    got = {tuple(r) for r in replicate(a, 2).collect()}
+    assert got == {("r", "x~1", "y~1"), ("s", "x~1", "z~1"), ("r", "x~2", "y~2"), ("s", "x~2", "z~2")}
