@@ -14,7 +14,7 @@ from namefold.operators.cluster import initial_clusters, relabel
 from namefold.operators.cosine import cosine_pairs
 from namefold.operators.evaluate import development_split, error_report
 from namefold.operators.features import all_features, object_features
-from namefold.operators.index import candidate_pairs, comparison_cost, feature_index, feature_sizes, shared_counts, with_sizes
+from namefold.operators.index import comparison_cost, sized_pairs
 from namefold.operators.matching import greedy_matching
 from namefold.operators.score import score_joint, score_strings, score_urn
 from namefold.operators.sweeps import at_thresholds, best_thresholds, frequency_floors, model_sweep, neighbour_tests, replicate, smoothing_sweep, weighted_counts
@@ -96,7 +96,7 @@ def _weights(spark, sf_dir) -> DataFrame:
 
 def _flawed_pairs(spark, sf_dir) -> DataFrame:
     f = object_features(W.flawed_star(spark, sf_dir).select(F.lit("acquired").alias("rel"), "arg1", "arg2").distinct())
-    return with_sizes(shared_counts(candidate_pairs(feature_index(f)), f), feature_sizes(f))
+    return sized_pairs(f)
 
 
 def _errors(spark, sf_dir) -> DataFrame:
