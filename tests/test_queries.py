@@ -46,3 +46,12 @@ def test_entry(spark):
     df = entry.entry(spark)
     assert df.limit(5).count() == 5
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+@pytest.mark.parametrize("name", ["chi_square", "op_sql_functions"])
+def test_reads_a_table(spark, sf, duck, name):
+    df = queries.QUERIES[name](spark, sf)
+    assert df.inputFiles()
+    columns = sorted(df.columns)
+    got = sorted(tuple(plain(r[c]) for c in columns) for r in df.collect())
+    assert got and got == sorted(tuple(plain(v) for v in r) for r in duck.execute(f"SELECT {', '.join(columns)} FROM ({queries.ORACLES[name]})").fetchall())
