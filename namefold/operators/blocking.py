@@ -7,23 +7,24 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 
-def sorted_neighbourhood_pairs(names: DataFrame, key: str = "name", window: int = 5) -> DataFrame:
+def sorted_neighbourhood_pairs(names: DataFrame, key: str = "name", window: int = 5, run: int = 10_000) -> DataFrame:
     """(a, b, distance) of names at most ``window`` - 1 places apart in the order of ``key`` (then name).
 
-    The order is cut into ranges by key prefix, whose places follow from counting the ranges before, so no task sorts
-    all names; places are exact.
+    The order is cut into ranges, of which only the sizes come to the driver, and then into runs of places that also hold
+    the last places of the run before; so no task sorts all names, and nothing is joined by name.
     """
-    cut = names.select("name", F.col(key).alias("_s")).withColumn("_g", F.substring("_s", 1, 12))
-    counts = cut.groupBy("_g").agg(F.count("*").alias("n"))
-    before = Window.orderBy("_g").rowsBetween(Window.unboundedPreceding, -1)
-    start = counts.withColumn("_from", F.coalesce(F.sum("n").over(before), F.lit(0))).select("_g", "_from")
-    inside = Window.partitionBy("_g").orderBy("_s", "name")
-    placed = cut.join(start, "_g").withColumn("place", F.col("_from") + F.row_number().over(inside)).select("name", "place")
-    ahead = placed.withColumn("place", F.explode(F.transform(F.sequence(F.lit(1), F.lit(window - 1)), lambda d: F.col("place") + d)))
-    near = placed.select(F.col("name").alias("y"), "place").join(ahead.select(F.col("name").alias("x"), "place"), "place")
-    place = placed.select(F.col("name").alias("y"), F.col("place").alias("py"))
-    near = near.join(place, "y").join(place.select(F.col("y").alias("x"), F.col("py").alias("px")), "x")
-    return near.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), (F.col("py") - F.col("px")).cast("int").alias("distance"))
+    from namefold.operators.cluster import numbered
+
+    run = max(window, run)
+    last, place = F.lit(run - window + 1), F.col("id") - 1
+    runs = F.when(place % run >= last, F.array(F.floor(place / run), F.floor(place / run) + 1)).otherwise(F.array(F.floor(place / run)))
+    placed = numbered(names, key).select("name", place.alias("place"), F.explode(runs).alias("run"))
+    within = Window.partitionBy("run").orderBy("place")
+    placed = placed.withColumns({f"_{d}": F.lead("name", d).over(within) for d in range(1, window)})
+    ahead = [F.struct(F.col(f"_{d}").alias("y"), F.lit(d).alias("distance")) for d in range(1, window)]
+    near = placed.select("run", "place", F.col("name").alias("x"), F.explode(F.array(*ahead)).alias("n"))
+    near = near.where(F.col("n.y").isNotNull() & ((F.floor(F.col("place") / run) == F.col("run")) | (F.col("place") + F.col("n.distance") >= F.col("run") * run)))
+    return near.select(F.least("x", "n.y").alias("a"), F.greatest("x", "n.y").alias("b"), F.col("n.distance").cast("int").alias("distance"))
 
 
 def token_overlap(names: DataFrame, cap: int = 50) -> DataFrame:

@@ -5,7 +5,6 @@ from __future__ import annotations
 import re
 
 import pytest
-from pyspark.sql import functions as F
 
 from namefold import queries
 from namefold.operators import pairblocks
@@ -53,3 +52,15 @@ def test_small_pieces(spark, monkeypatch):
     dealt = pa.Table.from_batches(list(pairblocks._deal_lists(2, False, False)(iter([batch])))).sort_by([("kind", "ascending"), ("block", "ascending")])
     out = pa.Table.from_batches(list(pairblocks._count(False, False, False, False, False)(iter(dealt.to_batches())))).to_pylist()
     assert sorted((r["a"] + r["b"], r["k"]) for r in out) == [("ab", 1), ("ac", 1), ("ad", 1), ("ae", 1), ("bc", 2), ("bd", 2), ("be", 1), ("cd", 2), ("ce", 1), ("de", 1)]
+
+
+def test_neighbours_without_one_task_for_all(spark):
+    from namefold.operators.blocking import sorted_neighbourhood_pairs
+
+    words = sorted([f"Customer No {i}" for i in range(40)] + [f"x{i}" for i in range(30)])
+    names = spark.createDataFrame([(w,) for w in words], "name string")
+    want = sorted((words[i], words[i + d], d) for i in range(len(words)) for d in (1, 2, 3) if i + d < len(words))
+    for options in ({}, {"run": 7}, {"run": 4}):
+        near = sorted_neighbourhood_pairs(names, window=4, **options)
+        assert sorted(tuple(r) for r in near.collect()) == want
+    assert "SinglePartition" not in plan_text(near)
