@@ -2,7 +2,8 @@
 
 1. Each text becomes its set of word shingles, a signature and band keys. Equal sets collapse to one class.
 2. In every bucket of a band all classes are compared with the bucket's smallest one: as many pairs as entries.
-3. Buckets whose classes are now one group are done. What is left are buckets with several groups. There, classes whose
+3. The smallest class of a bucket has met all the others. Buckets whose other classes are now one group are done, so those
+   of two classes always are. What is left are buckets with several groups. There, classes whose
    shingles nobody else left over has can't reach the threshold and go; of buckets with the same classes one stays. The
    others are compared across groups, a block of the bucket against a block of the bucket at a time, as products of
    sparse 0/1 matrices. No pair is emitted unless it is a link, and no bucket is cut off.
@@ -151,7 +152,7 @@ def _cross_links(percent: int):
 
 
 def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, percent: int, block: int) -> DataFrame:
-    """(node, component) after the comparisons that the first one left open. ``entries``: (no, band, doc_id); ``found``: (node, component).
+    """(node, component) after the comparisons that the first one left open. ``entries``: (no, band, doc_id), the smallest of each bucket aside; ``found``: (node, component).
 
     Where buckets are large, a few bands go first: the groups they make settle most buckets of the others.
     """
@@ -210,7 +211,7 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, m: int =
     """
     sketch = cut(sketches(docs, k, m, rows))
     full = sketch.where("doc_id is not null and n_shingles > 0")
-    classes = full.groupBy("key_a", "key_b").agg(F.min("doc_id").alias("rep"), F.min_by("bands", "doc_id").alias("bands"))
+    classes = full.groupBy("key_a", "key_b").agg(F.min("doc_id").alias("rep"), F.min("n_shingles").alias("size"), F.min_by("bands", "doc_id").alias("bands"))
     classes = cut(classes)
     entries = classes.select(F.posexplode("bands").alias("no", "band"), F.col("rep").alias("doc_id"))
     least = entries.groupBy("band").agg(F.min("doc_id").alias("pivot"), F.max("doc_id").alias("last")).where("pivot < last").select("band", "pivot")
@@ -220,13 +221,17 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, m: int =
     hit = F.expr("shiftrightunsigned(b, cast(band & 63 as int)) & 1") == 1
     entries = entries.withColumn("w", word).join(F.broadcast(shared), "w").where(hit).drop("w", "b")  # at most 65,536 rows: keeps the entries that are alone from the join
     entries = cut(entries.join(least, "band"))
-    star = cut(entries.where("doc_id <> pivot").select(F.col("pivot").alias("u"), F.col("doc_id").alias("v")).distinct())
+    entries = entries.where("doc_id <> pivot")
+    star = entries.select(F.col("pivot").alias("u"), F.col("doc_id").alias("v")).distinct()
+    for end in ("u", "v"):
+        star = star.join(classes.select(F.col("rep").alias(end), F.col("size").alias(f"n_{end}")), end)
+    star = cut(star.where(100 * F.least("n_u", "n_v") >= percent * F.greatest("n_u", "n_v")).select("u", "v").distinct())  # others can't be links, so their sets stay where they are
     sets = cut(_sets_of(docs, star.select(F.col("u").alias("doc_id")).union(star.select(F.col("v").alias("doc_id"))).distinct(), k))
-    pairs = star.join(sets.withColumnRenamed("shingles", "b"), star["v"] == sets["doc_id"]).drop("doc_id")
+    pairs = star.join(sets.select(F.col("doc_id").alias("v"), F.col("shingles").alias("b")), "v")  # like the next join, so that both can use one exchange
     pairs = pairs.join(sets.select(F.col("doc_id").alias("u"), F.col("shingles").alias("a")), "u").select("u", "v", "a", "b")
     links = cut(pairs.mapInArrow(_linked(percent), "u long, v long"))
     found = connected(links)
-    found = _residual(docs, entries, found, k, percent, block)
+    found = _residual(docs, entries.drop("pivot"), found, k, percent, block)
     twice = full.join(classes.select("key_a", "key_b", "rep"), ["key_a", "key_b"]).where("doc_id <> rep").select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
     found = connected(found.select(F.col("node").alias("u"), F.col("component").alias("v")).union(twice))
     out = sketch.join(found, sketch["doc_id"] == found["node"], "left")

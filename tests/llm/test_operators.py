@@ -90,6 +90,20 @@ def test_near_duplicates_chain_beyond_the_first_comparison(spark):
     assert set(got.values()) == {0}
 
 
+def test_near_duplicates_fetches_sets_only_where_links_are_open(spark, monkeypatch):
+    """Texts alike in part meet in buckets of two, which one comparison settles; sizes too far apart need none."""
+    base = [f"w{i}" for i in range(5000)]
+    alike = [" ".join(base[i * 200 + j * 10 : i * 200 + j * 10 + 100]) for i in range(12) for j in range(2)]
+    part = [" ".join(base[3000 + i * 150 : 3000 + i * 150 + n]) for i in range(12) for n in (100, 75)]
+    d = spark.createDataFrame(list(enumerate(alike + part)), "doc_id long, text string")
+    fetch, asked = neardup._sets_of, []
+    monkeypatch.setattr(neardup, "_sets_of", lambda docs, ids, k: (asked.append(sorted(r["doc_id"] for r in ids.collect())), fetch(docs, ids, k))[1])
+    got = neardup.near_duplicates(d, k=3, percent=85).collect()
+    assert all(r["kept"] for r in got)
+    assert asked[0] and max(asked[0]) < len(alike)
+    assert asked[1] == []
+
+
 def test_components(spark):
     rng = random.Random(4)
     links = [(rng.randrange(200), rng.randrange(200)) for _ in range(130)] + [(i, i + 1) for i in range(300, 340)]
