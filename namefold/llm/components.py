@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from namefold.llm.shared import cut
+from namefold.llm.shared import cut, lean
 
 
 def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -43,7 +43,7 @@ def connected(links: DataFrame, max_rounds: int = 60) -> DataFrame:
     smaller neighbours among themselves (the two star operations), which ends after a few rounds. Each round is
     written to the shared folder. Self-links and repeated links do no harm; an empty table gives none.
     """
-    e = cut(links.select(F.col("u").cast("long"), F.col("v").cast("long")).where("u <> v").mapInArrow(_contract, "u long, v long").distinct())
+    e = cut(links.select(F.col("u").cast("long"), F.col("v").cast("long")).where("u <> v").mapInArrow(lean(_contract), "u long, v long").distinct())
     for _ in range(max_rounds):
         state = e.groupBy("u").agg(F.count("*").alias("n"), F.min("v").alias("v"))
         rough = state.where("n > 1").limit(1).count() or e.select(F.col("v").alias("w")).distinct().join(e.select(F.col("u").alias("w")), "w", "left_semi").limit(1).count()

@@ -15,6 +15,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from namefold.llm.shared import lean
+
 SCHEMA = "doc_id long, item_id long, distance int, allowed int, item_chars int, start long, end long"
 
 
@@ -120,7 +122,7 @@ def _scan(docs: DataFrame, items: list[tuple[int | None, str]], rate: float) ->
                     rows.append((doc.as_py(), item, distance, allowed, len(body), start, end, row.as_py()))
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True) if rows else [[]] * 8, schema, strict=True)], schema=schema)
 
-    return docs.select(F.col("doc_id").cast("long"), "text", F.xxhash64("text")).mapInArrow(run, f"{SCHEMA}, _row long")
+    return docs.select(F.col("doc_id").cast("long"), "text", F.xxhash64("text")).mapInArrow(lean(run), f"{SCHEMA}, _row long")
 
 
 def find_leaks(docs: DataFrame, items: DataFrame, *, rate: float = 0.06, min_chars: int = 30, block_bytes: int = 8 << 20) -> DataFrame:

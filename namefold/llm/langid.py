@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType, StructType
 
-from namefold.llm.shared import cut, numbered, quoted
+from namefold.llm.shared import cut, lean, numbered, quoted
 
 LETTERS = re.compile(r"[^\W\d_]+")
 UNDETERMINED = "und"
@@ -179,8 +179,8 @@ def fit(labelled: DataFrame, *, max_order: int = 4, max_items: int = 150_000, sa
         take = [(lang, _SCALE * k // docs[lang]) for lang, k in shares(docs, sample_docs).items()]
         taken = F.broadcast(spark.createDataFrame(take, "lang string, _taken long"))
         labelled = labelled.join(taken, "lang").where(F.pmod(F.xxhash64(F.lit("fit"), "doc_id", "lang"), F.lit(_SCALE)) < F.col("_taken"))
-    words = labelled.select("text", "lang").mapInArrow(_word_counter, "lang string, item string, n long").groupBy("lang", "item").agg(F.sum("n").alias("n"))
-    counts = words.mapInArrow(_gram_counter(max_order), "lang string, order int, item long, n long")
+    words = labelled.select("text", "lang").mapInArrow(lean(_word_counter), "lang string, item string, n long").groupBy("lang", "item").agg(F.sum("n").alias("n"))
+    counts = words.mapInArrow(lean(_gram_counter(max_order)), "lang string, order int, item long, n long")
     by = cut(counts.groupBy("order", "item", "lang").agg(F.sum("n").alias("n")))
     sizes: dict[tuple[int, str], list[tuple[int, int]]] = defaultdict(list)
     for r in by.groupBy("order", "lang", "n").count().collect():
@@ -225,7 +225,7 @@ def predict(docs: DataFrame, model: LanguageModel, keep: list[str], names: tuple
 
     given = docs.select(F.col("text"), *map(quoted, keep))
     schema = StructType(given.schema.fields[1:]).add(names[0], StringType()).add(names[1], DoubleType())
-    return numbered(given).mapInArrow(run, schema)
+    return numbered(given).mapInArrow(lean(run), schema)
 
 
 def held_out(doc_id: str = "doc_id", folds: int = 5, fold: int = 0):

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructType
 
-from namefold.llm.shared import cut, numbered, quoted, unused
+from namefold.llm.shared import cut, lean, numbered, quoted, unused
 
 BLANK = " \t\n\r\x0b\x0c"
 
@@ -224,13 +224,13 @@ def deletions(docs: DataFrame, min_words: int = 10) -> DataFrame:
     back, so a window that very many documents share is split there; of its earlier places only the first is needed.
     """
     keyed = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("row"), "text")
-    held = keyed.mapInArrow(_occurrences(min_words), "key long, doc_id long, row long, places array<int>, lines int")
+    held = keyed.mapInArrow(lean(_occurrences(min_words)), "key long, doc_id long, row long, places array<int>, lines int")
     here = F.struct("doc_id", "row", F.element_at("places", 1).alias("place"))
     first = held.groupBy("key").agg(F.min(here).alias("first"), F.max(here).alias("last"))
     first = cut(first.where("first.doc_id < last.doc_id or first.row < last.row").select("key", "first"))
     later = held.join(first, "key").where("struct(doc_id, row) > struct(first.doc_id, first.row)")
     window = F.struct("first.doc_id", "first.row", "first.place", "lines", "places")
-    return later.groupBy("doc_id", "row").agg(F.collect_set(window).alias("shared")).mapInArrow(_aligner, ALIGNED)
+    return later.groupBy("doc_id", "row").agg(F.collect_set(window).alias("shared")).mapInArrow(lean(_aligner), ALIGNED)
 
 
 def dedup_lines(docs: DataFrame, min_words: int = 10, names: tuple[str, ...] = ("_n_lines", "_n_removed")) -> DataFrame:
@@ -278,7 +278,7 @@ def dedup_lines(docs: DataFrame, min_words: int = 10, names: tuple[str, ...] = (
     for name in names:
         schema = schema.add(name, LongType())
     given = kept.select(*map(quoted, columns), at_gone, *[F.coalesce(F.col(a), F.lit(0)) for a in at_extra])
-    return numbered(given).mapInArrow(cutter, schema)
+    return numbered(given).mapInArrow(lean(cutter), schema)
 
 
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

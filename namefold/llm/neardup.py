@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from namefold.llm.components import connected
-from namefold.llm.shared import cut
+from namefold.llm.shared import cut, lean
 from namefold.llm.superminhash import band_keys, signatures
 from namefold.llm.textbytes import LOWER, buffers, mix64, shingle_sets, slices, word_hashes, word_spans
 
@@ -54,7 +54,7 @@ def sketches(docs: DataFrame, k: int, m: int, rows: int) -> DataFrame:
                 flat = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(per)]), pa.int32()), pa.array(bands[n > 0].ravel()))
                 yield pa.RecordBatch.from_arrays([ids.slice(lo, hi - lo), pa.array(n), *map(pa.array, keys), flat], names=["doc_id", "n_shingles", "key_a", "key_b", "bands"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_shingles long, key_a long, key_b long, bands array<long>")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(lean(run), "doc_id long, n_shingles long, key_a long, key_b long, bands array<long>")
 
 
 def _sets_of(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
@@ -79,7 +79,7 @@ def _sets_of(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array([sets[a:b].tobytes() for a, b in zip(at, at[1:], strict=False)], pa.binary())], names=["doc_id", "shingles"])
 
     given = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return given.withColumn("h", spread).mapInArrow(run, "doc_id long, shingles binary")
+    return given.withColumn("h", spread).mapInArrow(lean(run), "doc_id long, shingles binary")
 
 
 def _linked(percent: int):
@@ -173,7 +173,7 @@ def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, per
                 s = np.frombuffer(batch.column(1)[i].as_buffer(), np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(s), batch.column(0).take(pa.array(np.full(len(s), i)))], names=["token", "doc_id"])
 
-    alone = sets.mapInArrow(tokens, "token long, doc_id long").groupBy("token").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("n")).where("n = 1").groupBy("doc_id").agg(F.count("*").alias("alone"))
+    alone = sets.mapInArrow(lean(tokens), "token long, doc_id long").groupBy("token").agg(F.min("doc_id").alias("doc_id"), F.count("*").alias("n")).where("n = 1").groupBy("doc_id").agg(F.count("*").alias("alone"))
     size = (F.octet_length("shingles") / 8).cast("long")
     reach = sets.select("doc_id", size.alias("size")).join(alone, "doc_id", "left").select("doc_id", "size", (F.col("size") - F.coalesce("alone", F.lit(0))).alias("reach"))
     reach = reach.where(100 * F.col("reach") >= percent * F.col("size")).groupBy("doc_id").agg(F.max("reach").alias("reach"), F.min("size").alias("size"))
@@ -229,7 +229,7 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, m: int =
     sets = cut(_sets_of(docs, star.select(F.col("u").alias("doc_id")).union(star.select(F.col("v").alias("doc_id"))).distinct(), k))
     pairs = star.join(sets.select(F.col("doc_id").alias("v"), F.col("shingles").alias("b")), "v")  # like the next join, so that both can use one exchange
     pairs = pairs.join(sets.select(F.col("doc_id").alias("u"), F.col("shingles").alias("a")), "u").select("u", "v", "a", "b")
-    links = cut(pairs.mapInArrow(_linked(percent), "u long, v long"))
+    links = cut(pairs.mapInArrow(lean(_linked(percent)), "u long, v long"))
     found = connected(links)
     found = _residual(docs, entries.drop("pivot"), found, k, percent, block)
     twice = full.join(classes.select("key_a", "key_b", "rep"), ["key_a", "key_b"]).where("doc_id <> rep").select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))

@@ -45,3 +45,13 @@ def test_repeated_ids_keep_other_texts(spark, sf):
     got = sorted(((r[0] or 0, r[1]) for r in corpus_pipeline.near_copies(spark, docs, sf).collect()))
     assert (2, words("y")) in got and (3, words("z")) in got and (0, words("x")) in got
     assert len(got) == 4 and sum(t == words("x") for _, t in got) == 2
+
+
+def test_workers_give_back_memory(spark, sf, monkeypatch):
+    """A worker that waits between stages must not hold what its last task has freed."""
+    seen = set()
+    owner = next(c for c in type(spark.range(1)).__mro__ if "mapInArrow" in vars(c))
+    plain = vars(owner)["mapInArrow"]
+    monkeypatch.setattr(owner, "mapInArrow", lambda self, func, *a, **k: (seen.add(func.__qualname__), plain(self, func, *a, **k))[1])
+    corpus_pipeline.run(spark, sf)
+    assert seen == {"lean.<locals>.freed"}
