@@ -271,3 +271,17 @@ def test_replicate_keeps_copies_apart(spark):
     a = spark.createDataFrame([("r", "x", "y"), ("s", "x", "z")], "rel string, arg1 string, arg2 string")
     got = {tuple(r) for r in replicate(a, 2).collect()}
     assert got == {("r", "x~1", "y~1"), ("s", "x~1", "z~1"), ("r", "x~2", "y~2"), ("s", "x~2", "z~2")}
+
+
+def test_urn_table_leaves_pairs_in_place(spark):
+    """Few triples go to the pairs, whatever the size from which Spark broadcasts; many are joined by key with the same result."""
+    pairs = spark.range(3000).selectExpr("id as pair", "id % 3 as k", "3 + id % 5 as n_a", "3 + id % 7 as n_b")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        few, many = urn_table(pairs), urn_table(pairs, small=0)
+        plan = few._jdf.queryExecution().executedPlan().toString()
+        assert "BroadcastHashJoin" in plan and "hashpartitioning" not in plan
+        assert sorted(few.collect()) == sorted(many.collect()) and few.count() == 3000
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
