@@ -151,6 +151,25 @@ def _cross_links(percent: int):
     return run
 
 
+def _dealt(now: DataFrame, block: int) -> DataFrame:
+    """(band, lo, hi, side, doc_id, component, reach): the entries of each bucket in cells of about ``block`` a side, where all pairs of different components meet once.
+
+    The members of a bucket's largest component have nothing to look for among themselves. Where that makes fewer rows,
+    they are parts of their own that meet the parts of the others only.
+    """
+    top = now.groupBy("band", "component").agg(F.count("*").alias("n")).groupBy("band").agg(F.max(F.struct("n", "component")).alias("top"), F.sum("n").alias("all"))
+    parts = lambda n: F.ceil(n / block).cast("int")
+    large, others = F.col("top.n"), F.col("all") - F.col("top.n")
+    apart = large * parts(others) + others * (parts(others) + parts(large)) < F.col("all") * parts(F.col("all"))
+    per = top.select("band", F.col("top.component").alias("main"), F.when(apart, parts(others)).otherwise(parts(F.col("all"))).alias("parts"), F.when(apart, parts(large)).otherwise(0).alias("more"))
+    main = (F.col("more") > 0) & (F.col("component") == F.col("main"))
+    spread = lambda n: F.pmod(F.xxhash64("doc_id"), n).cast("int")
+    now = now.join(per, "band").withColumn("part", F.when(main, F.col("parts") + spread(F.greatest("more", F.lit(1)))).otherwise(spread(F.col("parts"))))
+    meets = F.sequence(F.lit(0), F.when(main, F.col("parts")).otherwise(F.col("parts") + F.col("more")) - 1)
+    cells = F.transform(meets, lambda p: F.struct(F.least(p, "part").alias("lo"), F.greatest(p, "part").alias("hi"), F.when(p == F.col("part"), 2).when(p > F.col("part"), 0).otherwise(1).alias("side")))
+    return now.withColumn("cell", F.explode(cells)).select("band", "cell.lo", "cell.hi", "cell.side", "doc_id", "component", "reach")
+
+
 def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, percent: int, block: int) -> DataFrame:
     """(node, component) after the comparisons that the first one left open. ``entries``: (no, band, doc_id), the smallest of each bucket aside; ``found``: (node, component).
 
@@ -177,7 +196,7 @@ def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, per
     size = (F.octet_length("shingles") / 8).cast("long")
     reach = sets.select("doc_id", size.alias("size")).join(alone, "doc_id", "left").select("doc_id", "size", (F.col("size") - F.coalesce("alone", F.lit(0))).alias("reach"))
     reach = reach.where(100 * F.col("reach") >= percent * F.col("size")).groupBy("doc_id").agg(F.max("reach").alias("reach"), F.min("size").alias("size"))
-    entries = entries.join(reach, "doc_id")
+    entries = cut(entries.join(reach, "doc_id"))  # used twice
     most = entries.groupBy("band").agg(F.max("reach").alias("most"), F.count("*").alias("held"))
     entries = cut(entries.join(most, "band").where(100 * F.least("reach", "most") >= percent * F.col("size")).drop("most", "size"))
     largest, bands = entries.agg(F.max("held"), F.max("no")).first()
@@ -187,10 +206,7 @@ def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, per
         now = cut(undecided(labelled(now)))
         once = now.groupBy("band").agg(*members).groupBy("x", "y", "n", "first").agg(F.min("band").alias("band")).select("band")
         now = now.join(once, "band", "left_semi")
-        per = now.groupBy("band").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
-        now = now.join(per, "band").withColumn("part", F.pmod(F.xxhash64("doc_id"), F.col("parts")).cast("int"))
-        cells = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda p: F.struct(F.least(p, "part").alias("lo"), F.greatest(p, "part").alias("hi"), F.when(p == F.col("part"), 2).when(p > F.col("part"), 0).otherwise(1).alias("side")))
-        rows = now.withColumn("cell", F.explode(cells)).select("band", "cell.lo", "cell.hi", "cell.side", "doc_id", "component", "reach").join(sets, "doc_id")
+        rows = _dealt(now, block).join(sets, "doc_id")
         links = cut(rows.groupBy("band", "lo", "hi").applyInArrow(_cross_links(percent), "u long, v long"))
         if links.limit(1).count():
             found = connected(found.select(F.col("node").alias("u"), F.col("component").alias("v")).union(links))

@@ -168,3 +168,21 @@ def test_probes_are_measured():
     assert few <= 3 < many <= 20
     assert Quantizer(noise, 20, 4).probes_for(noise, 1.0) >= many
     assert Quantizer(noise[:1], 1, 4).probes_for(noise[:1], 0.95) == 1
+
+
+def test_large_component_of_a_bucket_meets_the_others_only(spark):
+    from pyspark.sql import functions as F
+
+    from namefold.llm.neardup import _dealt
+
+    members = [(7, i, 1 if i < 60 else i) for i in range(1, 64)] + [(8, i, i) for i in range(1, 20)] + [(9, 1, 1), (9, 2, 2), (9, 3, 2)]
+    now = spark.createDataFrame(members, "band long, doc_id long, component long").withColumn("reach", F.lit(5))
+    rows = _dealt(now, 8).collect()
+    assert len([r for r in rows if r["band"] == 7]) <= 59 + 4 * (1 + 8) and len([r for r in rows if r["band"] == 9]) == 3
+    met = []
+    for cell in {(r["band"], r["lo"], r["hi"]) for r in rows}:
+        mine = [r for r in rows if (r["band"], r["lo"], r["hi"]) == cell]
+        left, right = [r for r in mine if r["side"] != 1], [r for r in mine if r["side"] != 0]
+        met += {(cell[0], *sorted((x["doc_id"], y["doc_id"]))) for x in left for y in right if x["component"] != y["component"]}
+    want = [(b, i, j) for b, i, x in members for c, j, y in members if b == c and i < j and x != y]
+    assert sorted(met) == sorted(want)
