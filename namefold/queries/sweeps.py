@@ -13,11 +13,11 @@ from namefold.operators.assertions import build_names, dedup_assertions
 from namefold.operators.cluster import initial_clusters, relabel
 from namefold.operators.cosine import cosine_pairs
 from namefold.operators.evaluate import development_split, error_report
-from namefold.operators.features import all_features, object_features
-from namefold.operators.index import comparison_cost, sized_pairs
+from namefold.operators.features import object_features
+from namefold.operators.index import sized_pairs
 from namefold.operators.matching import greedy_matching
 from namefold.operators.score import score_joint, score_strings, score_urn
-from namefold.operators.sweeps import at_thresholds, best_thresholds, frequency_floors, model_sweep, neighbour_tests, replicate, smoothing_sweep, weighted_counts
+from namefold.operators.sweeps import at_thresholds, best_thresholds, frequency_floors, model_sweep, neighbour_tests, replicate, replicated_cost, smoothing_sweep, weighted_counts
 from namefold.plans.lineage import materialize
 from namefold.queries.clusters import _GREEDY
 from namefold.queries.index import PAIRS, collapsed_object_pairs, features_sql, star, star_collapsed
@@ -108,17 +108,6 @@ def _errors(spark, sf_dir) -> DataFrame:
     return error_report(clusters, gold, W.split_parts(spark, sf_dir))
 
 
-def _replicated(spark, sf_dir) -> DataFrame:
-    """(factor, kind, comparisons, bound, assertions): index cost as the data grow by copies."""
-    out, a = None, materialize(star(spark, sf_dir))
-    for factor in (1, 2, 4):
-        more = replicate(a, factor)
-        n = more.count()
-        cost = comparison_cost(all_features(more), n).select(F.lit(factor).alias("factor"), "kind", "comparisons", "bound", F.lit(n).cast("long").alias("assertions"))
-        out = cost if out is None else out.unionByName(cost)
-    return out
-
-
 QUERIES = {
     "model_sweep": lambda s, d: _shown(model_sweep(all_scores(s, d), development_split(_gold(s, d)), BARS), "model", "threshold"),
     "picked_thresholds": _picked,
@@ -131,7 +120,7 @@ QUERIES = {
     "assertions_flawed": W.flawed_star,
     "error_classes": _errors,
     "assertions_replicated": lambda s, d: replicate(dedup_assertions(W.alias_star(s, d), keep_count=False), 3),
-    "replicated_cost": _replicated,
+    "replicated_cost": lambda s, d: replicated_cost(materialize(star(s, d))),
 }
 
 _DEV, _TEST = "entity_id % 10 < 3", "entity_id % 10 >= 3"

@@ -285,3 +285,20 @@ def test_urn_table_leaves_pairs_in_place(spark):
         assert sorted(few.collect()) == sorted(many.collect()) and few.count() == 3000
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
+def test_cost_of_copies_without_moving_them(spark):
+    from namefold.operators.features import all_features
+    from namefold.operators.index import comparison_cost
+    from namefold.operators.sweeps import replicated_cost
+    from namefold.plans.choices import plan_text
+
+    rows = [("r", f"a{i % 7}", f"b{i % 5}") for i in range(20)] + [("s", "a1", "b1"), ("s", "b1", "a1"), ("r", "a1", "a1"), ("s", "a1~1", "b1")]
+    a = spark.createDataFrame(sorted(set(rows)), "rel string, arg1 string, arg2 string")
+    cost = replicated_cost(a, (1, 3), cap=4)
+    want = set()
+    for f in (1, 3):
+        more = replicate(a, f)
+        want |= {(f, r["kind"], r["comparisons"], r["bound"], more.count()) for r in comparison_cost(all_features(more), more.count(), 4).collect()}
+    assert {tuple(r) for r in cost.collect()} == want
+    assert "copy#" not in "".join(line for line in plan_text(cost).splitlines() if "hashpartitioning" in line)
