@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from namefold.functions.combine import coordination_score
+from namefold.operators.index import HOLDER_CAP, sized_pairs
 from namefold.operators.score import name_similarity
 from namefold.plans.choices import small_side
 
@@ -77,6 +78,13 @@ def feature_boost(pairs: DataFrame, assertions: DataFrame, functions: DataFrame,
     return pairs.join(shared, ["a", "b"], "left").withColumn("k_weighted", F.col("k") + (weight - 1) * F.coalesce("f", F.lit(0))).drop("f")
 
 
+def boosted_pairs(features: DataFrame, assertions: DataFrame, functions: DataFrame, weight: float = 2.0, cap: int = HOLDER_CAP) -> DataFrame:
+    """``sized_pairs(features, cap)`` of objects with k_weighted as ``feature_boost`` adds it: a name's values travel with its size, so no pair is moved."""
+    values = function_values(assertions, functions).groupBy("name").agg(F.collect_set(F.xxhash64("rel", "side", "value")).alias("values"))
+    pairs = sized_pairs(features, cap, values=values.select(F.lit("object").alias("kind"), "name", "values"))
+    return pairs.withColumn("k_weighted", F.col("k") + (weight - 1) * F.col("f")).drop("f")
+
+
 def phrase_hits(corpus: DataFrame, phrases: DataFrame, unit: str = "document", longest: int = 5, text: str = "text", key: str = "doc_id") -> DataFrame:
     """(phrase, n): hits of each phrase (lower-case words, single blanks) in a corpus, all in one scan.
 

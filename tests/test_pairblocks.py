@@ -64,3 +64,17 @@ def test_neighbours_without_one_task_for_all(spark):
         near = sorted_neighbourhood_pairs(names, window=4, **options)
         assert sorted(tuple(r) for r in near.collect()) == want
     assert "SinglePartition" not in plan_text(near)
+
+
+def test_boost_moves_no_pairs(spark, sf):
+    from namefold.operators.features import object_features
+    from namefold.operators.filters import boosted_pairs, feature_boost
+
+    said = [("near", x, y) for x in "abcd" for y in "pq"] + [("in", "a", "1"), ("in", "a", "2"), ("in", "b", "1"), ("in", "b", "2"), ("in", "c", "2"), ("was", "1", "a"), ("was", "1", "d")]
+    a = spark.createDataFrame(said, "rel string, arg1 string, arg2 string")
+    functions = spark.createDataFrame([("in", "functional", 1), ("was", "one_to_one", 1)], "rel string, kind string, key_side int")
+    f = object_features(a)
+    want = {tuple(r) for r in feature_boost(sized_pairs(f, 3), a, functions, 3.0).select("a", "b", "k", "k_weighted").collect()}
+    got = [tuple(r) for r in boosted_pairs(f, a, functions, 3.0, 3).select("a", "b", "k", "k_weighted").collect()]
+    assert sorted(got) == sorted(want) and ("a", "b", 4, 8.0) in want
+    test_pairs_are_counted_before_they_move(spark, sf, "feature_boost")
