@@ -78,3 +78,29 @@ def test_boost_moves_no_pairs(spark, sf):
     got = [tuple(r) for r in boosted_pairs(f, a, functions, 3.0, 3).select("a", "b", "k", "k_weighted").collect()]
     assert sorted(got) == sorted(want) and ("a", "b", 4, 8.0) in want
     test_pairs_are_counted_before_they_move(spark, sf, "feature_boost")
+
+
+def test_pairs_of_clusters_move_after_counting(spark):
+    from itertools import combinations
+
+    from namefold.operators.cluster import _cosine_scores
+    from namefold.operators.index import cluster_pairs
+
+    held = {"f": [2, 10, 9, 3], "g": [2, 10, 300], "h": [2, 10, 9, 3, 300, 4, 5], "i": [9, 10]}
+    home = {10: 9, 300: 2}
+    f = spark.createDataFrame([("object", n, x, home.get(n, n)) for x, names in held.items() for n in names], "kind string, name long, feature string, home long")
+    near = {x for x, names in held.items() if 1 < len({home.get(n, n) for n in names}) <= 4}
+    size = {n: sum(n in names for names in held.values()) for n in {n for names in held.values() for n in names}}
+    for chosen in (None, [2, 3, 9, 10]):
+        names = None if chosen is None else spark.createDataFrame([("object", n) for n in chosen], "kind string, name long")
+        for scope in ("all", "under_cap"):
+            want = []
+            for a, b in combinations(sorted(size if chosen is None else chosen), 2):
+                both = [x for x in held if a in held[x] and b in held[x]]
+                if home.get(a, a) != home.get(b, b) and near & set(both):
+                    want.append(("object", a, b, home.get(a, a), home.get(b, b), len(both if scope == "all" else near & set(both)), size[a], size[b]))
+            pairs = cluster_pairs(f, 4, True, names, scope)
+            assert sorted(tuple(r) for r in pairs.collect()) == want
+    for df in (pairs, _cosine_scores(f, 4, names)):
+        dealt = re.findall(r"hashpartitioning\(([^)]*)\)", plan_text(df))
+        assert not [x for x in dealt if re.search(r"\b(a|c1)#", x) and re.search(r"\b(b|c2)#", x)]
