@@ -104,3 +104,14 @@ def test_pairs_of_clusters_move_after_counting(spark):
     for df in (pairs, _cosine_scores(f, 4, names)):
         dealt = re.findall(r"hashpartitioning\(([^)]*)\)", plan_text(df))
         assert not [x for x in dealt if re.search(r"\b(a|c1)#", x) and re.search(r"\b(b|c2)#", x)]
+
+
+def test_doubles_are_packed_without_loss():
+    import numpy as np
+
+    r = np.random.default_rng(1)
+    for values in (1.0 / r.integers(1, 51, 5000) ** 2, np.sqrt(1 + 0.3 * r.random(5000)), np.array([0.0, -0.0, np.nan, np.inf]), np.zeros(0)):
+        packed = pairblocks._numbers_out(values)
+        assert pairblocks._numbers_in(packed).tobytes() == values.tobytes()
+        assert len(packed[2]) <= 7.2 * len(values) + 60
+    assert len(pairblocks._numbers_out(1.0 / r.integers(1, 51, 5000) ** 2)[2]) < 5000
