@@ -58,7 +58,7 @@ def sketches(docs: DataFrame, k: int, m: int, rows: int) -> DataFrame:
 
 
 def _sets_of(docs: DataFrame, ids: DataFrame, k: int) -> DataFrame:
-    """(doc_id, shingles) of the rows whose id is in ``ids`` (column doc_id), and of few others.
+    """(doc_id, shingles) of the rows whose id is in ``ids`` (column doc_id, repeats do no harm), and of few others.
 
     A bit table of fixed size, 1 MB, goes to the executors; the joins that follow drop what it lets through by chance.
     """
@@ -179,12 +179,10 @@ def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, per
     def labelled(x: DataFrame) -> DataFrame:
         return x.join(found, x["doc_id"] == found["node"], "left").withColumn("component", F.coalesce("component", "doc_id")).drop("node")
 
-    def undecided(x: DataFrame) -> DataFrame:
-        several = F.min("component") < F.max("component")
-        return x.join(x.groupBy("band").agg(several.alias("open")).where("open").select("band"), "band", "left_semi")
-
-    entries = cut(undecided(labelled(entries)).drop("component"))
-    sets = cut(_sets_of(docs, entries.select("doc_id").distinct(), k))
+    several = F.min("component") < F.max("component")
+    given = labelled(entries)
+    entries = cut(given.join(given.groupBy("band").agg(several.alias("open")).where("open").select("band"), "band", "left_semi").drop("component"))
+    sets = cut(_sets_of(docs, entries.select("doc_id"), k))
 
     def tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -201,11 +199,10 @@ def _residual(docs: DataFrame, entries: DataFrame, found: DataFrame, k: int, per
     entries = cut(entries.join(most, "band").where(100 * F.least("reach", "most") >= percent * F.col("size")).drop("most", "size"))
     largest, bands = entries.agg(F.max("held"), F.max("no")).first()
     for lo, hi in ((0, 1), (2, 7), (8, bands)) if (largest or 0) > block // 4 else ((0, bands),):
-        now = entries.where(F.col("no").between(lo, hi if hi is not None else -1)).drop("held")
+        now = labelled(entries.where(F.col("no").between(lo, hi if hi is not None else -1)).drop("held"))
         members = [F.bit_xor(F.xxhash64("doc_id")).alias("x"), F.bit_xor(F.xxhash64("doc_id", F.lit(1))).alias("y"), F.count("*").alias("n"), F.min("doc_id").alias("first")]
-        now = cut(undecided(labelled(now)))
-        once = now.groupBy("band").agg(*members).groupBy("x", "y", "n", "first").agg(F.min("band").alias("band")).select("band")
-        now = now.join(once, "band", "left_semi")
+        once = now.groupBy("band").agg(*members, several.alias("open")).where("open").groupBy("x", "y", "n", "first").agg(F.min("band").alias("band")).select("band")
+        now = cut(now.join(once, "band", "left_semi"))
         rows = _dealt(now, block).join(sets, "doc_id")
         links = cut(rows.groupBy("band", "lo", "hi").applyInArrow(_cross_links(percent), "u long, v long"))
         if links.limit(1).count():
@@ -229,25 +226,25 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, m: int =
     full = sketch.where("doc_id is not null and n_shingles > 0")
     classes = full.groupBy("key_a", "key_b").agg(F.min("doc_id").alias("rep"), F.min("n_shingles").alias("size"), F.min_by("bands", "doc_id").alias("bands"))
     classes = cut(classes)
-    entries = classes.select(F.posexplode("bands").alias("no", "band"), F.col("rep").alias("doc_id"))
-    least = entries.groupBy("band").agg(F.min("doc_id").alias("pivot"), F.max("doc_id").alias("last")).where("pivot < last").select("band", "pivot")
+    entries = classes.select(F.posexplode("bands").alias("no", "band"), F.col("rep").alias("doc_id"), F.col("size").cast("int").alias("size"))
+    least = entries.groupBy("band").agg(F.min("doc_id").alias("pivot"), F.max("doc_id").alias("last"), F.min_by("size", "doc_id").alias("pivot_size")).where("pivot < last").select("band", "pivot", "pivot_size")
     least = cut(least)
     word = F.shiftrightunsigned("band", 48)
     shared = least.groupBy(word.alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(band & 63 as int))")).alias("b"))
     hit = F.expr("shiftrightunsigned(b, cast(band & 63 as int)) & 1") == 1
     entries = entries.withColumn("w", word).join(F.broadcast(shared), "w").where(hit).drop("w", "b")  # at most 65,536 rows: keeps the entries that are alone from the join
     entries = cut(entries.join(least, "band"))
+    several = entries.where("doc_id = pivot and size <> pivot_size").limit(1).count()  # a repeated id with sets of several sizes in one bucket
     entries = entries.where("doc_id <> pivot")
-    star = entries.select(F.col("pivot").alias("u"), F.col("doc_id").alias("v")).distinct()
-    for end in ("u", "v"):
-        star = star.join(classes.select(F.col("rep").alias(end), F.col("size").alias(f"n_{end}")), end)
-    star = cut(star.where(100 * F.least("n_u", "n_v") >= percent * F.greatest("n_u", "n_v")).select("u", "v").distinct())  # others can't be links, so their sets stay where they are
-    sets = cut(_sets_of(docs, star.select(F.col("u").alias("doc_id")).union(star.select(F.col("v").alias("doc_id"))).distinct(), k))
+    alike = 100 * F.least("size", "pivot_size").cast("long") >= percent * F.greatest("size", "pivot_size").cast("long")
+    alike = F.lit(True) if several else alike  # others can't be links, so their sets stay where they are
+    star = cut(entries.where(alike).select(F.col("pivot").alias("u"), F.col("doc_id").alias("v")).distinct())
+    sets = cut(_sets_of(docs, star.select(F.col("u").alias("doc_id")).union(star.select(F.col("v").alias("doc_id"))), k))
     pairs = star.join(sets.select(F.col("doc_id").alias("v"), F.col("shingles").alias("b")), "v")  # like the next join, so that both can use one exchange
     pairs = pairs.join(sets.select(F.col("doc_id").alias("u"), F.col("shingles").alias("a")), "u").select("u", "v", "a", "b")
     links = cut(pairs.mapInArrow(lean(_linked(percent)), "u long, v long"))
     found = connected(links)
-    found = _residual(docs, entries.drop("pivot"), found, k, percent, block)
+    found = _residual(docs, entries.select("no", "band", "doc_id"), found, k, percent, block)
     twice = full.join(classes.select("key_a", "key_b", "rep"), ["key_a", "key_b"]).where("doc_id <> rep").select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
     found = connected(found.select(F.col("node").alias("u"), F.col("component").alias("v")).union(twice))
     out = sketch.join(found, sketch["doc_id"] == found["node"], "left")

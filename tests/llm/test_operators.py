@@ -117,6 +117,30 @@ def test_components(spark):
     assert got == {x: low[x] for x in {v for l in links for v in l if l[0] != l[1]}}
 
 
+def test_few_links_take_few_jobs_and_many_give_the_same(spark):
+    """What parts leave of a short link table is contracted at once; the rounds for long ones end alike."""
+    rng = random.Random(5)
+    links = [(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(i + 1, i) for i in range(400, 460)]
+    table = spark.createDataFrame(links, "u long, v long").repartition(5)
+    spark.sparkContext.setJobGroup("few-links", "connected")
+    at_once = {(r["node"], r["component"]) for r in connected(table).collect()}
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    jobs = len(spark.sparkContext.statusTracker().getJobIdsForGroup("few-links"))
+    assert at_once == {(r["node"], r["component"]) for r in connected(table, few=0).collect()}
+    assert {(i, 400) for i in range(400, 461)} <= at_once
+    assert jobs <= 12
+    assert connected(table.limit(0)).count() == connected(table.limit(0), few=-1).count() == 0
+
+
+def test_near_duplicates_of_an_id_with_sets_of_unlike_sizes(spark):
+    """A bucket's smallest id can stand for several sets; each finds its near copies, and the id joins them."""
+    words = [f"w{i}" for i in range(120)]
+    long, short = " ".join(words), " ".join(words[:80])
+    d = spark.createDataFrame([(1, long), (1, short), (2, long + " x"), (3, short + " y"), (4, "something else entirely here")], "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in neardup.near_duplicates(d, k=3, percent=85).collect()}
+    assert got == {1: 1, 2: 1, 3: 1, 4: 4}
+
+
 def test_token_counts(docs, empty):
     first, _ = wordpiece.load_vocabulary(wordpiece.DEFAULT_VOCABULARY)
     vocabulary = set(first)
