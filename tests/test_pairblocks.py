@@ -115,3 +115,23 @@ def test_doubles_are_packed_without_loss():
         assert pairblocks._numbers_in(packed).tobytes() == values.tobytes()
         assert len(packed[2]) <= 7.2 * len(values) + 60
     assert len(pairblocks._numbers_out(1.0 / r.integers(1, 51, 5000) ** 2)[2]) < 5000
+
+
+@pytest.mark.parametrize("name", ["cosine_binary", "cosine_idf"])
+def test_common_features_propose_pairs_too(spark, sf, name):
+    from namefold.operators.cosine import cosine_pairs
+
+    rows = [("object", f"n{i:03}", "common") for i in range(60)] + [("object", f"n{i:03}", f"own {i}") for i in range(60)]
+    weight = name.split("_")[1]
+    f = spark.createDataFrame([*rows, ("object", "other", "own 0")], "kind string, name string, feature string")
+    assert cosine_pairs(f, weight).count() == 1 and cosine_pairs(f, weight, None).count() == 60 * 59 // 2 + 1
+    import duckdb
+
+    con = duckdb.connect()
+    for t in ("orders", "lineitem"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    want = {(a, b): c for a, b, c in con.execute(f"SELECT a, b, cosine FROM ({queries.ORACLES[name]})").fetchall()}
+    got = {(r["a"], r["b"]): r["cosine"] for r in queries.QUERIES[name](spark, sf).collect()}
+    assert got.keys() == want.keys() and all(abs(got[p] - want[p]) <= 2e-6 for p in want)
+    capped = {(a, b) for a, b in con.execute(f"SELECT a, b FROM ({queries.ORACLES['cosine_pairs']})").fetchall()}
+    assert len(capped) < len(got)
