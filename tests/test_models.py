@@ -302,3 +302,13 @@ def test_cost_of_copies_without_moving_them(spark):
         want |= {(f, r["kind"], r["comparisons"], r["bound"], more.count()) for r in comparison_cost(all_features(more), more.count(), 4).collect()}
     assert {tuple(r) for r in cost.collect()} == want
     assert "copy#" not in "".join(line for line in plan_text(cost).splitlines() if "hashpartitioning" in line)
+
+
+def test_token_runs_compare_all_that_share_and_go_on(spark, monkeypatch):
+    from namefold.queries import clusters
+
+    names = [f"alphabet{c}" for c in ",.;:!?)]}>*~"]
+    rows = [("is", n, "common") for n in names] + [("is", n, f"{n} {i}") for n in names for i in range(24)] + [("is", f"rare {i}", "common") for i in range(60)]
+    monkeypatch.setattr(clusters.W, "tokens", lambda s, d: s.createDataFrame(rows, "rel string, arg1 string, arg2 string"))
+    got = {r["kind"]: r for r in clusters.QUERIES["fold_tokens_string"](spark, "").collect()}
+    assert got["object"]["rec"] == 1.0 and got["object"]["prec"] == 1.0
