@@ -135,3 +135,45 @@ def test_common_features_propose_pairs_too(spark, sf, name):
     assert got.keys() == want.keys() and all(abs(got[p] - want[p]) <= 2e-6 for p in want)
     capped = {(a, b) for a, b in con.execute(f"SELECT a, b FROM ({queries.ORACLES['cosine_pairs']})").fetchall()}
     assert len(capped) < len(got)
+
+
+@pytest.mark.parametrize("prior", ["published", "uniform"])
+def test_pairs_below_a_bar_end_where_they_are_counted(spark, prior):
+    from namefold.functions.urn import UrnReach
+    from namefold.operators import index
+    from namefold.operators.score import score_urn
+
+    held = {f"f{i}": [f"n{j}" for j in range(24) if (i * j + i + j) % 5 < 2 or j < 3 and i % 3] for i in range(40)}
+    f = spark.createDataFrame([("object", n, x) for x, names in held.items() for n in names], "kind string, name string, feature string")
+    scored = score_urn(index.sized_pairs(f, 8), prior=prior).collect()
+    bars = sorted(r["urn_ratio"] for r in scored)
+    for bar in (bars[len(bars) // 2], bars[-1], bars[-1] + 1):
+        want = sorted((r["a"], r["b"], r["k"], r["n_a"], r["n_b"]) for r in scored if r["urn_ratio"] >= bar)
+        kept = index.sized_pairs(f, 8, keep=UrnReach(bar, prior=prior)).select("a", "b", "k", "n_a", "n_b")
+        assert sorted(tuple(r) for r in kept.collect()) == want and len(want) < len(scored)
+
+
+@pytest.mark.parametrize("name", ["connected_pairs"])
+def test_rounds_write_only_pairs_in_reach(spark, sf, monkeypatch, name):
+    import math
+
+    from namefold.operators import index
+    from namefold.operators.score import score_urn
+
+    seen = []
+    of = index.counted_pairs
+    monkeypatch.setattr(index, "counted_pairs", lambda *a, **k: seen.append(of(*a, **k)) or seen[-1])
+    queries.QUERIES[name](spark, sf)
+    assert len(seen) == 1 and seen[0].count()
+    assert not score_urn(seen[0]).where(f"urn_ratio < {math.log(5.0) - 1e-5}").count()
+
+
+def test_least_shared_of_large_names():
+    import numpy as np
+
+    from namefold.functions.urn import UrnReach, _least_shared
+
+    reach = UrnReach(3.0)
+    n_a, n_b = np.array([20, 5000, 3000, 20]), np.array([30, 6000, 30, 30])
+    least = _least_shared(np.minimum(n_a, n_b), np.maximum(n_a, n_b), *reach.of)
+    assert (least > 0).all() and reach(least, n_a, n_b).all() and not reach(least - 1, n_a, n_b).any() and not len(reach(least[:0], n_a[:0], n_b[:0]))
