@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from namefold.functions.urn import URN_THRESHOLD
+from namefold.functions.urn import URN_THRESHOLD, UrnReach
 from namefold.operators.assertions import build_names, dedup_assertions
 from namefold.operators.cluster import initial_clusters, relabel
 from namefold.operators.cosine import cosine_pairs
@@ -94,14 +94,15 @@ def _weights(spark, sf_dir) -> DataFrame:
     return _shown(swept.withColumnRenamed("model", "weight"), "weight", "threshold")
 
 
-def _flawed_pairs(spark, sf_dir) -> DataFrame:
+def _flawed_pairs(spark, sf_dir, keep=None) -> DataFrame:
     f = object_features(W.flawed_star(spark, sf_dir).select(F.lit("acquired").alias("rel"), "arg1", "arg2").distinct())
-    return sized_pairs(f)
+    return sized_pairs(f, keep=keep)
 
 
 def _errors(spark, sf_dir) -> DataFrame:
     """What is wrong after one round at ratio 5, where some customers share a name and some parts were read as two."""
-    edges = score_urn(_flawed_pairs(spark, sf_dir), memo=True).select("kind", F.col("a").alias("c1"), F.col("b").alias("c2"), F.col("urn_ratio").alias("log_ratio"))
+    pairs = materialize(_flawed_pairs(spark, sf_dir, UrnReach(math.log(5.0))))
+    edges = score_urn(pairs, memo=True).select("kind", F.col("a").alias("c1"), F.col("b").alias("c2"), F.col("urn_ratio").alias("log_ratio"))
     gold = W.flawed_gold(spark, sf_dir)
     merges = greedy_matching(edges, math.log(5.0))
     clusters = relabel(initial_clusters(gold.select("kind", "name").distinct()), merges)

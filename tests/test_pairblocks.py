@@ -153,7 +153,7 @@ def test_pairs_below_a_bar_end_where_they_are_counted(spark, prior):
         assert sorted(tuple(r) for r in kept.collect()) == want and len(want) < len(scored)
 
 
-@pytest.mark.parametrize("name", ["connected_pairs"])
+@pytest.mark.parametrize("name", ["connected_pairs", "error_classes"])
 def test_rounds_write_only_pairs_in_reach(spark, sf, monkeypatch, name):
     import math
 
